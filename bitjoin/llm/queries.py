@@ -4,13 +4,26 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitjoin.llm import decontamination, mixing
+from bitjoin.llm import decontamination, lines, mixing, quality, rules
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
+def op6_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.judge(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
+def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents")
+    return lines.drop_lines(docs, lines.LineIndex.empty(spark, threshold=10).insert(docs))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.contamination(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
 
@@ -64,5 +77,13 @@ SELECT doc_id, size, source_size, target,
        least(size * 3, passes * size + greatest(0, least(size, quota - passes * shard_size - before)))::BIGINT AS taken FROM f
 """
 
-QUERIES = {"op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
-ORACLES = {"op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
+OP8_SQL = r"""
+WITH l AS (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, unnest(range(len(string_split(coalesce(text, ''), chr(10))))) AS i FROM documents),
+k AS (SELECT doc_id, i, line, translate(regexp_replace(line, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS key FROM l),
+f AS (SELECT key FROM k WHERE key <> '' GROUP BY key HAVING count(DISTINCT doc_id) >= 10)
+SELECT doc_id, count(*) AS n_lines, count(f.key) AS n_dropped, sha256(coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (f.key IS NULL), '')) AS kept_sha256
+FROM k LEFT JOIN f USING (key) GROUP BY doc_id
+"""
+
+QUERIES = {"op3_quality": op3_quality, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
+ORACLES = {"op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
