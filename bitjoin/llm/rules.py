@@ -120,8 +120,8 @@ def pick(table: pd.DataFrame, risk: float, level: float, least_gain: float) -> l
     for rule, grid in GRIDS.items():
         own = table[table["rule"] == rule].groupby("step")[["good", "bad"]].sum().reindex(range(len(grid) + 1), fill_value=0)
         good, bad = int(own["good"].sum()), int(own["bad"].sum())
-        # above cutoff i: documents that exceed i + 1 cutoffs or more
-        above = own[::-1].cumsum()[::-1].iloc[1:]
+        # who exceeds the loosest cutoff exceeds all of them; the next one, all but one of them; and so on
+        above = own[::-1].cumsum().iloc[:-1]
         best, cutoff = -1.0, None
         for i, (g, b) in enumerate(above.itertuples(index=False)):
             if not good or not bad or at_most(int(g), good, risk) > level:
