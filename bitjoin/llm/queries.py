@@ -4,13 +4,19 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitjoin.llm import decontamination, lines, mixing, quality, rules
+from bitjoin.llm import decontamination, lines, mixing, quality, rules, tokens
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op2_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bitjoin import _tokenizer_assets
+
+    return tokens.tokenize(_read(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
@@ -85,5 +91,5 @@ SELECT doc_id, count(*) AS n_lines, count(f.key) AS n_dropped, sha256(coalesce(s
 FROM k LEFT JOIN f USING (key) GROUP BY doc_id
 """
 
-QUERIES = {"op3_quality": op3_quality, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
+QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
 ORACLES = {"op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
