@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitjoin.llm import decontamination, lines, mixing, quality, rules, tokens
+from bitjoin.llm import decontamination, lines, mixing, neardup, quality, rules, tokens
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -21,6 +21,10 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
 
+def op5_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(_read(spark, sf_dir, "documents"), width=2, percent=80)
+
+
 def op6_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.judge(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
@@ -91,5 +95,5 @@ SELECT doc_id, count(*) AS n_lines, count(f.key) AS n_dropped, sha256(coalesce(s
 FROM k LEFT JOIN f USING (key) GROUP BY doc_id
 """
 
-QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
+QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
 ORACLES = {"op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
