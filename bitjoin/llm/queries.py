@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitjoin.llm import decontamination, lines, mixing, neardup, quality, rules, tokens
+from bitjoin.llm import decontamination, lines, mixing, neardup, quality, rules, tokens, warc
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -21,6 +21,10 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive_and_read(_read(spark, sf_dir, "pages"))
+
+
 def op5_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(_read(spark, sf_dir, "documents"), width=2, percent=80)
 
@@ -95,5 +99,12 @@ SELECT doc_id, count(*) AS n_lines, count(f.key) AS n_dropped, sha256(coalesce(s
 FROM k LEFT JOIN f USING (key) GROUP BY doc_id
 """
 
-QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
-ORACLES = {"op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
+OP4_SQL = r"""
+WITH p AS (SELECT page_id, strlen(coalesce(html, ''))::BIGINT AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages),
+f AS (SELECT *, min(page_id) OVER (PARTITION BY payload_digest) AS first FROM p)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN payload_bytes >= 100 AND first < page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN payload_bytes >= 100 AND first < page_id THEN first END AS refers_to FROM f
+"""
+
+QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op4_warc": op4_warc, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
+ORACLES = {"op4_warc": OP4_SQL, "op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
