@@ -4,13 +4,17 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitjoin.llm import decontamination, lines, mixing, neardup, quality, rules, tokens, warc
+from bitjoin.llm import decontamination, lines, mixing, neardup, quality, rules, runindex, substrings, tokens, warc
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op1_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.deduplicate(_read(spark, sf_dir, "documents"), span=50)
+
+
 def op2_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     from bitjoin import _tokenizer_assets
 
@@ -33,6 +37,10 @@ def op6_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.judge(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
 
+def op7_runindex(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return runindex.deduplicate(_read(spark, sf_dir, "documents"), span=200)
+
+
 def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents")
     return lines.drop_lines(docs, lines.LineIndex.empty(spark, threshold=10).insert(docs))
@@ -106,5 +114,15 @@ SELECT page_id, payload_bytes, payload_digest, CASE WHEN payload_bytes >= 100 AN
        CASE WHEN payload_bytes >= 100 AND first < page_id THEN first END AS refers_to FROM f
 """
 
-QUERIES = {"op2_tokens": op2_tokens, "op3_quality": op3_quality, "op4_warc": op4_warc, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
-ORACLES = {"op4_warc": OP4_SQL, "op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
+OP1_SQL = r"""
+WITH d AS (SELECT doc_id, coalesce(regexp_extract_all(text, '[^\x20\x09-\x0D]+'), []) AS ws FROM documents),
+w AS (SELECT doc_id, i, md5(array_to_string(ws[i : i + 49], ' ')) AS piece FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 48)) AS i FROM d WHERE len(ws) >= 50)),
+f AS (SELECT piece, min(doc_id) AS low FROM w GROUP BY piece HAVING min(doc_id) < max(doc_id)),
+g AS (SELECT DISTINCT doc_id, unnest(range(i, i + 50)) AS i FROM w JOIN f USING (piece) WHERE doc_id > low),
+s AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS i FROM d),
+k AS (SELECT s.doc_id, count(*) AS n, string_agg(word, ' ' ORDER BY s.i) AS kept FROM s ANTI JOIN g ON s.doc_id = g.doc_id AND s.i = g.i GROUP BY s.doc_id)
+SELECT d.doc_id, len(ws)::BIGINT AS n_words, len(ws) - coalesce(n, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN k USING (doc_id)
+"""
+
+QUERIES = {"op1_substrings": op1_substrings, "op2_tokens": op2_tokens, "op3_quality": op3_quality, "op4_warc": op4_warc, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op7_runindex": op7_runindex, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
+ORACLES = {"op1_substrings": OP1_SQL, "op4_warc": OP4_SQL, "op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
