@@ -25,8 +25,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitjoin.llm.shared import keep, ship, small_or_shuffled
-from bitjoin.llm.spans import blocks, byte_hash, row_of
+from bitjoin.llm.shared import keep, light_or_shuffled, ship, small_or_shuffled
+from bitjoin.llm.spans import blocks, byte_hash, unpack_lists
+from bitjoin.llm.substrings import packed
 
 GRAM = 32
 _MASK = np.uint64((1 << 28) - 1)
@@ -158,14 +159,12 @@ def _cut_out(span: int):
 
     def run(batches):
         for rows, data, offs in blocks(batches):
-            lists, raw = rows.column("places"), data.tobytes()
-            doc = row_of(np.asarray(lists.offsets) - lists.offsets[0].as_py())
-            flat = lists.flatten()
-            bucket, start, many = (flat.field(k) for k in (0, 1, 2))
-            a = offs[doc] + start.to_numpy(zero_copy_only=False)
-            b = a + many.to_numpy(zero_copy_only=False) + span - 1
+            raw = data.tobytes()
+            doc, (bucket, start, many) = unpack_lists(rows.column("places"), 3)
+            a = offs[doc] + start
+            b = a + many + span - 1
             body = [raw[i:j] for i, j in zip(a.tolist(), b.tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([bucket, rows.column("doc_id").take(pa.array(doc)), start, many, pa.array(body, pa.binary())], names=["bucket", "doc_id", "start", "many", "body"])
+            yield pa.RecordBatch.from_arrays([pa.array(bucket), rows.column("doc_id").take(pa.array(doc)), pa.array(start.astype(np.int32)), pa.array(many.astype(np.int32)), pa.array(body, pa.binary())], names=["bucket", "doc_id", "start", "many", "body"])
 
     return run
 
@@ -199,10 +198,10 @@ def repeated_ranges(texts: DataFrame, span: int, bucket_bytes: int = 300_000, ho
     several = keep(distinct.groupBy("key").agg(F.count(F.lit(1)).alias("contexts"), F.min("copies").alias("least"), F.sum(F.col("p.many") + span).alias("bytes")).filter("contexts > 1 and least = 1"), "several")
     total = several.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0]
     buckets = max(1, -(-total // bucket_bytes))
-    bucket = F.when(F.col("contexts") > hot_contexts, F.lit(-1)).otherwise(F.pmod(F.xxhash64("key"), F.lit(buckets))).cast("long").alias("bucket")
-    wanted = distinct.join(small_or_shuffled(several.select("key", bucket), small_rows), "key").select("p.doc_id", F.struct("bucket", "p.start", "p.many").alias("place"))
-    places = keep(wanted.groupBy("doc_id").agg(F.collect_list("place").alias("places")), "places")
-    cut = keep(texts.join(small_or_shuffled(places, small_rows // 5), "doc_id").select("doc_id", "text", "places").mapInArrow(_cut_out(span), "bucket long, doc_id long, start int, many int, body binary"), "bodies")
+    bucket = F.when(F.col("contexts") > hot_contexts, F.lit(-1)).otherwise(F.pmod(F.xxhash64("key"), F.lit(buckets))).cast("int").alias("bucket")
+    wanted = distinct.join(small_or_shuffled(several.select("key", bucket), small_rows), "key").select("p.doc_id", "bucket", "p.start", "p.many")
+    places = keep(packed(wanted, ["bucket", "start", "many"], False).withColumnRenamed("body", "places"), "places")
+    cut = keep(texts.join(light_or_shuffled(places, "places"), "doc_id").select("doc_id", "text", "places").mapInArrow(_cut_out(span), "bucket long, doc_id long, start int, many int, body binary"), "bodies")
     indexed = cut.filter("bucket >= 0").groupBy("bucket").applyInPandas(_index(span), "doc_id long, start int, many int")
     spelled = keep(cut.filter("bucket < 0").select("doc_id", "start", "many", "body").mapInArrow(_windows(span), "w1 long, w2 long, doc_id long, start int"), "windows")
     again = spelled.groupBy("w1", "w2").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("w1", "w2")
@@ -213,15 +212,10 @@ def repeated_ranges(texts: DataFrame, span: int, bucket_bytes: int = 300_000, ho
 def _remove(span: int):
     def run(batches):
         for rows, data, offs in blocks(batches):
-            lists = rows.column("ranges")
-            size = np.diff(np.asarray(lists.offsets))
             marks = np.zeros(len(data) + 1, np.int64)
-            if size.sum():
-                doc = np.repeat(np.arange(len(size)), size)
-                flat = lists.flatten()
-                start, many = (flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
-                np.add.at(marks, offs[doc] + start, 1)
-                np.add.at(marks, offs[doc] + start + many + span - 1, -1)
+            doc, (start, many) = unpack_lists(rows.column("ranges"), 2)
+            np.add.at(marks, offs[doc] + start, 1)
+            np.add.at(marks, offs[doc] + start + many + span - 1, -1)
             gone = np.cumsum(marks[:-1]) > 0
             upto = np.concatenate([[0], np.cumsum(gone)])
             head = gone.copy()
@@ -243,7 +237,7 @@ def deduplicate(docs: DataFrame, span: int = 200, small_rows: int = 1_000_000, *
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every document."""
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ranges = keep(repeated_ranges(texts, span, small_rows=small_rows, **options).groupBy("doc_id").agg(F.collect_list(F.struct("start", "many")).alias("ranges")), "ranges")
-    none = F.from_json(F.lit("[]"), "array<struct<start:int,many:int>>")
-    dressed = texts.join(small_or_shuffled(ranges, small_rows // 5), "doc_id", "left").select("doc_id", "text", F.coalesce("ranges", none).alias("ranges"))
+    found = repeated_ranges(texts, span, small_rows=small_rows, **options)
+    ranges = keep(packed(found, ["start", "many"], True).withColumnRenamed("body", "ranges"), "ranges")
+    dressed = texts.join(light_or_shuffled(ranges, "ranges"), "doc_id", "left").select("doc_id", "text", "ranges")
     return dressed.mapInArrow(_remove(span), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

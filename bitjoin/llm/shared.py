@@ -48,6 +48,12 @@ def small_or_shuffled(df: DataFrame, row_limit: int) -> DataFrame:
     return F.broadcast(df) if df.limit(row_limit + 1).count() <= row_limit else df
 
 
+def light_or_shuffled(df: DataFrame, body: str, byte_limit: int = 32 << 20) -> DataFrame:
+    """Broadcast hint for a written table whose ``body`` column holds at most ``byte_limit`` bytes, 32 a row added."""
+    held = df.agg(F.coalesce(F.sum(F.octet_length(body) + 32), F.lit(0))).first()[0]
+    return F.broadcast(df) if held <= byte_limit else df
+
+
 def ship(spark: SparkSession) -> None:
     """Send the package to the executors, once per application, so that Python workers can import it."""
     context = spark.sparkContext

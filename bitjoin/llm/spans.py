@@ -128,3 +128,39 @@ def ids(batch: pa.RecordBatch, column: str = "doc_id") -> np.ndarray:
 
 def table(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_pydict({k: v if isinstance(v, (pa.Array,)) else pa.array(v) for k, v in columns.items()})
+
+
+def pack_lists(fields: int, merged: bool = False):
+    """Arrow step (doc_id, list of structs of ints) to (doc_id, body): the ints as bytes.
+
+    ``merged`` joins (start, many) ranges of a row that touch or overlap.
+    """
+
+    def run(batches):
+        for batch in batches:
+            lists = batch.column("list")
+            size = np.diff(np.asarray(lists.offsets)).astype(np.int64)
+            flat = lists.flatten()
+            values = np.stack([flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in range(fields)], 1)
+            row = np.repeat(np.arange(len(size)), size)
+            if merged and len(row):
+                order = np.lexsort((values[:, 0], row))
+                values, row = values[order], row[order]
+                base = row << np.int64(32)
+                stop = np.maximum.accumulate(base + values.sum(1))
+                first = np.append(True, base[1:] + values[1:, 0] > stop[:-1])
+                last = np.append(first[1:], True)
+                values = np.stack([values[first, 0], (stop - base)[last] - values[first, 0]], 1)
+                size = np.bincount(row[first], minlength=len(size))
+            raw, at = values.astype("<i4").tobytes(), np.concatenate([[0], np.cumsum(size)]) * 4 * fields
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([raw[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], pa.binary())], names=["doc_id", "body"])
+
+    return run
+
+
+def unpack_lists(column, fields: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Row and values of every entry of packed lists; null is an empty list."""
+    bodies = [b or b"" for b in column.to_pylist()]
+    values = np.frombuffer(b"".join(bodies), "<i4").reshape(-1, fields).astype(np.int64)
+    size = np.array([len(b) for b in bodies], np.int64) // (4 * fields)
+    return np.repeat(np.arange(len(bodies)), size), [values[:, k] for k in range(fields)]

@@ -24,8 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitjoin.llm.shared import keep, ship, small_or_shuffled
-from bitjoin.llm.spans import SpanHash, blocks, byte_hash, mix, row_of, words_of
+from bitjoin.llm.shared import keep, light_or_shuffled, ship, small_or_shuffled
+from bitjoin.llm.spans import SpanHash, blocks, byte_hash, mix, pack_lists, row_of, unpack_lists, words_of
 
 LEVELS = 4
 _RUN, _LEFT, _RIGHT, _LEVEL = (np.uint64(x) for x in (0x8CB92BA72F3D8DD7, 0xA24BAED4963EE407, 0x9FB21C651E98DF25, 0xD6E8FEB86659FD93))
@@ -133,10 +133,7 @@ def _spell(span: int):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
             words = byte_hash(data)(s, e)
-            lists = rows.column("places")
-            doc = row_of(np.asarray(lists.offsets) - lists.offsets[0].as_py())
-            flat = lists.flatten()
-            start, many = (flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
+            doc, (start, many) = unpack_lists(rows.column("places"), 2)
             at = np.repeat(first[doc] + start, many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
             one, two = (SpanHash(words, k)(at, at + span) for k in (0, 1))
             row = np.repeat(doc, many)
@@ -145,16 +142,12 @@ def _spell(span: int):
     return run
 
 
-def removed_words(first: np.ndarray, lists, span: int) -> np.ndarray:
-    """Flags of the words that the listed ranges of window starts cover."""
+def removed_words(first: np.ndarray, packed, span: int) -> np.ndarray:
+    """Flags of the words that the packed ranges of window starts cover."""
     marks = np.zeros(first[-1] + 1, np.int64)
-    size = np.diff(np.asarray(lists.offsets))
-    if size.sum():
-        doc = np.repeat(np.arange(len(size)), size)
-        flat = lists.flatten()
-        start, many = (flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
-        np.add.at(marks, first[doc] + start, 1)
-        np.add.at(marks, first[doc] + start + many + span - 1, -1)
+    doc, (start, many) = unpack_lists(packed, 2)
+    np.add.at(marks, first[doc] + start, 1)
+    np.add.at(marks, first[doc] + start + many + span - 1, -1)
     return np.cumsum(marks[:-1]) > 0
 
 
@@ -176,6 +169,12 @@ def _remove(span: int):
     return run
 
 
+def packed(rows: DataFrame, fields: list[str], merged: bool) -> DataFrame:
+    """(doc_id, body): the rows of a document as packed ints; a document's length bounds them."""
+    lists = rows.groupBy("doc_id").agg(F.collect_list(F.struct(*fields)).alias("list"))
+    return lists.mapInArrow(pack_lists(len(fields), merged), "doc_id long, body binary")
+
+
 def repeated_ranges(texts: DataFrame, span: int, small_rows: int = 1_000_000) -> DataFrame:
     """(doc_id, start, many): starts of the windows that also start in a document with a smaller doc_id."""
     spans_ = "start int, many int"
@@ -188,8 +187,8 @@ def repeated_ranges(texts: DataFrame, span: int, small_rows: int = 1_000_000) ->
     # a context that starts with its own document may still share windows with other contexts of its symbol
     open_keys = keep(owned.filter("own > low").select("key").distinct(), "open")
     heads = owned.filter("doc_id = own").join(small_or_shuffled(open_keys, small_rows), "key", "left_semi")
-    places = keep(heads.groupBy("doc_id").agg(F.collect_list(F.struct("start", "many")).alias("places")), "places")
-    windows = keep(texts.join(small_or_shuffled(places, small_rows // 5), "doc_id").select("doc_id", "text", "places").mapInArrow(_spell(span), "w1 long, w2 long, doc_id long, start int"), "windows")
+    places = keep(packed(heads, ["start", "many"], False).withColumnRenamed("body", "places"), "places")
+    windows = keep(texts.join(light_or_shuffled(places, "places"), "doc_id").select("doc_id", "text", "places").mapInArrow(_spell(span), "w1 long, w2 long, doc_id long, start int"), "windows")
     least = windows.groupBy("w1", "w2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high")
     single = windows.join(least.select("w1", "w2", "low"), ["w1", "w2"]).filter("doc_id > low").select("doc_id", "start", F.lit(1).alias("many"))
     return whole.unionByName(single)
@@ -199,7 +198,6 @@ def deduplicate(docs: DataFrame, span: int = 50, small_rows: int = 1_000_000) ->
     """doc_id, n_words, n_removed, kept_sha256 of every document."""
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ranges = keep(repeated_ranges(texts, span, small_rows).groupBy("doc_id").agg(F.collect_list(F.struct("start", "many")).alias("ranges")), "ranges")
-    none = F.from_json(F.lit("[]"), "array<struct<start:int,many:int>>")
-    dressed = texts.join(small_or_shuffled(ranges, small_rows // 5), "doc_id", "left").select("doc_id", "text", F.coalesce("ranges", none).alias("ranges"))
+    ranges = keep(packed(repeated_ranges(texts, span, small_rows), ["start", "many"], True).withColumnRenamed("body", "ranges"), "ranges")
+    dressed = texts.join(light_or_shuffled(ranges, "ranges"), "doc_id", "left").select("doc_id", "text", "ranges")
     return dressed.mapInArrow(_remove(span), "doc_id long, n_words long, n_removed long, kept_sha256 string")
