@@ -35,8 +35,8 @@ def _stamp(level: int) -> np.uint64:
     return np.uint64(int(_LEVEL) * level & (1 << 64) - 1)
 
 
-def recompress(names: np.ndarray, row: np.ndarray, level: int):
-    """One round: (names, rows, first symbol sure from the left, first symbol unsure at the right).
+def recompress(names: np.ndarray, row: np.ndarray, spot: np.ndarray, level: int):
+    """One round: (names, rows, first words, first symbol sure from the left, first symbol unsure at the right).
 
     The last two are given for each border of the old sequence.
     """
@@ -70,7 +70,7 @@ def recompress(names: np.ndarray, row: np.ndarray, level: int):
     unsure = np.empty(n + 1, np.int64)
     unsure[1:] = of - (~np.append(right, False)[of - 1])
     unsure[0] = 0
-    return out[kept], run_row[kept], place[np.minimum(sure, m + 2)], place[np.maximum(unsure, 0)]
+    return out[kept], run_row[kept], spot[heads][kept], place[np.minimum(sure, m + 2)], place[np.maximum(unsure, 0)]
 
 
 def _least(order: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
@@ -89,15 +89,19 @@ def _least(order: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
 
 
 def contexts(words: np.ndarray, first: np.ndarray, span: int, levels: int = LEVELS):
-    """(key, row, start, windows) of every context; start counts from the first word of all."""
+    """(key, row, start, windows, lead) of every context; start counts from the first word of all.
+
+    ``lead`` is how many words the symbol begins after the first window's start.
+    """
     n, row = len(words), row_of(first)
     start = np.arange(max(0, n - span + 1))
     start = start[row[start] == row[start + span - 1]] if len(start) else start
-    names, rows, low, high = words, row, start, start + span
+    names, rows, spot, low, high = words, row, np.arange(n), start, start + span
+    symbol = start.copy()
     key, anchor = np.zeros(len(start), np.uint64), np.full(len(start), -1, np.int64)
     if len(start):
         for level in range(1, levels + 1):
-            names, rows, sure, unsure = recompress(names, rows, level)
+            names, rows, spot, sure, unsure = recompress(names, rows, spot, level)
             low, high = sure[low], unsure[high]
             has = np.flatnonzero(high > low)
             if not len(has):
@@ -105,13 +109,14 @@ def contexts(words: np.ndarray, first: np.ndarray, span: int, levels: int = LEVE
             found = _least(mix(names), low[has], high[has])
             key[has] = mix(names[found] + _stamp(level))
             anchor[has] = found + (np.int64(level) << 40)
+            symbol[has] = spot[found]
     alone = np.flatnonzero(anchor < 0)
     if len(alone):
         key[alone] = SpanHash(words, 1)(start[alone], start[alone] + span)
     turn = np.ones(len(start), bool)
     turn[1:] = (anchor[1:] != anchor[:-1]) | (key[1:] != key[:-1]) | (start[1:] != start[:-1] + 1) | (row[start[1:]] != row[start[:-1]])
     at = np.flatnonzero(turn)
-    return key[at], row[start[at]], start[at], np.diff(np.append(at, len(start)))
+    return key[at], row[start[at]], start[at], np.diff(np.append(at, len(start))), symbol[at] - start[at]
 
 
 def _post(span: int):
@@ -119,9 +124,35 @@ def _post(span: int):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
             words = byte_hash(data)(s, e)
-            key, row, start, many = contexts(words, first, span)
+            key, row, start, many, lead = contexts(words, first, span)
             one, two = (SpanHash(words, k)(start, start + many + span - 1) for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((start - first[row]).astype(np.int32)), pa.array(many.astype(np.int32))], names=["key", "c1", "c2", "doc_id", "start", "many"])
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((start - first[row]).astype(np.int32)), pa.array(many.astype(np.int32)), pa.array(lead.astype(np.int32))], names=["key", "c1", "c2", "doc_id", "start", "many", "lead"])
+
+    return run
+
+
+def _refine(span: int, step: int):
+    """Cut the listed contexts by the distance of a window to its symbol; the words that all windows of a part
+    have in common are its new key."""
+
+    def run(batches):
+        for rows, data, offs in blocks(batches):
+            s, e, first = words_of(data, offs)
+            words = byte_hash(data)(s, e)
+            doc, (start, many, lead) = unpack_lists(rows.column("places"), 3)
+            start = first[doc] + start
+            symbol = start + lead
+            # windows start at symbol - step * q - (step - 1) to symbol - step * q
+            low, high = -(-(symbol - start - many + 1 - step + 1) // step), (symbol - start) // step
+            parts = high - low + 1
+            q = np.repeat(low, parts) + np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
+            which = np.repeat(np.arange(len(doc)), parts)
+            core = symbol[which] - step * q
+            a, b = np.maximum(start[which], core - step + 1), np.minimum(start[which] + many[which] - 1, core) + 1
+            key = SpanHash(words, 0)(core, core + span - step + 1)
+            one, two = (SpanHash(words, k)(a, b + span - 1) for k in (0, 1))
+            row = doc[which]
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((a - first[row]).astype(np.int32)), pa.array((b - a).astype(np.int32)), pa.array(np.zeros(len(a), np.int32))], names=["key", "c1", "c2", "doc_id", "start", "many", "lead"])
 
     return run
 
@@ -133,7 +164,7 @@ def _spell(span: int):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
             words = byte_hash(data)(s, e)
-            doc, (start, many) = unpack_lists(rows.column("places"), 2)
+            doc, (start, many, _) = unpack_lists(rows.column("places"), 3)
             at = np.repeat(first[doc] + start, many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
             one, two = (SpanHash(words, k)(at, at + span) for k in (0, 1))
             row = np.repeat(doc, many)
@@ -175,23 +206,37 @@ def packed(rows: DataFrame, fields: list[str], merged: bool) -> DataFrame:
     return lists.mapInArrow(pack_lists(len(fields), merged), "doc_id long, body binary")
 
 
-def repeated_ranges(texts: DataFrame, span: int, small_rows: int = 1_000_000) -> DataFrame:
-    """(doc_id, start, many): starts of the windows that also start in a document with a smaller doc_id."""
-    spans_ = "start int, many int"
-    posted = keep(texts.mapInArrow(_post(span), f"key long, c1 long, c2 long, doc_id long, {spans_}"), "contexts").filter("doc_id is not null")
+def _settle(posted: DataFrame, small_rows: int) -> tuple[DataFrame, DataFrame]:
+    """Ranges settled as whole contexts, and one set of occurrences of each context whose key stays open."""
     shared = keep(posted.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("key", "low"), "symbols")
     met = keep(posted.join(small_or_shuffled(shared, small_rows), "key"), "shared")
-    equal = met.groupBy("key", "c1", "c2").agg(F.min("doc_id").alias("own"), F.min("low").alias("low"))
-    owned = keep(met.join(equal.select("key", "c1", "c2", "own"), ["key", "c1", "c2"]).select("key", "doc_id", "start", "many", "own", "low"), "owned")
-    whole = owned.filter("doc_id > own").select("doc_id", "start", "many")
-    # a context that starts with its own document may still share windows with other contexts of its symbol
+    equal = met.groupBy("key", "c1", "c2").agg(F.min("doc_id").alias("own"))
+    owned = keep(met.join(equal, ["key", "c1", "c2"]).select("key", "doc_id", "start", "many", "lead", "own", "low"), "owned")
+    # a context that starts with its own document may still share windows with other contexts of its key
     open_keys = keep(owned.filter("own > low").select("key").distinct(), "open")
     heads = owned.filter("doc_id = own").join(small_or_shuffled(open_keys, small_rows), "key", "left_semi")
-    places = keep(packed(heads, ["start", "many"], False).withColumnRenamed("body", "places"), "places")
-    windows = keep(texts.join(light_or_shuffled(places, "places"), "doc_id").select("doc_id", "text", "places").mapInArrow(_spell(span), "w1 long, w2 long, doc_id long, start int"), "windows")
+    return owned.filter("doc_id > own").select("doc_id", "start", "many"), heads
+
+
+def repeated_ranges(texts: DataFrame, span: int, small_rows: int = 1_000_000, step: int = 8) -> DataFrame:
+    """(doc_id, start, many): starts of the windows that also start in a document with a smaller doc_id.
+
+    Contexts that stay open are cut to parts of at most ``step`` windows, whose key is all that the windows
+    have in common; of the parts that stay open every window is compared.
+    """
+    post = "key long, c1 long, c2 long, doc_id long, start int, many int, lead int"
+    posted = keep(texts.mapInArrow(_post(span), post), "contexts").filter("doc_id is not null")
+    whole, heads = _settle(posted, small_rows)
+
+    def again(heads: DataFrame, run, schema: str, name: str) -> DataFrame:
+        places = keep(packed(heads, ["start", "many", "lead"], False).withColumnRenamed("body", "places"), "places")
+        return keep(texts.join(light_or_shuffled(places, "places"), "doc_id").select("doc_id", "text", "places").mapInArrow(run, schema), name)
+
+    parts, heads = _settle(again(heads, _refine(span, min(step, span)), post, "parts"), small_rows)
+    windows = again(heads, _spell(span), "w1 long, w2 long, doc_id long, start int", "windows")
     least = windows.groupBy("w1", "w2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high")
     single = windows.join(least.select("w1", "w2", "low"), ["w1", "w2"]).filter("doc_id > low").select("doc_id", "start", F.lit(1).alias("many"))
-    return whole.unionByName(single)
+    return whole.unionByName(parts).unionByName(single)
 
 
 def deduplicate(docs: DataFrame, span: int = 50, small_rows: int = 1_000_000) -> DataFrame:
