@@ -89,18 +89,22 @@ def _keys(coded: np.ndarray) -> np.ndarray:
     return (np.arange(COORDINATES, dtype=np.uint64) << np.uint64(32)) | coded.astype(np.uint64)
 
 
+def _ranks(keys: np.ndarray, frequent: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Place of coordinate-value pairs in the fixed order: those not known to be frequent, then by count."""
+    spot = np.minimum(np.searchsorted(frequent, keys), max(0, len(frequent) - 1))
+    cost = np.where(frequent[spot] == keys, counts[spot], 0) if len(frequent) else np.zeros(keys.shape, np.int64)
+    return (cost.astype(np.uint64) << np.uint64(48)) | (mix(keys) >> np.uint64(16))
+
+
 def _postings(frequent: np.ndarray, counts: np.ndarray):
-    """The first coordinates of each class in the fixed order: values not known to be frequent, then by count."""
+    """The first coordinates of each class in the fixed order."""
 
     def run(batches):
         for batch in batches:
             if not len(batch):
                 continue
             keys = _keys(_matrix(batch.column("sig").to_pylist()))
-            spot = np.minimum(np.searchsorted(frequent, keys), max(0, len(frequent) - 1))
-            cost = np.where(frequent[spot] == keys, counts[spot], 0) if len(frequent) else np.zeros(keys.shape, np.int64)
-            rank = (cost.astype(np.uint64) << np.uint64(48)) | (mix(keys) >> np.uint64(16))
-            first = np.argsort(rank, axis=1, kind="stable")[:, :PREFIX]
+            first = np.argsort(_ranks(keys, frequent, counts), axis=1, kind="stable")[:, :PREFIX]
             posted = np.take_along_axis(keys, first, 1)
             yield pa.RecordBatch.from_arrays([pa.array(posted.reshape(-1).view(np.int64)), batch.column("rep").take(pa.array(np.repeat(np.arange(len(batch)), PREFIX)))], names=["key", "rep"])
 
@@ -134,33 +138,59 @@ def _confirm(percent: int):
     return run
 
 
-def _suspects(percent: int):
+class _List:
+    """The classes of one posting list: which two agree in enough coordinates, and here first."""
+
+    def __init__(self, group: pd.DataFrame, frequent: np.ndarray, counts: np.ndarray) -> None:
+        self.coded, self.part, self.size = _matrix(group["sig"]), group["comp"].to_numpy(), group["n_shingles"].to_numpy()
+        here = np.array([group["key"].iloc[0]], np.int64).view(np.uint64)
+        self.before = _ranks(_keys(self.coded), frequent, counts) < _ranks(here, frequent, counts)
+
+    def near(self, rows: np.ndarray, percent: int) -> np.ndarray:
+        """For some rows and all: in different components, alike in size, enough collisions, none of them before."""
+        out = self.part[rows][:, None] != self.part[None, :]
+        out &= 100 * np.minimum(self.size[rows][:, None], self.size[None, :]) >= percent * np.maximum(self.size[rows][:, None], self.size[None, :])
+        at, to = np.nonzero(out)
+        hit = np.zeros(len(at), bool)
+        for k in range(0, len(at), 1 << 16):
+            i, j = rows[at[k : k + (1 << 16)]], to[k : k + (1 << 16)]
+            same = self.coded[i] == self.coded[j]
+            hit[k : k + (1 << 16)] = (same.sum(1) >= AGREE) & ~(same & self.before[i]).any(1)
+        out[at, to] = hit
+        return out
+
+
+def _suspects(percent: int, frequent: np.ndarray, counts: np.ndarray):
     """Of one list: the classes that agree in enough coordinates with a class of another component."""
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
-        coded, part, size = _matrix(group["sig"]), group["comp"].to_numpy(), group["n_shingles"].to_numpy()
-        names, which, many = np.unique(part, return_inverse=True, return_counts=True)
+        classes = _List(group, frequent, counts)
+        _, which, many = np.unique(classes.part, return_inverse=True, return_counts=True)
         outside = np.flatnonzero(which != np.argmax(many))
         hit = np.zeros(len(group), bool)
-        step = max(1, 2_000_000 // (len(group) * COORDINATES) + 1)
+        step = max(1, 4_000_000 // len(group))
         for k in range(0, len(outside), step):
-            rows = outside[k : k + step]
-            near = (coded[rows][:, None, :] == coded[None, :, :]).sum(2) >= AGREE
-            near &= part[rows][:, None] != part[None, :]
-            near &= 100 * np.minimum(size[rows][:, None], size[None, :]) >= percent * np.maximum(size[rows][:, None], size[None, :])
-            hit[rows] |= near.any(1)
+            near = classes.near(outside[k : k + step], percent)
+            hit[outside[k : k + step]] |= near.any(1)
             hit |= near.any(0)
         return group.loc[hit, ["key", "i", "j", "rep"]]
 
     return run
 
 
-def _settle(percent: int):
-    """Of one list: a link for each two components that have one, found on full sets."""
+def _settle(percent: int, frequent: np.ndarray, counts: np.ndarray):
+    """Of one list: a link for each two components that have one, found on full sets.
+
+    An index of the list's shingles gives the sizes of all intersections of a class at once.
+    """
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
-        coded, part = _matrix(group["sig"]), group["comp"].tolist()
-        rep, sets = group["rep"].tolist(), [np.frombuffer(b, np.uint64) for b in group["body"]]
+        classes, part, rep = _List(group, frequent, counts), group["comp"].tolist(), group["rep"].tolist()
+        sets = [np.frombuffer(b, np.uint64) for b in group["body"]]
+        size = np.array([len(s) for s in sets], np.int64)
+        flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+        order = np.argsort(flat, kind="stable")
+        flat, owner = flat[order], owner[order]
         root = {p: p for p in part}
 
         def top(p):
@@ -170,11 +200,14 @@ def _settle(percent: int):
 
         xs, ys = [], []
         for i in range(1, len(rep)):
-            count = (coded[:i] == coded[i]).sum(1)
-            for j in np.argsort(-count, kind="stable"):
-                if count[j] < AGREE:
-                    break
-                if top(part[i]) != top(part[j]) and _linked(sets[i], sets[j], percent):
+            near = classes.near(np.array([i]), percent)[0, :i]
+            if not near.any():
+                continue
+            low, high = np.searchsorted(flat, sets[i], "left"), np.searchsorted(flat, sets[i], "right")
+            n = high - low
+            both = np.bincount(owner[np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)], minlength=len(rep))[:i]
+            for j in np.flatnonzero(near & (100 * both >= percent * (size[:i] + size[i] - both))).tolist():
+                if top(part[i]) != top(part[j]):
                     root[top(part[i])] = top(part[j])
                     xs.append(rep[i])
                     ys.append(rep[j])
@@ -199,7 +232,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
 
     seen = classes.orderBy(F.xxhash64("rep")).limit(sample).select("sig").collect()
     values, many = np.unique(_keys(_matrix([bytes(r[0]) for r in seen])).reshape(-1), return_counts=True) if seen else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-    posted = keep(classes.mapInArrow(_postings(values[many > 2], many[many > 2]), "key long, rep long"), "postings")
+    order = values[many > 2], many[many > 2]
+    posted = keep(classes.mapInArrow(_postings(*order), "key long, rep long"), "postings")
     lists = keep(posted.groupBy("key").agg(F.min("rep").alias("lead"), F.max("rep").alias("last"), F.count(F.lit(1)).alias("n")).filter("lead < last").drop("last"), "lists")
     members = keep(posted.join(small_or_shuffled(lists, 2_000_000), "key"), "members")
 
@@ -222,11 +256,11 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     cells = F.expr(f"if(n <= {CELL}, array(struct(0 as i, 0 as j)), transform(sequence(0, cast(ceil(n / {CELL // 2}) as int) - 1), o -> struct(least(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as i, greatest(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as j)))")
     open_ = placed.join(mixed, "key", "left_semi").select("key", "rep", "comp", F.inline(cells))
     shown = open_.join(classes, "rep").select("key", "i", "j", "rep", "comp", "n_shingles", "sig")
-    suspects = keep(shown.groupBy("key", "i", "j").applyInPandas(_suspects(percent), "key long, i int, j int, rep long"), "suspects")
+    suspects = keep(shown.groupBy("key", "i", "j").applyInPandas(_suspects(percent, *order), "key long, i int, j int, rep long"), "suspects")
     if suspects.limit(1).count():
         sets = full_sets(suspects.select("rep").distinct())
-        dressed = suspects.join(sets, "rep").join(classes.select("rep", "sig"), "rep").join(parts, "rep", "left").select("key", "i", "j", "rep", "sig", "body", F.coalesce("comp", "rep").alias("comp"))
-        more = dressed.groupBy("key", "i", "j").applyInPandas(_settle(percent), "x long, y long")
+        dressed = suspects.join(sets, "rep").join(classes, "rep").join(parts, "rep", "left").select("key", "i", "j", "rep", "n_shingles", "sig", "body", F.coalesce("comp", "rep").alias("comp"))
+        more = dressed.groupBy("key", "i", "j").applyInPandas(_settle(percent, *order), "x long, y long")
         links = keep(links.unionByName(more), "all-links")
         parts = keep(connected_components(links).withColumnRenamed("node", "rep").withColumnRenamed("component", "comp"), "parts")
 
