@@ -96,10 +96,11 @@ def take(docs: DataFrame, **options) -> DataFrame:
     A document that the mix does not take is left out; one that it takes twice and a half is there three times,
     the last time with its first words only.  ``n_chars`` follows the text.
     """
-    shares = mix(docs, **options).groupBy("doc_id").agg(F.max("size").alias("size"), F.max("taken").alias("taken"))
-    piece = F.expr(r"array_join(slice(regexp_extract_all(text, '[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]+', 0), 1, cast(taken % size as int)), '')")
-    copies = docs.join(shares.filter("taken > 0"), "doc_id").withColumn("_copy", F.explode(F.expr("sequence(1, cast(ceil(taken / size) as int))")))
-    cut = (F.col("taken") % F.col("size") > 0) & (F.col("_copy") == F.ceil(F.col("taken") / F.col("size")))
+    shares = mix(docs, **options).groupBy("doc_id").agg(F.max("size").alias("_size"), F.max("taken").alias("_taken"))
+    piece = F.expr(r"array_join(slice(regexp_extract_all(text, '[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]+', 0), 1, cast(_taken % _size as int)), '')")
+    passes = F.ceil(F.col("_taken") / F.col("_size"))
+    copies = docs.join(shares.filter("_taken > 0"), "doc_id").withColumn("_copy", F.explode(F.sequence(F.lit(1), passes.cast("int"))))
+    cut = (F.col("_taken") % F.col("_size") > 0) & (F.col("_copy") == passes)
     text = F.when(cut, piece).otherwise(F.col("text"))
     out = copies.withColumn("text", text)
     if "n_chars" in docs.columns:
