@@ -28,6 +28,8 @@ from bitjoin.llm.spans import LOWER, SpanHash, blocks, byte_hash, mix, words_of
 from bitjoin.operators.components import connected_components
 
 COORDINATES, AGREE = 64, 32
+#: The low bytes of the first coordinates; similar documents agree in 7 of 24 but for a chance of about 1e-8.
+SKETCH, SKETCH_AGREE = 24, 7
 PREFIX = COORDINATES - AGREE + 1
 #: A posting list of more classes is cut into a triangle of cells, so that none has more than this.
 CELL = 16384
@@ -63,11 +65,11 @@ def _signatures(width: int):
                 for k in range(COORDINATES):
                     coded[:, k] = np.minimum.reduceat(found * _FACTORS[k], at) >> np.uint64(32)
                 one[full], two[full] = np.add.reduceat(mix(found), at), np.bitwise_xor.reduceat(mix(found ^ np.uint64(0xA5A5A5A5)), at)
-            bodies = np.full(len(n), None, dtype=object)
-            raw, size = coded.tobytes(), COORDINATES * 4
+            bodies, sketches = np.full(len(n), None, dtype=object), np.full(len(n), None, dtype=object)
+            raw, size, low = coded.tobytes(), COORDINATES * 4, coded[:, :SKETCH].astype(np.uint8).tobytes()
             for i, row in enumerate(full.tolist()):
-                bodies[row] = raw[i * size : (i + 1) * size]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n.astype(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(bodies, pa.binary())], names=["doc_id", "n_shingles", "h1", "h2", "sig"])
+                bodies[row], sketches[row] = raw[i * size : (i + 1) * size], low[i * SKETCH : (i + 1) * SKETCH]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n.astype(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(bodies, pa.binary()), pa.array(sketches, pa.binary())], names=["doc_id", "n_shingles", "h1", "h2", "sig", "sketch"])
 
     return run
 
@@ -160,20 +162,68 @@ class _List:
         return out
 
 
-def _suspects(percent: int, frequent: np.ndarray, counts: np.ndarray):
-    """Of one list: the classes that agree in enough coordinates with a class of another component."""
+def _whole_lists(batches, rows: int = 30_000):
+    """Tables of whole lists from batches that are sorted by list."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        held.append(batch)
+        if sum(map(len, held)) >= rows:
+            table = pa.Table.from_batches(held).combine_chunks()
+            last = np.flatnonzero(_turns(table))[-1]
+            if last:
+                yield table.slice(0, last)
+            held = table.slice(last).to_batches()
+    if held and sum(map(len, held)):
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def _turns(table: pa.Table) -> np.ndarray:
+    """Where another list begins."""
+    out = np.zeros(len(table), bool)
+    out[:1] = True
+    for c in ("key", "i", "j"):
+        x = table.column(c).to_numpy()
+        out[1:] |= x[1:] != x[:-1]
+    return out
+
+
+def _suspects(percent: int, order: tuple[np.ndarray, np.ndarray] | None):
+    """Of each list: the classes that collide often enough with a class of another component.
+
+    Without an order, sketches are compared; with it, whole signatures, each pair in its first common list.
+    """
 
-    def run(group: pd.DataFrame) -> pd.DataFrame:
-        classes = _List(group, frequent, counts)
-        _, which, many = np.unique(classes.part, return_inverse=True, return_counts=True)
-        outside = np.flatnonzero(which != np.argmax(many))
-        hit = np.zeros(len(group), bool)
-        step = max(1, 4_000_000 // len(group))
-        for k in range(0, len(outside), step):
-            near = classes.near(outside[k : k + step], percent)
-            hit[outside[k : k + step]] |= near.any(1)
-            hit |= near.any(0)
-        return group.loc[hit, ["key", "i", "j", "rep"]]
+    def run(batches):
+        for table in _whole_lists(batches):
+            new = _turns(table)
+            at = np.arange(len(table))
+            past = at - np.maximum.accumulate(np.where(new, at, 0))
+            part, size = table.column("comp").to_numpy(), table.column("n_shingles").to_numpy()
+            if order is None:
+                coded, least, before = np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(-1, SKETCH), SKETCH_AGREE, None
+            else:
+                coded, least = _matrix(table.column("code").to_pylist()), AGREE
+                before = _ranks(_keys(coded), *order) < _ranks(table.column("key").to_numpy().view(np.uint64), *order)[:, None]
+            hit = np.zeros(len(table), bool)
+            upto = np.concatenate([[0], np.cumsum(past)])
+            k = 0
+            while k < len(table):  # each class with those before it in its list, a bounded number of pairs at a time
+                stop = max(k + 1, int(np.searchsorted(upto, upto[k] + (1 << 18), "right")) - 1)
+                many = past[k:stop]
+                i = np.repeat(at[k:stop], many)
+                j = np.repeat(at[k:stop] - many, many) + np.arange(len(i)) - np.repeat(np.cumsum(many) - many, many)
+                near = (part[i] != part[j]) & (100 * np.minimum(size[i], size[j]) >= percent * np.maximum(size[i], size[j]))
+                i, j = i[near], j[near]
+                for b in range(0, len(i), 1 << 15):
+                    p, q = i[b : b + (1 << 15)], j[b : b + (1 << 15)]
+                    same = coded[p] == coded[q]
+                    good = same.sum(1) >= least
+                    if before is not None:
+                        good &= ~(same & before[p]).any(1)
+                    hit[p[good]] = True
+                    hit[q[good]] = True
+                k = stop
+            yield from table.filter(pa.array(hit)).select(["key", "i", "j", "rep", "comp"]).to_batches()
 
     return run
 
@@ -216,6 +266,10 @@ def _settle(percent: int, frequent: np.ndarray, counts: np.ndarray):
     return run
 
 
+def _by_list(rows: DataFrame, code: str) -> DataFrame:
+    return rows.select("key", "i", "j", "rep", "comp", "n_shingles", F.col(code).alias("code")).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample: int = 4096) -> DataFrame:
     """One row per document: doc_id, n_shingles, class_id, component_id, kept.
 
@@ -225,10 +279,11 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     spark = docs.sparkSession
     ship(spark)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    signed = keep(texts.mapInArrow(_signatures(width), "doc_id long, n_shingles long, h1 long, h2 long, sig binary"), "signatures")
+    signed = keep(texts.mapInArrow(_signatures(width), "doc_id long, n_shingles long, h1 long, h2 long, sig binary, sketch binary"), "signatures")
     equal = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("class_id"))
-    filed = keep(signed.join(equal, ["h1", "h2", "n_shingles"], "left").select("doc_id", "n_shingles", "class_id", F.when(F.col("doc_id") == F.col("class_id"), F.col("sig")).alias("sig")), "classes")
+    filed = keep(signed.join(equal, ["h1", "h2", "n_shingles"], "left").select("doc_id", "n_shingles", "class_id", *(F.when(F.col("doc_id") == F.col("class_id"), F.col(c)).alias(c) for c in ("sig", "sketch"))), "classes")
     classes = filed.filter("sig is not null").select(F.col("doc_id").alias("rep"), "n_shingles", "sig")
+    sketches = filed.filter("sig is not null").select(F.col("doc_id").alias("rep"), "n_shingles", "sketch")
 
     seen = classes.orderBy(F.xxhash64("rep")).limit(sample).select("sig").collect()
     values, many = np.unique(_keys(_matrix([bytes(r[0]) for r in seen])).reshape(-1), return_counts=True) if seen else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
@@ -255,11 +310,12 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     mixed = placed.groupBy("key").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a < b").select("key")
     cells = F.expr(f"if(n <= {CELL}, array(struct(0 as i, 0 as j)), transform(sequence(0, cast(ceil(n / {CELL // 2}) as int) - 1), o -> struct(least(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as i, greatest(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as j)))")
     open_ = placed.join(mixed, "key", "left_semi").select("key", "rep", "comp", F.inline(cells))
-    shown = open_.join(classes, "rep").select("key", "i", "j", "rep", "comp", "n_shingles", "sig")
-    suspects = keep(shown.groupBy("key", "i", "j").applyInPandas(_suspects(percent, *order), "key long, i int, j int, rep long"), "suspects")
+    found = "key long, i int, j int, rep long, comp long"
+    rough = keep(_by_list(open_.join(sketches, "rep"), "sketch").mapInArrow(_suspects(percent, None), found), "rough")
+    suspects = keep(_by_list(rough.join(classes, "rep"), "sig").mapInArrow(_suspects(percent, order), found), "suspects")
     if suspects.limit(1).count():
         sets = full_sets(suspects.select("rep").distinct())
-        dressed = suspects.join(sets, "rep").join(classes, "rep").join(parts, "rep", "left").select("key", "i", "j", "rep", "n_shingles", "sig", "body", F.coalesce("comp", "rep").alias("comp"))
+        dressed = suspects.join(sets, "rep").join(classes, "rep").select("key", "i", "j", "rep", "comp", "n_shingles", "sig", "body")
         more = dressed.groupBy("key", "i", "j").applyInPandas(_settle(percent, *order), "x long, y long")
         links = keep(links.unionByName(more), "all-links")
         parts = keep(connected_components(links).withColumnRenamed("node", "rep").withColumnRenamed("component", "comp"), "parts")
