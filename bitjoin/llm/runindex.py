@@ -97,28 +97,30 @@ class RunIndex:
 
     def _sorted(self, depth: int):
         """Suffix order by doubling; the ranks of all steps serve to compare places later."""
-        _, rank = np.unique(self.text, return_inverse=True)
-        ranks, width, n = [(1, rank.astype(np.int32))], 1, len(self.text)
-        order = np.argsort(rank, kind="stable")
-        while width < depth:
-            follow = np.zeros(n, np.uint64)
-            follow[: n - width] = rank[width:].astype(np.uint64) + np.uint64(1)
-            both = (rank.astype(np.uint64) << np.uint64(32)) | follow
-            order = np.argsort(both, kind="stable")
-            sorted_ = both[order]
-            rank = np.empty(n, np.int64)
-            rank[order] = np.cumsum(np.append(False, sorted_[1:] != sorted_[:-1]))
-            width *= 2
+        n, text = len(self.text), self.text.astype(np.uint64)
+        first, width = text, 1
+        if int(self.text.max()) < 1 << 16:  # four symbols fit one number
+            ahead = np.concatenate([text, np.zeros(3, np.uint64)])
+            first, width = (text << np.uint64(48)) | (ahead[1 : n + 1] << np.uint64(32)) | (ahead[2 : n + 2] << np.uint64(16)) | ahead[3:], 4
+        ranks = []
+        while True:
+            order = np.argsort(first)  # ties get one rank, so their order does not matter
+            sorted_ = first[order]
+            rank = np.empty(n, np.uint64)
+            rank[order] = np.cumsum(np.append(False, sorted_[1:] != sorted_[:-1])).astype(np.uint64)
             ranks.append((width, rank.astype(np.int32)))
-            if rank[order[-1]] == n - 1:
-                break
-        return order, ranks
+            if width >= depth or rank[order[-1]] == n - 1:
+                return order, ranks
+            first = rank << np.uint64(32)
+            first[: n - width] |= rank[width:] + np.uint64(1)
+            width *= 2
 
     def _common(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Length of the common prefix of places a and b."""
         a, b, n = a.copy(), b.copy(), len(self.text)
         total = np.zeros(len(a), np.int64)
-        for width, rank in reversed(self.ranks):
+        single = [(1, self.text)] * 3
+        for width, rank in [*reversed(self.ranks), *single]:
             same = (a < n) & (b < n)
             same &= rank[np.minimum(a, n - 1)] == rank[np.minimum(b, n - 1)]
             total[same] += width
