@@ -91,7 +91,7 @@ class PieceBuckets(StatefulProcessor):
 def stream_buckets(stream: DataFrame, bits: int, d: int) -> DataFrame:
     """Pairs of a stream with itself through kept buckets (needs the RocksDB state store)."""
     keys = F.inline(F.array(*(F.struct(F.lit(i).alias("i"), F.col("s").bitwiseAND(F.lit(m)).alias("k")) for i, m in enumerate(piece_masks(bits, d + 1)))))
-    return stream.select("s", keys).groupBy("i", "k").transformWithStateInPandas(PieceBuckets(bits, d), "x long, y long, dist int", "Append", "None")
+    return stream.select("s", keys).groupBy("i", "k").transformWithStateInPandas(PieceBuckets(bits, d), "x long, y long, dist int", "Append", "ProcessingTime")
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append", state_store: str | None = None) -> DataFrame:
