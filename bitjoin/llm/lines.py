@@ -99,7 +99,7 @@ def _keys(data: np.ndarray, offs: np.ndarray):
 
 
 def _count(batches):
-    for _, data, offs in blocks(batches, limit=8_000_000):
+    for _, data, offs in blocks(batches, limit=3_000_000):
         row, full, one, two, _ = _keys(data, offs)
         row = row[full]
         order = np.lexsort((row, two, one))
