@@ -148,3 +148,36 @@ def phase_times(log: DataFrame) -> DataFrame:
         (F.sum("cpu_ms") / F.sum("run_ms")).alias("cpu_share"),
         (F.sum("written") / ((F.max("ended") - F.min("began")) / 1000)).alias("bytes_per_second"),
     )
+
+
+def run_phases(spark: SparkSession, action) -> dict:
+    """Run an action and sum the stages that it added, from the application's own status store.
+
+    Stages that read no shuffle are map stages, the others reduce stages; writing and waiting is shuffle time.
+    """
+    store, gateway = spark.sparkContext._jsc.sc().statusStore(), spark.sparkContext._gateway
+
+    def stages():
+        listed = store.stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+        return {(s.stageId(), s.attemptId()): s for s in (listed.apply(i) for i in range(listed.size())) if s.status().toString() == "COMPLETE"}
+
+    bus = spark.sparkContext._jsc.sc().listenerBus()
+    bus.waitUntilEmpty(30_000)
+    before = set(stages())
+    began = time.monotonic()
+    action()
+    wall = time.monotonic() - began
+    bus.waitUntilEmpty(30_000)
+    out = dict.fromkeys(("map_ms", "shuffle_ms", "reduce_ms", "total_ms", "cpu_ms", "shuffle_bytes", "shuffle_records", "spilled"), 0.0)
+    for key, s in stages().items():
+        if key in before:
+            continue
+        moved = s.shuffleWriteTime() / 1e6 + s.shuffleFetchWaitTime()
+        out["reduce_ms" if s.shuffleReadRecords() else "map_ms"] += max(0.0, s.executorRunTime() - moved)
+        out["shuffle_ms"] += moved
+        out["total_ms"] += s.executorRunTime()
+        out["cpu_ms"] += s.executorCpuTime() / 1e6
+        out["shuffle_bytes"] += s.shuffleWriteBytes()
+        out["shuffle_records"] += s.shuffleWriteRecords()
+        out["spilled"] += s.diskBytesSpilled()
+    return out | {"wall_s": wall}

@@ -682,3 +682,44 @@ def guarded_ball(spark, sf_dir):
     refused = planner.refused("ball_full", S.count(), bits, d, planner.Weights(most_emitted=1e7))
     seen = measure.guarded_run(spark, lambda: joins.ball_full_join(S, bits, d, one_sided=False).agg(F.count(F.lit(1))).first()[0], 1.0)
     return spark.createDataFrame([("ball_full", bits, d, refused, seen["done"])], "method string, bits int, d int, refused boolean, done boolean")
+
+
+# measured runs
+
+_RATIO = [("grid_pruned", d) for d in (1, 2)] + [("ball_full", d) for d in (1, 2)] + [("ball_half", d) for d in (1, 2)] + [("pieces", d) for d in (1, 2)] + [("anchors", d) for d in (1, 2)]
+
+
+@query("model_ratio", "SELECT method, d::INT AS d, 1.0::DOUBLE AS ratio FROM (VALUES " + ", ".join(f"('{m}', {d})" for m, d in _RATIO) + ") v(method, d)")
+def model_ratio(spark, sf_dir):
+    """Measured records over the model's, on the whole universe, where the model is exact."""
+    S, bits = _w("universe", spark, sf_dir)
+    n, m = S.count(), 9
+    records = {
+        "grid_pruned": lambda d: joins.grid_replicas(S, 4),
+        "ball_full": lambda d: joins.ball_records(S, bits, d),
+        "ball_half": lambda d: joins.ball_records(S, bits, -(-d // 2)),
+        "pieces": lambda d: joins.piece_records(S, bits, d),
+        "anchors": lambda d: joins.anchor_members(S, tables.anchors_from_range(spark, bits, m), bits, d),
+    }
+    out = [records[method](d).agg(F.lit(method).alias("method"), F.lit(d).alias("d"), (F.count(F.lit(1)) / F.lit(float(cost.emissions(method, n, bits, d, J=4, m=m)))).alias("ratio")) for method, d in _RATIO]
+    for more in out[1:]:
+        out[0] = out[0].unionByName(more)
+    return out[0]
+
+
+@query("phase_times")
+def phase_times(spark, sf_dir):
+    """Map, shuffle and reduce time, bytes, CPU share and write rate of every method by distance."""
+    S, bits = _w("mid_1", spark, sf_dir)
+    rows, name = [], "spark.sql.autoBroadcastJoinThreshold"
+    old = spark.conf.get(name)
+    spark.conf.set(name, "-1")  # tables this small would never be shuffled
+    try:
+        for method in ("grid_pruned", "ball_full_one_sided", "ball_half", "pieces", "anchors"):
+            for d in (1, 2, 3):
+                pairs = planner.fuzzy_join(S, bits, d, method)
+                seen = measure.run_phases(spark, lambda p=pairs: p.write.format("noop").mode("overwrite").save())
+                rows.append((method, d, seen["map_ms"], seen["shuffle_ms"], seen["reduce_ms"], seen["total_ms"], int(seen["shuffle_records"]), int(seen["shuffle_bytes"]), seen["cpu_ms"] / max(seen["total_ms"], 1.0), seen["shuffle_bytes"] / max(seen["wall_s"], 1e-9)))
+    finally:
+        spark.conf.set(name, old)
+    return spark.createDataFrame(rows, "method string, d int, map_ms double, shuffle_ms double, reduce_ms double, total_ms double, shuffle_records long, shuffle_bytes long, cpu_share double, bytes_per_second double")
