@@ -210,7 +210,8 @@ def _settle(posted: DataFrame, small_rows: int) -> tuple[DataFrame, DataFrame]:
     """Ranges settled as whole contexts, and one set of occurrences of each context whose key stays open."""
     shared = keep(posted.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("key", "low"), "symbols")
     met = keep(posted.join(small_or_shuffled(shared, small_rows), "key"), "shared")
-    equal = met.groupBy("key", "c1", "c2").agg(F.min("doc_id").alias("own"))
+    # written, so that the join below reads plain exchanges, whose hot partitions can be split
+    equal = keep(met.groupBy("key", "c1", "c2").agg(F.min("doc_id").alias("own")), "equal")
     owned = keep(met.join(equal, ["key", "c1", "c2"]).select("key", "doc_id", "start", "many", "lead", "own", "low"), "owned")
     # a context that starts with its own document may still share windows with other contexts of its key
     open_keys = keep(owned.filter("own > low").select("key").distinct(), "open")
