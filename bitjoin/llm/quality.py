@@ -1,7 +1,8 @@
 """Quality classifier: hashed word n-gram logistic regression, learned with follow-the-regularised-leader updates.
 
 Words here are runs of letters and digits, or runs of other visible signs; features are single words and pairs
-of neighbours, hashed to ``2 ** bits`` weights, each worth its count over the square root of all counts.
+of neighbours, hashed to ``2 ** bits`` weights, each worth its count over the square root of all counts.  A word
+that follows itself, at once or after one sign, is one feature whatever the word.
 
 Edge cases: null and empty texts have the bias feature only, so they get the base rate; without labelled rows
 every score is 0.5; repeated labels of a document count each; extra columns are not read.
@@ -18,6 +19,7 @@ from bitjoin.llm.shared import keep, ship, small_or_shuffled
 from bitjoin.llm.spans import SPACE, SpanHash, blocks, byte_hash, row_of
 
 BITS = 18
+_TWICE = np.uint64(0x9E3779B97F4A7C15)
 _KIND = np.full(256, 2, dtype=np.uint8)
 _KIND[SPACE] = 0
 _KIND[[*range(0x30, 0x3A), *range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = 1
@@ -38,10 +40,13 @@ def features(data: np.ndarray, offs: np.ndarray, bits: int = BITS):
     two = SpanHash(one, 1)(np.arange(max(0, len(one) - 1)), np.arange(2, len(one) + 1)) if len(one) > 1 else one[:0]
     row = row_of(first)
     same = row[1:] == row[:-1] if len(row) else np.zeros(0, bool)
+    if len(two):
+        two = np.where(one[1:] == one[:-1], _TWICE, two)
+    over = np.flatnonzero((one[2:] == one[:-2]) & (row[2:] == row[:-2]) & (kind[s[2:]] == 1) & (kind[s[1:-1]] == 2)) if len(row) > 2 else np.zeros(0, np.int64)
     n = len(offs) - 1
-    rows = np.concatenate([row, row[:-1][same] if len(row) else row, np.arange(n)])
+    rows = np.concatenate([row, row[:-1][same] if len(row) else row, row[over], np.arange(n)])
     shift = np.uint64(64 - bits)
-    index = np.concatenate([(one >> shift), (two[same] >> shift), np.zeros(n, np.uint64)]).astype(np.uint32)
+    index = np.concatenate([(one >> shift), (two[same] >> shift), np.full(len(over), _TWICE >> shift), np.zeros(n, np.uint64)]).astype(np.uint32)
     order = np.argsort(rows, kind="stable")
     return index[order], np.searchsorted(rows[order], np.arange(n + 1))
 
