@@ -64,7 +64,7 @@ def contexts(data: np.ndarray, offs: np.ndarray, span: int):
 
 def _post(span: int):
     def run(batches):
-        for rows, data, offs in blocks(batches, limit=1_000_000):
+        for rows, data, offs in blocks(batches, limit=400_000):
             key, row, start, many, spell = contexts(data, offs, span)
             stop = start + many + span - 1
             one, two = spell(start, stop), byte_hash(data, 1)(start, stop)
