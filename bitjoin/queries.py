@@ -551,36 +551,65 @@ def clusters(spark, sf_dir):
     return connected_components(_near_docs(spark, sf_dir), "id_x", "id_y")
 
 
-# events
+# events: the 13-bit queries keep to the ids of their twins, those named _all take every event
+
+
+_ALL = "events, (SELECT greatest(13, length(bin(max(event_id)))) AS w FROM events)"
+
+
+def _near_in_hour(rows: DataFrame, bits: int) -> DataFrame:
+    """Events of one hour that are near: equal pieces and hours, then a range of time."""
+    keyed = rows.join(joins.piece_records(rows, bits, 3), "s").withColumn("h", F.floor(F.unix_timestamp("ts") / 3600))
+    a = keyed.select("i", "k", "h", F.col("event_id").alias("id_x"), F.col("s").alias("x"), F.col("ts").alias("tx"))
+    b = keyed.select("i", "k", F.explode(F.array("h", F.col("h") - 1)).alias("h"), F.col("event_id").alias("id_y"), F.col("s").alias("y"), F.col("ts").alias("ty"))
+    met = a.join(b, ["i", "k", "h"]).filter((F.col("id_x") != F.col("id_y")) & (F.col("ty") >= F.col("tx")) & (F.col("ty") <= F.col("tx") + F.expr("INTERVAL 1 HOUR")))
+    return met.filter((B.distance("x", "y") <= 3) & joins.first_match(bits, 3)).select("id_x", "id_y", B.distance("x", "y").alias("dist"))
+
+
+@query("interval_events_all", f"""WITH {_scrambled('v', _ALL, 'event_id', 'w', 'event_id, ts')}
+SELECT a.event_id AS id_x, b.event_id AS id_y, {_DIST} AS dist FROM v a JOIN v b ON a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND {_DIST} <= 3""")
+def interval_events_all(spark, sf_dir):
+    return _near_in_hour(tables.events(spark, sf_dir), tables.event_bits(spark, sf_dir))
 
 
 @query("interval_events", f"""WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13', 'event_id, ts')}
 SELECT a.event_id AS id_x, b.event_id AS id_y, {_DIST} AS dist FROM v a JOIN v b ON a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND {_DIST} <= 3""")
 def interval_events(spark, sf_dir):
-    """Events of one hour that are near: equal pieces, then a range of time."""
-    rows = tables.events(spark, sf_dir)
-    pieces = joins.piece_records(rows, 13, 3)
-    keyed = rows.join(pieces, "s")
-    a = keyed.select("i", "k", F.col("event_id").alias("id_x"), F.col("s").alias("x"), F.col("ts").alias("tx"))
-    b = keyed.select("i", "k", F.col("event_id").alias("id_y"), F.col("s").alias("y"), F.col("ts").alias("ty"))
-    met = a.join(b, ["i", "k"]).filter((F.col("id_x") != F.col("id_y")) & (F.col("ty") >= F.col("tx")) & (F.col("ty") <= F.col("tx") + F.expr("INTERVAL 1 HOUR")))
-    return met.filter((B.distance("x", "y") <= 3) & joins.first_match(13, 3)).select("id_x", "id_y", B.distance("x", "y").alias("dist"))
+    return _near_in_hour(tables.events(spark, sf_dir, 13), 13)
 
 
-@query("asof_events", f"""WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13', 'event_id, ts')}
-SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
-def asof_events(spark, sf_dir):
+def _last_near(rows: DataFrame, bits: int) -> DataFrame:
     """The last near event before each event."""
-    rows = tables.events(spark, sf_dir)
-    pairs = joins.piece_join(rows.select("s"), 13, 2)
+    pairs = joins.piece_join(rows.select("s"), bits, 2)
     own = lambda c: rows.select(F.col("s").alias(c), F.struct("ts", "event_id").alias(f"e_{c}"))
     both = pairs.join(own("x"), "x").join(own("y"), "y").select(F.greatest("e_x", "e_y").alias("later"), F.least("e_x", "e_y").alias("earlier"))
     return both.groupBy(F.col("later.event_id").alias("id")).agg(F.max("earlier").alias("m")).select("id", F.col("m.event_id").alias("last_id"))
 
 
+@query("asof_events_all", f"""WITH {_scrambled('v', _ALL, 'event_id', 'w', 'event_id, ts')}
+SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
+def asof_events_all(spark, sf_dir):
+    return _last_near(tables.events(spark, sf_dir), tables.event_bits(spark, sf_dir))
+
+
+@query("asof_events", f"""WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13', 'event_id, ts')}
+SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
+def asof_events(spark, sf_dir):
+    return _last_near(tables.events(spark, sf_dir, 13), 13)
+
+
+def _by_day(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("event_type", F.unix_timestamp(F.date_trunc("day", "ts")).alias("day")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("window_events_all", "SELECT event_type, epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY ALL")
+def window_events_all(spark, sf_dir):
+    return _by_day(tables.events(spark, sf_dir))
+
+
 @query("window_events", "SELECT event_type, epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events WHERE event_id < 8192 GROUP BY ALL")
 def window_events(spark, sf_dir):
-    return tables.events(spark, sf_dir).groupBy("event_type", F.unix_timestamp(F.date_trunc("day", "ts")).alias("day")).agg(F.count(F.lit(1)).alias("n"))
+    return _by_day(tables.events(spark, sf_dir, 13))
 
 
 @query("json_props", "SELECT event_id, k AS name, json_extract_string(props, '$.' || k) AS prop FROM (SELECT event_id, props, unnest(json_keys(props)) AS k FROM events)")
@@ -644,23 +673,40 @@ def _named(name: str) -> str:
     return f"{name}_{np.random.default_rng().integers(1 << 40)}"
 
 
+def _match_events(spark: SparkSession, sf_dir: str, rows: DataFrame, most: int, name: str) -> DataFrame:
+    S, bits = _w("universe", spark, sf_dir)
+    fitted = rows.select("event_id", B.scramble("event_id", min(bits, most)).alias("s"))
+    return match.run_to_end(match.stream_match(fitted, S, bits, 1), _named(name))
+
+
+@query("stream_match_all", f"""WITH {_strings('universe')}, {_scrambled('v', f'{_ALL}, e', 'event_id', 'least(e, w)', 'event_id')} SELECT a.event_id, a.s AS x, b.s AS y, {_DIST} AS dist FROM v a JOIN f b ON a.s <> b.s AND {_DIST} <= 1""")
+def stream_match_all(spark, sf_dir):
+    return _match_events(spark, sf_dir, match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir), "stream_match_all")
+
+
 @query("stream_match", f"""WITH {_strings('universe')}, {_scrambled('v', 'events, e WHERE event_id < 8192', 'event_id', 'least(e, 13)', 'event_id')} SELECT a.event_id, a.s AS x, b.s AS y, {_DIST} AS dist FROM v a JOIN f b ON a.s <> b.s AND {_DIST} <= 1""")
 def stream_match(spark, sf_dir):
-    S, bits = _w("universe", spark, sf_dir)
-    rows = match.event_stream(spark, sf_dir)
-    fitted = rows.select("event_id", B.scramble("event_id", min(bits, 13)).alias("s"))
-    return match.run_to_end(match.stream_match(fitted, S, bits, 1), _named("stream_match"))
+    return _match_events(spark, sf_dir, match.event_stream(spark, sf_dir, 13), 13, "stream_match")
+
+
+def _stream_days(rows: DataFrame, name: str) -> DataFrame:
+    got = match.run_to_end(match.stream_window(rows), _named(name), mode="complete")
+    return got.select(F.unix_timestamp("start").alias("day"), "n")
+
+
+@query("stream_window_all", "SELECT epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY 1")
+def stream_window_all(spark, sf_dir):
+    return _stream_days(match.event_stream(spark, sf_dir), "stream_window_all")
 
 
 @query("stream_window", "SELECT epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events WHERE event_id < 8192 GROUP BY 1")
 def stream_window(spark, sf_dir):
-    got = match.run_to_end(match.stream_window(match.event_stream(spark, sf_dir)), _named("stream_window"), mode="complete")
-    return got.select(F.unix_timestamp("start").alias("day"), "n")
+    return _stream_days(match.event_stream(spark, sf_dir, 13), "stream_window")
 
 
 @query("stream_pairs")
 def stream_pairs(spark, sf_dir):
-    return match.run_to_end(match.stream_pairs(match.event_stream(spark, sf_dir), 13, 2, gap="1 hour", late="365 days"), _named("stream_pairs"))
+    return match.run_to_end(match.stream_pairs(match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir), 2, gap="1 hour", late="365 days"), _named("stream_pairs"))
 
 
 @query("stream_sessions")
@@ -668,10 +714,19 @@ def stream_sessions(spark, sf_dir):
     return match.run_to_end(match.stream_sessions(match.event_stream(spark, sf_dir)), _named("stream_sessions"))
 
 
+def _parts_seen(rows: DataFrame, name: str) -> DataFrame:
+    got = match.run_to_end(match.stream_dedup(rows, 8, late="3650 days"), _named(name))
+    return got.agg(F.count(F.lit(1)).alias("parts"))
+
+
+@query("stream_dedup_all", f"WITH {_scrambled('v', _ALL, 'event_id', 'w')} SELECT count(DISTINCT s & 255) AS parts FROM v")
+def stream_dedup_all(spark, sf_dir):
+    return _parts_seen(match.event_stream(spark, sf_dir), "stream_dedup_all")
+
+
 @query("stream_dedup", f"WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13')} SELECT count(DISTINCT s & 255) AS parts FROM v")
 def stream_dedup(spark, sf_dir):
-    got = match.run_to_end(match.stream_dedup(match.event_stream(spark, sf_dir), 8, late="3650 days"), _named("stream_dedup"))
-    return got.agg(F.count(F.lit(1)).alias("parts"))
+    return _parts_seen(match.event_stream(spark, sf_dir, 13), "stream_dedup")
 
 
 @query("guarded_ball")

@@ -34,9 +34,22 @@ def lines(spark: SparkSession, sf_dir: str, bits: int = 18) -> DataFrame:
     return load(spark, sf_dir, "lineitem").select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), key.alias("s"), "l_extendedprice")
 
 
-def events(spark: SparkSession, sf_dir: str, bits: int = 13) -> DataFrame:
-    """Scrambled event ids below 2^b with time and type; the time is a timestamp, as watermarks need."""
-    own = load(spark, sf_dir, "events").filter(F.col("event_id") < (1 << bits))
+def event_bits(spark: SparkSession, sf_dir: str) -> int:
+    """Width that holds every event id, 13 at least."""
+    most = load(spark, sf_dir, "events").agg(F.max("event_id")).first()[0]
+    return max(13, int(most or 0).bit_length())
+
+
+def events(spark: SparkSession, sf_dir: str, bits: int | None = None) -> DataFrame:
+    """Scrambled ids of all events with time and type; the time is a timestamp, as watermarks need.
+
+    Given ``bits`` keep the ids below 2^bits only, as the twins of the 13-bit queries do.
+    """
+    own = load(spark, sf_dir, "events")
+    if bits is None:
+        bits = event_bits(spark, sf_dir)
+    else:
+        own = own.filter(F.col("event_id") < (1 << bits))
     return own.select("event_id", B.scramble("event_id", bits).alias("s"), F.col("ts").cast("timestamp").alias("ts"), "event_type")
 
 

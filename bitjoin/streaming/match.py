@@ -12,15 +12,23 @@ from pyspark.sql.streaming import StatefulProcessor
 from bitjoin.functions.bits import distance, scramble
 from bitjoin.operators.joins import first_match, piece_records
 from bitjoin.functions.cost import piece_masks
+from bitjoin.sources.tables import event_bits
 
 
-def event_stream(spark: SparkSession, sf_dir: str, bits: int = 13) -> DataFrame:
-    """``events`` as a file stream: (event_id, s, ts, event_type); the time is cast, as watermarks need."""
+def event_stream(spark: SparkSession, sf_dir: str, bits: int | None = None) -> DataFrame:
+    """All ``events`` as a file stream: (event_id, s, ts, event_type); the time is cast, as watermarks need.
+
+    Given ``bits`` keep the ids below 2^bits only.
+    """
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
     folder, _, name = path.rpartition("/")
     raw = spark.readStream.schema(schema).option("pathGlobFilter", name).parquet(folder)
-    return raw.filter(F.col("event_id") < (1 << bits)).select("event_id", scramble("event_id", bits).alias("s"), F.col("ts").cast("timestamp").alias("ts"), "event_type")
+    if bits is None:
+        bits = event_bits(spark, sf_dir)
+    else:
+        raw = raw.filter(F.col("event_id") < (1 << bits))
+    return raw.select("event_id", scramble("event_id", bits).alias("s"), F.col("ts").cast("timestamp").alias("ts"), "event_type")
 
 
 def stream_match(stream: DataFrame, stored: DataFrame, bits: int, d: int) -> DataFrame:
@@ -35,9 +43,11 @@ def stream_pairs(stream: DataFrame, bits: int, d: int, gap: str = "1 hour", late
     """Pairs of events at most ``gap`` apart and within d: a stream-stream join with watermarks on both sides."""
     keys = F.inline(F.array(*(F.struct(F.lit(i).alias("i"), F.col("s").bitwiseAND(F.lit(m)).alias("k")) for i, m in enumerate(piece_masks(bits, d + 1)))))
     rows = stream.select("event_id", "s", "ts", keys)
-    a = rows.withColumnsRenamed({"event_id": "id_x", "s": "x", "ts": "tx"}).withWatermark("tx", late).alias("a")
-    b = rows.withColumnsRenamed({"event_id": "id_y", "s": "y", "ts": "ty", "i": "j", "k": "l"}).withWatermark("ty", late).alias("b")
-    near = (F.col("i") == F.col("j")) & (F.col("k") == F.col("l")) & (F.col("ty") >= F.col("tx")) & (F.col("ty") <= F.col("tx") + F.expr(f"INTERVAL {gap}"))
+    span = F.expr(f"greatest(1L, 2 * unix_micros(timestamp_seconds(0) + INTERVAL {gap}))")  # no gap reaches past the next span
+    at = lambda time: F.floor(F.unix_micros(time) / span)
+    a = rows.withColumnsRenamed({"event_id": "id_x", "s": "x", "ts": "tx"}).withColumn("g", at("tx")).withWatermark("tx", late).alias("a")
+    b = rows.withColumnsRenamed({"event_id": "id_y", "s": "y", "ts": "ty", "i": "j", "k": "l"}).withColumn("h", F.explode(F.array(at("ty"), at("ty") - 1))).withWatermark("ty", late).alias("b")
+    near = (F.col("i") == F.col("j")) & (F.col("k") == F.col("l")) & (F.col("g") == F.col("h")) & (F.col("ty") >= F.col("tx")) & (F.col("ty") <= F.col("tx") + F.expr(f"INTERVAL {gap}"))
     met = a.join(b, near).filter((F.col("id_x") != F.col("id_y")) & (distance("x", "y") <= d) & first_match(bits, d))
     return met.select("id_x", "id_y", "tx", "ty", distance("x", "y").alias("dist"))
 
