@@ -14,6 +14,7 @@ from __future__ import annotations
 import hashlib
 import json
 import os
+import re
 import uuid
 import zlib
 
@@ -45,7 +46,9 @@ class PieceEncoder:
 
     Texts are cut only where the byte-level splitter cuts in any context: before a blank or line feed that
     follows a visible sign, and before a sign that follows a letter.  A piece's ids then depend on the piece
-    alone.  The cache is direct-mapped and bounded; pieces it lacks go to the tokenizers library.
+    alone.  An added token of the vocabulary, such as an end sign spelled out in a text, is a piece of its own, as
+    the library takes it out before it splits.  The cache is direct-mapped and bounded; pieces it lacks go to the
+    tokenizers library.
     """
 
     def __init__(self, path: str, slots: int = 1 << 21, pool: int = 1 << 24) -> None:
@@ -53,7 +56,12 @@ class PieceEncoder:
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         self.model = Tokenizer.from_file(path)
-        self.model.encode_special_tokens = True
+        added = list(self.model.get_added_tokens_decoder().values())
+        if any(a.single_word or a.lstrip or a.rstrip for a in added):
+            raise ValueError("added tokens that look at their neighbours cannot be cut out")
+        names = sorted((a.content.encode() for a in added), key=len, reverse=True)
+        self.added = re.compile(b"|".join(map(re.escape, names))) if names else None
+        self.chains = not any(b" " in name for name in names)  # else pieces side by side could spell a token
         size = self.model.get_vocab_size()
         self.width = np.zeros(size, np.int64)
         for token, i in self.model.get_vocab().items():
@@ -85,6 +93,12 @@ class PieceEncoder:
             accented = np.zeros(len(before), bool)
             accented[1:] = (data[:-2] == 0xC3) & (before[1:] >= 0x80) & (before[1:] != 0x97) & (before[1:] != 0xB7)
             cut[1:-1] = (((here == 0x20) | (here == 0x0A)) & (_GRAPHIC[before] | accented)) | (_SIGNS[here] & (_LETTER[before] | accented))
+        raw = data.tobytes()
+        if self.added and self.added.search(raw):
+            for a, b in zip(offs[:-1].tolist(), offs[1:].tolist(), strict=True):
+                for found in self.added.finditer(raw, a, b):
+                    cut[found.start() + 1 : found.end()] = False
+                    cut[[found.start(), found.end()]] = True
         cut[offs] = True
         return np.flatnonzero(cut)
 
@@ -116,7 +130,7 @@ class PieceEncoder:
         raw = data.tobytes()
         last, prior = data[e - 1], data[np.maximum(e - 2, 0)]
         sound = _GRAPHIC[last] | ((prior == 0xC3) & (last >= 0x80) & (last != 0x97) & (last != 0xB7) & (e - s > 1))
-        chained = np.flatnonzero((data[s] == 0x20) & sound)
+        chained = np.flatnonzero((data[s] == 0x20) & sound & self.chains)
         at, n = np.zeros(len(s), np.int64), np.zeros(len(s), np.int64)
         texts, groups = [], []
         for k in range(0, len(chained), 256):
