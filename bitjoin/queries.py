@@ -325,15 +325,35 @@ def _sweep_sql(workload: str, most: int) -> str:
     return on_pairs(workload, most, f"SELECT d::INT AS d, count(*) AS pairs FROM p, range(1, {most + 1}) r(d) WHERE dist <= d GROUP BY d")
 
 
+#: The twins stop at the ends of the sweeps at sf0.001 and sf0.01; the queries go on to a quarter of the width.
 for _workload, _most in (("universe", 2), ("mid_2", 3), ("wide_2", 4)):
 
-    def _sweep(spark, sf_dir, workload=_workload, most=_most):
-        S, bits = _w(workload, spark, sf_dir)
+    def _sweep(spark, sf_dir, workload=_workload):
+        e = tables.base_bits(spark, sf_dir)
+        w = WORKLOADS[workload]
+        S, bits, most = w.strings(spark, sf_dir, e), w.bits(e), w.distances(e)[-1]
         by = joins.piece_join(S, bits, most).groupBy("dist").agg(F.count(F.lit(1)).alias("n"))
         return spark.range(1, most + 1).select(F.col("id").cast("int").alias("d")).join(by, F.col("dist") <= F.col("d")).groupBy("d").agg(F.sum("n").alias("pairs"))
 
     query(f"distance_sweep_{_workload.split('_')[0]}", _sweep_sql(_workload, _most))(_sweep)
 
+    def _method_sweep(spark, sf_dir, workload=_workload):
+        """Pairs by distance for each exact method that the planner does not refuse; anchors are repaired."""
+        e = tables.base_bits(spark, sf_dir)
+        w = WORKLOADS[workload]
+        S, bits = w.strings(spark, sf_dir, e), w.bits(e)
+        out = []
+        for d in w.distances(e):
+            for method in (*planner.EXACT, "anchors"):
+                if not planner.refused(method, w.n(e), bits, d):
+                    pairs = planner.fuzzy_join(S, bits, d, method, **({"repair": True} if method == "anchors" else {}))
+                    out.append(pairs.agg(F.lit(method).alias("method"), F.lit(d).alias("d"), F.count(F.lit(1)).alias("pairs")))
+        for more in out[1:]:
+            out[0] = out[0].unionByName(more)
+        return out[0]
+
+    query(f"method_sweep_{_workload.split('_')[0]}")(_method_sweep)
+
 
 def _union_sql(names: list[str], d: int) -> str:
     parts = []
