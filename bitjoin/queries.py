@@ -528,12 +528,54 @@ def running_pairs(spark, sf_dir):
 @query("multiway", on_pairs("universe", 1, "SELECT n_name, count(*) AS n FROM p JOIN orders o ON o.o_orderkey = x JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey GROUP BY n_name"))
 def multiway(spark, sf_dir):
     S, bits = _w("universe", spark, sf_dir)
-    pairs = joins.piece_join(S, bits, 1)
+    return _by_nation(spark, sf_dir, joins.piece_join(S, bits, 1))
+
+
+def _by_nation(spark: SparkSession, sf_dir: str, pairs: DataFrame) -> DataFrame:
     load = lambda t: tables.load(spark, sf_dir, t)
     orders, customers = load("orders").select(F.col("o_orderkey").alias("x"), "o_custkey"), load("customer").select(F.col("c_custkey").alias("o_custkey"), F.col("c_nationkey").alias("n_nationkey"))
     return pairs.join(orders, "x").join(customers, "o_custkey").join(load("nation").select("n_nationkey", "n_name"), "n_nationkey").groupBy("n_name").agg(F.count(F.lit(1)).alias("n"))
 
 
+# the same operators on every order key: the workloads above are subsets of 2^e, 2 * 2^e or 4 * 2^e keys
+
+_ORDERS = _scrambled("f", "orders, (SELECT length(bin(max(o_orderkey))) + 4 AS w FROM orders)", "o_orderkey", "w")
+
+
+def _on_orders(d: int, rest: str) -> str:
+    return f"WITH {_ORDERS}, p AS ({_pairs(d)}) {rest}"
+
+
+def _orders(spark, sf_dir, d: int = 2):
+    bits = tables.order_bits(spark, sf_dir) + 4
+    S = tables.every_order(spark, sf_dir, bits)
+    return S, joins.piece_join(S, bits, d)
+
+
+for _name, _rest, _operator in [
+    ("nearest_k", f"SELECT s, t, dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY s ORDER BY dist, t) AS rank FROM ({_ENDS})) WHERE rank <= 2", lambda S, pairs: joins.nearest(pairs, 2)),
+    ("degree", f"SELECT s, count(*) AS degree FROM ({_ENDS}) GROUP BY s", lambda S, pairs: joins.degrees(pairs)),
+    ("histogram", "SELECT dist, count(*) AS n FROM p GROUP BY dist", lambda S, pairs: pairs.groupBy("dist").agg(F.count(F.lit(1)).alias("n"))),
+    ("isolated", f"SELECT s FROM f ANTI JOIN ({_ENDS}) q USING (s)", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left_anti")),
+    ("has_neighbour", f"SELECT s FROM f SEMI JOIN ({_ENDS}) q USING (s)", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left_semi")),
+    ("outer_payload", f"SELECT f.s, coalesce(count(q.t), 0) AS degree FROM f LEFT JOIN ({_ENDS}) q USING (s) GROUP BY f.s", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left").select("s", F.coalesce("degree", F.lit(0).cast("long")).alias("degree"))),
+]:
+    query(f"{_name}_all", _on_orders(2, _rest))(lambda spark, sf_dir, operator=_operator: operator(*_orders(spark, sf_dir)))
+
+
+@query("multiway_all", f"WITH f AS (SELECT o_orderkey AS s FROM orders), p AS ({_pairs(1)}) SELECT n_name, count(*) AS n FROM p JOIN orders o ON o.o_orderkey = x JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey GROUP BY n_name")
+def multiway_all(spark, sf_dir):
+    S = tables.load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("s"))
+    return _by_nation(spark, sf_dir, joins.piece_join(S, tables.order_bits(spark, sf_dir), 1))
+
+
+@query("sql_view_all", _on_orders(2, "SELECT x, count(*) AS n FROM p WHERE dist = 1 GROUP BY x"))
+def sql_view_all(spark, sf_dir):
+    bits = tables.order_bits(spark, sf_dir) + 4
+    planner.register_pairs("near_orders", tables.every_order(spark, sf_dir, bits), bits, 2, "pieces")
+    return spark.sql("SELECT x, count(*) AS n FROM near_orders WHERE dist = 1 GROUP BY x")
+
+
 _LANG = f"{_DOCS}, p AS ({_class_pairs(3)}), q AS (SELECT lang, source, dist, quality FROM p JOIN documents ON doc_id = id_x LEFT JOIN labels USING (doc_id))"
 
 

@@ -28,6 +28,17 @@ def subset(spark: SparkSession, sf_dir: str, bits: int, n: int) -> DataFrame:
     return load(spark, sf_dir, "orders").filter(F.col("o_orderkey") < n).select(B.scramble("o_orderkey", bits).alias("s"))
 
 
+def order_bits(spark: SparkSession, sf_dir: str) -> int:
+    """Width that holds every order key."""
+    most = load(spark, sf_dir, "orders").agg(F.max("o_orderkey")).first()[0]
+    return max(1, int(most or 0).bit_length())
+
+
+def every_order(spark: SparkSession, sf_dir: str, bits: int) -> DataFrame:
+    """Every order key, scrambled into b bits, which must hold them all."""
+    return load(spark, sf_dir, "orders").select(B.scramble("o_orderkey", bits).alias("s"))
+
+
 def lines(spark: SparkSession, sf_dir: str, bits: int = 18) -> DataFrame:
     """Scrambled order keys of line items, with repeats: (id, s)."""
     key = B.scramble(F.col("l_orderkey"), bits)

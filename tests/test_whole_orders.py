@@ -1,0 +1,25 @@
+"""Operators named _all take every order key."""
+
+import os
+
+import duckdb
+import pytest
+
+from bitjoin import queries as library
+from tests.test_queries import SF, canon
+
+NAMES = ["nearest_k_all", "degree_all", "histogram_all", "isolated_all", "has_neighbour_all", "outer_payload_all", "multiway_all", "sql_view_all"]
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_orders_equal_their_twins(spark, name):
+    con = duckdb.connect()
+    for table in os.listdir(SF):
+        con.sql(f"CREATE VIEW {table.split('.')[0]} AS SELECT * FROM '{SF}/{table}'")
+    got, wanted = library.QUERIES[name](spark, SF), con.sql(library.ORACLES[name])
+    assert sorted(got.columns) == sorted(wanted.columns)
+    assert canon(got.columns, [tuple(r) for r in got.collect()]) == canon(wanted.columns, wanted.fetchall())
+
+
+def test_every_order_is_there(spark):
+    assert library.QUERIES["outer_payload_all"](spark, SF).count() == 1_500
