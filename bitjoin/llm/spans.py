@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -64,24 +66,37 @@ def byte_hash(data: np.ndarray, which: int = 0) -> SpanHash:
     return SpanHash(_BYTES[which][data], which)
 
 
-def blocks(batches, column: str = "text", limit: int = 1_500_000):
+def release() -> None:
+    """Give back what a task has held: Python workers outlive their tasks, and executors count their memory."""
+    _POWERS.clear()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def blocks(batches, column: str = "text", limit: int = 500_000):
     """Cut Arrow batches into runs of whole rows of about ``limit`` text bytes: (rows, bytes, offsets); null is empty."""
-    for batch in batches:
-        texts = batch.column(column)
-        if texts.null_count:
-            texts = pc.fill_null(texts, "")
-        kind = np.int64 if pa.types.is_large_string(texts.type) or pa.types.is_large_binary(texts.type) else np.int32
-        _, where, body = texts.buffers()
-        n = len(texts)
-        if not n:
-            continue
-        offs = np.frombuffer(where, kind, n + 1, texts.offset * kind().itemsize).astype(np.int64)
-        data = np.frombuffer(body, np.uint8) if body is not None else np.zeros(0, np.uint8)
-        i = 0
-        while i < n:
-            j = max(i + 1, int(np.searchsorted(offs, offs[i] + limit, "right")) - 1)
-            yield batch.slice(i, j - i), data[offs[i] : offs[j]], offs[i : j + 1] - offs[i]
-            i = j
+    try:
+        for batch in batches:
+            texts = batch.column(column)
+            if texts.null_count:
+                texts = pc.fill_null(texts, "")
+            kind = np.int64 if pa.types.is_large_string(texts.type) or pa.types.is_large_binary(texts.type) else np.int32
+            _, where, body = texts.buffers()
+            n = len(texts)
+            if not n:
+                continue
+            offs = np.frombuffer(where, kind, n + 1, texts.offset * kind().itemsize).astype(np.int64)
+            data = np.frombuffer(body, np.uint8) if body is not None else np.zeros(0, np.uint8)
+            i = 0
+            while i < n:
+                j = max(i + 1, int(np.searchsorted(offs, offs[i] + limit, "right")) - 1)
+                yield batch.slice(i, j - i), data[offs[i] : offs[j]], offs[i : j + 1] - offs[i]
+                i = j
+    finally:
+        release()
 
 
 def runs_of(solid: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

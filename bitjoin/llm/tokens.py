@@ -38,7 +38,6 @@ _GRAPHIC = np.zeros(256, bool)
 _GRAPHIC[0x21:0x7F] = True
 _LETTER = np.zeros(256, bool)
 _LETTER[[*range(0x41, 0x5B), *range(0x61, 0x7B)]] = True
-_ENCODERS: dict[str, PieceEncoder] = {}
 
 
 class PieceEncoder:
@@ -51,7 +50,7 @@ class PieceEncoder:
     tokenizers library.
     """
 
-    def __init__(self, path: str, slots: int = 1 << 21, pool: int = 1 << 24) -> None:
+    def __init__(self, path: str, slots: int = 1 << 18, pool: int = 1 << 21) -> None:
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -151,12 +150,6 @@ class PieceEncoder:
         return at, n
 
 
-def encoder(path: str) -> PieceEncoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = PieceEncoder(path)
-    return _ENCODERS[path]
-
-
 def _open(uri: str):
     system, path = pafs.FileSystem.from_uri(uri)
     return system, path
@@ -171,8 +164,9 @@ def train_dictionary(docs: DataFrame, vocabulary: str, end_id: int, documents: i
     share = docs.select("text") if count <= documents else docs.select("text").sample(documents / count, seed=11)
 
     def run(batches):
+        model = PieceEncoder(vocabulary)  # one a task: a worker that keeps it would hold its memory through later stages
         for _, data, offs in blocks(batches):
-            found, first = encoder(vocabulary).encode(data, offs)
+            found, first = model.encode(data, offs)
             yield pa.RecordBatch.from_pydict({"body": pa.array([np.append(found[a : min(b, a + ids)], found.dtype.type(end_id)).tobytes() for a, b in zip(first[:-1], first[1:], strict=True)], pa.binary())})
 
     samples = [bytes(r[0]) for r in share.mapInArrow(run, "body binary").limit(2 * documents).collect()]
@@ -220,7 +214,7 @@ def write_shards(docs: DataFrame, folder: str, vocabulary: str, end_id: int = 2,
 
     def run(batches):
         part, attempt = TaskContext.get().partitionId(), uuid.uuid4().hex[:12]
-        model, shard, number = encoder(vocabulary), None, 0
+        model, shard, number = PieceEncoder(vocabulary), None, 0
         done = lambda: pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "number": pa.array([number], pa.int64()), "uri": [shard.uri], "documents": pa.array([len(shard.index)], pa.int64()), "tokens": pa.array([shard.tokens], pa.int64())})
         for rows, data, offs in blocks(batches):
             ids, first = model.encode(data, offs)
