@@ -8,6 +8,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bitjoin.sources.storage import ship
+
 MAX_BITS = 62
 #: Odd multipliers of the scramble.
 SCRAMBLE = (81007, 69069)
@@ -81,6 +83,7 @@ def simhash(docs: DataFrame, key: str, text: str = "text", bits: int = 32) -> Da
 
 def register_functions(spark: SparkSession) -> None:
     """SQL function ``hd(a, b)``, inlined by the analyzer, and table function ``hamming_ball(s, bits, r)``."""
+    ship(spark)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION hd(a BIGINT, b BIGINT) RETURNS INT RETURN bit_count(a ^ b)")
     from pyspark.sql.functions import udtf
 

@@ -2,30 +2,10 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-def _written(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a table in the folder of ``spark.checkpoint.dir`` (an own folder where it is unset)."""
-    spark = df.sparkSession
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if known.isDefined():
-            folder = known.get()
-        else:
-            folder = tempfile.mkdtemp(prefix="bitjoin-")
-            atexit.register(shutil.rmtree, folder, ignore_errors=True)
-            spark.sparkContext.setCheckpointDir(folder)
-    path = f"{folder.rstrip('/')}/bitjoin/stars-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from bitjoin.sources.storage import keep, written
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -43,16 +23,17 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.filter("u <> v").distinct()
 
 
+@written("components")
 def connected_components(edges: DataFrame, a: str = "x", b: str = "y") -> DataFrame:
     """(node, component) for every node that has an edge; a component is named by its least node.
 
     Each round ties all neighbours of a node to the least one it knows, so a chain shortens by a constant
     factor a round; rounds stop when the edges no longer change.  Null ends and loops are left out.
     """
-    now = _written(edges.filter(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct())
+    now = keep(edges.filter(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct(), "stars")
     state = None
     while True:
-        now = _written(_star(_star(now, True), False))
+        now = keep(_star(_star(now, True), False), "stars")
         seen = tuple(now.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)"))).first())
         if seen == state:
             break

@@ -1,6 +1,9 @@
 """Similarity self-joins of bit strings: every method takes a DataFrame with distinct strings in ``s``.
 
-Results are (x, y, dist) with x < y, each pair once unless a literal variant is asked for.
+Results are (x, y, dist) with x < y, each pair once unless a literal variant is asked for.  A string that the
+table holds twice has its pairs twice; ``planner.fuzzy_join`` drops repeats first.
+
+Records meet in shuffles whose number of tasks follows from the comparisons to be made, not from bytes.
 """
 
 from __future__ import annotations
@@ -14,14 +17,35 @@ from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from bitjoin.functions.bits import check_bits, distance, low_bits
-from bitjoin.functions.cost import anchor_count, ball_size, piece_masks
+from bitjoin.functions.cost import anchor_count, ball_size, comparisons, piece_masks
+from bitjoin.sources.storage import keep
 
-#: Rows up to which a generated table (masks, anchors) is sent to all tasks.
+#: Rows up to which a generated table (masks, anchors, hot buckets) is sent to all tasks.
 SMALL_ROWS = 1_000_000
+#: Distance tests that a task is given, and the most tasks a core.
+TASK_COMPARISONS, TASKS_PER_CORE = 4_000_000, 8
+#: Strings of a bucket above which it is cut into cells, and strings whose buckets are counted to find such.
+HOT, COUNTED = 4096, 1 << 22
+
+
+def tasks(spark: SparkSession, comparisons: float) -> int:
+    """Tasks of a join by its comparisons: bytes say little of work that is quadratic in the buckets."""
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    most = max(least, TASKS_PER_CORE * spark.sparkContext.defaultParallelism)
+    return int(min(most, max(least, math.ceil(comparisons / TASK_COMPARISONS))))
+
+
+def meet(left: DataFrame, right: DataFrame, on: list[str], parts: int) -> DataFrame:
+    """Sort-merge join of two sides that are dealt by their keys to ``parts`` tasks.
+
+    The number is explicit, so adaptive execution does not fuse tasks that are small in bytes only, and no side
+    is broadcast on the size that it had before its records were made.
+    """
+    return left.repartition(parts, *on).join(right.repartition(parts, *on).hint("merge"), on)
 
 
 def strings(S: DataFrame) -> DataFrame:
-    """The set of a table: null strings dropped, others once, as longs."""
+    """The strings of a table as longs, nulls dropped; repeats stay."""
     return S.select(F.col("s").cast("long").alias("s")).filter("s is not null")
 
 
@@ -66,24 +90,31 @@ def grid_replicas(S: DataFrame, J: int, hash: str = "mixed") -> DataFrame:
     return strings(S).select("s", _hash(J, hash).alias("h"), F.explode(F.sequence(F.lit(0), F.lit(J - 1))).alias("o")).select(F.least("h", "o").alias("i"), F.greatest("h", "o").alias("j"), "h", "s")
 
 
-def grid_join(S: DataFrame, bits: int, d: int, J: int = 4, pruned: bool = True, hash: str = "mixed", raw: bool = False, kernel: str = "sql") -> DataFrame:
+def grid_join(S: DataFrame, bits: int, d: int, J: int | None = None, pruned: bool = True, hash: str = "mixed", raw: bool = False, kernel: str = "sql", n: int | None = None) -> DataFrame:
     """Hash strings to rows of a triangular grid and compare inside its cells.
 
     Unpruned, a cell compares all strings that it got; pairs that hash alike are then found in J cells (``raw``
-    keeps the copies).  Pruned, cell (i, j) compares those that hash to i with those that hash to j.
+    keeps the copies).  Pruned, cell (i, j) compares those that hash to i with those that hash to j.  Without a
+    side J the least one is taken that fits a cell in memory and gives every core several cells.
     """
     check_bits(bits, d)
+    spark = S.sparkSession
+    n = S.count() if n is None else n
+    parts = tasks(spark, n * (n - 1) / 2 if pruned else n * n)
+    J = J or grid_side(n, 2 * parts)
     if kernel == "arrow":
-        return grid_replicas(S, J, hash).groupBy("i", "j").applyInPandas(_compare_cell(d), "x long, y long, dist int")
+        cells = grid_replicas(S, J, hash).repartition(parts, "i", "j")
+        return cells.groupBy("i", "j").applyInPandas(_compare_cell(d), "x long, y long, dist int")
     if not pruned:
-        cells = grid_replicas(S, J, hash)
-        a, b = cells.select("i", "j", F.col("s").alias("x")), cells.select("i", "j", F.col("s").alias("y"))
-        met = _pairs(a.join(b, ["i", "j"]).filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d)))
-        return met if raw else met.dropDuplicates(["x", "y"])
+        cells = grid_replicas(S, J, hash).select("i", "j", "s")
+        met = meet(cells.withColumnRenamed("s", "x"), cells.withColumnRenamed("s", "y"), ["i", "j"], parts)
+        found = _pairs(met.filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d)))
+        return found if raw else found.dropDuplicates(["x", "y"])
     own = strings(S).select("s", _hash(J, hash).alias("h"))
     rows = own.select(F.col("h").alias("i"), F.explode(F.sequence(F.col("h"), F.lit(J - 1))).alias("j"), F.col("s").alias("l"))
     columns = own.select(F.explode(F.sequence(F.lit(0), F.col("h"))).alias("i"), F.col("h").alias("j"), F.col("s").alias("r"))
-    met = rows.join(columns, ["i", "j"]).filter(((F.col("i") < F.col("j")) | (F.col("l") < F.col("r"))) & (distance("l", "r") <= d))
+    near = ((F.col("i") < F.col("j")) | (F.col("l") < F.col("r"))) & (distance("l", "r") <= d)
+    met = meet(rows, columns, ["i", "j"], parts).filter(near)
     return _pairs(met.select(F.least("l", "r").alias("x"), F.greatest("l", "r").alias("y")))
 
 
@@ -170,7 +201,7 @@ def ball_full_join(S: DataFrame, bits: int, d: int, one_sided: bool = True, mark
     return met.filter("key < s").select(F.col("key").alias("x"), F.col("s").alias("y"), F.col("weight").alias("dist"))
 
 
-def ball_half_join(S: DataFrame, bits: int, d: int, emit: str = "canonical") -> DataFrame:
+def ball_half_join(S: DataFrame, bits: int, d: int, emit: str = "canonical", n: int | None = None) -> DataFrame:
     """Send each string to its ball of radius ceil(d/2); every bucket compares what it got.
 
     emit: 'equidistant' keeps pairs equally far from the home string (never odd distances, and copies of even
@@ -180,9 +211,10 @@ def ball_half_join(S: DataFrame, bits: int, d: int, emit: str = "canonical") ->
     check_bits(bits, d)
     r = -(-d // 2)
     sent = ball_records(S, bits, r)
-    a = sent.select("key", F.col("s").alias("x"), F.col("weight").alias("wx"))
-    b = sent.select("key", F.col("s").alias("y"), F.col("weight").alias("wy"))
-    met = a.join(b, "key").filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d))
+    parts = tasks(S.sparkSession, 2 * comparisons("ball_half", S.count() if n is None else n, bits, d))
+    a = sent.withColumnsRenamed({"s": "x", "weight": "wx"})
+    b = sent.withColumnsRenamed({"s": "y", "weight": "wy"})
+    met = meet(a, b, ["key"], parts).filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d))
     if emit == "equidistant":
         return _pairs(met.filter("wx = wy"))
     if emit == "distinct":
@@ -220,40 +252,65 @@ def first_match(bits: int, d: int, parts: int | None = None) -> Column:
     return out
 
 
-def piece_join(S: DataFrame, bits: int, d: int, key: str = "positional", emit: str = "first_match", parts: int | None = None, other: DataFrame | None = None, hot: int | None = None) -> DataFrame:
+def piece_join(S: DataFrame, bits: int, d: int, key: str = "positional", emit: str = "first_match", parts: int | None = None, other: DataFrame | None = None, hot: int = HOT, n: int | None = None) -> DataFrame:
     """Strings within d share a piece of d + 1; compare inside the buckets of equal pieces.
 
     ``parts`` above d + 1 makes keys of parts - d pieces: longer keys, smaller buckets.  ``other`` joins two
-    sets (then pairs are (x of S, y of other) in any order).  ``hot`` cuts buckets of more strings into a
-    triangle of cells, so that one frequent piece does not end in one task.
+    sets (then pairs are (x of S, y of other) in any order).  Buckets of more than ``hot`` strings are cut into
+    a square of cells, so that a frequent piece does not end in one task.
     """
     check_bits(bits, d)
     if (parts or d + 1) > bits:
         return reference_join(S, bits, d) if other is None else two_set_reference(S, other, bits, d)
-    a = piece_records(S, bits, d, key, parts).withColumnRenamed("s", "x")
-    b = piece_records(S if other is None else other, bits, d, key, parts).withColumnRenamed("s", "y")
-    on = ["i", "k"]
-    if hot is not None:
-        a, b = _cells(a, b, hot)
-        on = ["i", "k", "p", "q"]
-    close = distance("x", "y") <= d
-    order = F.col("x") < F.col("y") if other is None else F.lit(True)
-    met = a.join(b, on)
+    spark = S.sparkSession
+    size = lambda rows: rows.count() if n is None or other is not None else n
+    shares = [min(1.0, COUNTED / max(1, size(rows))) for rows in (S, *(() if other is None else (other,)))]
+    records = lambda rows, share=1.0: piece_records(rows if share >= 1 else rows.sample(share, 7), bits, d, key, parts)
+    total, buckets = hot_buckets(records(S, shares[0]), None if other is None else records(other, shares[1]), hot, shares[0], shares[-1])
+    a = records(S).withColumnRenamed("s", "x")
+    b = records(S if other is None else other).withColumnRenamed("s", "y")
+    near = distance("x", "y") <= d
+    if other is None:
+        near = (F.col("x") < F.col("y")) & near
     if key == "positional" and emit == "first_match":
-        return _pairs(met.filter(order & close & first_match(bits, d, parts)))
-    return _pairs(met.filter(order & close)).dropDuplicates(["x", "y"])
-
+        near = near & first_match(bits, d, parts)
+    spread, on = tasks(spark, total), ["i", "k"]
+    if buckets is None:
+        out = _pairs(meet(a, b, on, spread).filter(near))
+    else:
+        cold = meet(a.join(buckets, on, "left_anti"), b.join(buckets, on, "left_anti"), on, spread)
+        cells = meet(*_cells(a, b, buckets), [*on, "p", "q"], spread)
+        out = _pairs(cold.filter(near)).unionByName(_pairs(cells.filter(near)))
+    return out if key == "positional" and emit == "first_match" else out.dropDuplicates(["x", "y"])
 
-def _cells(a: DataFrame, b: DataFrame, hot: int) -> tuple[DataFrame, DataFrame]:
-    """A grid of cells inside each bucket: rows of the left side, columns of the right."""
-    sizes = a.groupBy("i", "k").agg(F.count(F.lit(1)).alias("na")).join(b.groupBy("i", "k").agg(F.count(F.lit(1)).alias("nb")), ["i", "k"]).select("i", "k", _side(F.greatest("na", "nb"), hot).alias("side"))
-    left = a.join(sizes, ["i", "k"]).select("i", "k", "x", F.pmod(F.xxhash64("x"), F.col("side")).cast("int").alias("p"), F.explode(F.expr("sequence(0, side - 1)")).alias("q"))
-    right = b.join(sizes, ["i", "k"]).select("i", "k", "y", F.explode(F.expr("sequence(0, side - 1)")).alias("p"), F.pmod(F.xxhash64("y"), F.col("side")).cast("int").alias("q"))
-    return left, right
 
+def hot_buckets(a: DataFrame, b: DataFrame | None, hot: int, share_a: float = 1.0, share_b: float = 1.0) -> tuple[float, DataFrame | None]:
+    """Comparisons to expect, and the buckets to cut with the sides of their squares: (i, k, side), None if there are none.
 
-def _side(size: Column, hot: int) -> Column:
-    return F.ceil(size / hot).cast("int")
+    The records may be those of a sample of the strings: which buckets are cut changes the time that a join takes,
+    never its pairs.  The table is written, so that all parts of a plan see the same one.
+    """
+    sizes = a.groupBy("i", "k").agg(F.count(F.lit(1)).alias("na"))
+    if b is None:
+        sizes = sizes.withColumn("nb", F.col("na"))
+    else:
+        sizes = sizes.join(b.groupBy("i", "k").agg(F.count(F.lit(1)).alias("nb")), ["i", "k"])
+    most = F.greatest(F.col("na") / share_a, F.col("nb") / share_b)
+    seen = F.greatest(F.when(F.lit(share_a) < 1, F.col("na")).otherwise(F.lit(8)), F.when(F.lit(share_b) < 1, F.col("nb")).otherwise(F.lit(8))) >= 8
+    cut = (most > hot) & seen
+    found = sizes.agg(F.sum(F.col("na") * F.col("nb") / (share_a * share_b)).alias("total"), F.count(F.when(cut, 1)).alias("cut")).first()
+    if not found.cut:
+        return found.total or 0.0, None
+    table = keep(sizes.filter(cut).select("i", "k", F.ceil(most / hot).cast("int").alias("side")), "hot-buckets")
+    return found.total, F.broadcast(table) if found.cut <= SMALL_ROWS else table
+
+
+def _cells(a: DataFrame, b: DataFrame, buckets: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The strings of hot buckets: those of the left side along the rows of a square of cells, of the right along its columns."""
+    line, place = F.explode(F.expr("sequence(0, side - 1)")), lambda c: F.pmod(F.xxhash64(c), F.col("side")).cast("int")
+    left = a.join(buckets, ["i", "k"]).select("i", "k", "x", place("x").alias("p"), line.alias("q"))
+    right = b.join(buckets, ["i", "k"]).select("i", "k", "y", line.alias("p"), place("y").alias("q"))
+    return left, right
 
 
 def two_set_reference(R: DataFrame, S: DataFrame, bits: int, d: int) -> DataFrame:
@@ -270,7 +327,7 @@ def draw_anchors(spark: SparkSession, bits: int, m: int, seed: int = 42) -> Data
 
 
 def anchor_members(S: DataFrame, anchors: DataFrame, bits: int, d: int, assign: str = "scan", small: bool = True) -> DataFrame:
-    """(anchor_id, s, far): every string at every anchor within 2d of it."""
+    """(anchor_id, s, far): every string at every anchor within 2d of it, by looking at all anchors or by probing its ball."""
     near = F.broadcast(anchors) if small else anchors
     if assign == "probe":
         return ball_records(S, bits, min(bits, 2 * d)).join(near, F.col("key") == F.col("a")).select("anchor_id", "s", F.col("weight").alias("far"))
@@ -282,35 +339,40 @@ def anchor_homes(members: DataFrame, d: int) -> DataFrame:
     return members.filter(F.col("far") <= d).groupBy("s").agg(F.min("anchor_id").alias("anchor_id"))
 
 
-def anchor_join(S: DataFrame, bits: int, d: int, anchors: DataFrame | None = None, m: int | None = None, failure: float = 1e-3, failure_scope: str = "string", cover: str = "d", emit: str = "home", assign: str = "scan", repair: bool = False, seed: int = 42) -> DataFrame:
+def anchor_join(S: DataFrame, bits: int, d: int, anchors: DataFrame | None = None, m: int | None = None, failure: float = 1e-3, failure_scope: str = "string", cover: str = "d", emit: str = "home", assign: str | None = None, repair: bool = False, seed: int = 42, n: int | None = None) -> DataFrame:
     """Strings meet at random anchors within 2d of them.
 
     emit 'home': a pair comes from the lowest anchor within d of its smaller string, once; 'all': every anchor
     compares all its strings and copies are dropped.  ``repair`` joins strings that no anchor covers by pieces.
+    Strings find their anchors by probing their balls where those are smaller than the set of anchors.
     """
     check_bits(bits, d)
     spark = S.sparkSession
+    n = S.count() if n is None else n
     if anchors is None:
-        n = S.count() if failure_scope == "run" else None
         m = m or anchor_count(bits, d, failure, failure_scope, cover, n)
         anchors = draw_anchors(spark, bits, m, seed)
-    small = anchors.limit(SMALL_ROWS + 1).count() <= SMALL_ROWS
-    if not small and assign == "scan":
-        assign = "probe"
+    else:
+        m = anchors.count()
+    small = m <= SMALL_ROWS
+    if assign is None or not small:
+        assign = "probe" if not small or ball_size(bits, min(bits, 2 * d)) < m else "scan"
+    held = n * ball_size(bits, min(bits, 2 * d)) / (1 << bits)  # strings that an anchor gets
+    spread = tasks(spark, n * held if emit == "home" else m * held * held)
     members = anchor_members(S, anchors, bits, d, assign, small)
     homes = anchor_homes(members, d)
     theirs = members.select("anchor_id", F.col("s").alias("y"))
     if emit == "home":
-        met = homes.select("anchor_id", F.col("s").alias("x")).join(theirs, "anchor_id")
+        met = meet(homes.select("anchor_id", F.col("s").alias("x")), theirs, ["anchor_id"], spread)
         out = _pairs(met.filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d)))
     elif emit == "all":
-        met = members.select("anchor_id", F.col("s").alias("x")).join(theirs, "anchor_id")
+        met = meet(theirs.withColumnRenamed("y", "x"), theirs, ["anchor_id"], spread)
         out = _pairs(met.filter((F.col("x") < F.col("y")) & (distance("x", "y") <= d))).dropDuplicates(["x", "y"])
     else:
         raise ValueError(emit)
     if not repair:
         return out
-    lost = strings(S).join(homes.select("s"), "s", "left_anti")
+    lost = keep(strings(S).join(homes.select("s"), "s", "left_anti"), "uncovered")
     more = piece_join(lost, bits, d, other=S).filter("x < y")
     return out.unionByName(more) if emit == "home" else out.unionByName(more).dropDuplicates(["x", "y"])
 
@@ -349,7 +411,7 @@ def code_join(S: DataFrame, bits: int) -> DataFrame:
     homes = S.select(F.col("s").alias("x"), code_home(F.col("s"), size).alias("key"))
     flips = F.array(F.lit(0).cast("long"), *(F.lit(1 << i).cast("long") for i in range(size)))
     near = S.select("s", F.explode(flips).alias("flip")).select("s", code_home(F.col("s").bitwiseXOR(F.col("flip")), size).alias("key")).distinct()
-    met = homes.join(near.withColumnRenamed("s", "y"), "key")
+    met = meet(homes, near.withColumnRenamed("s", "y"), ["key"], tasks(S.sparkSession, 0))
     return _pairs(met.filter((F.col("x") < F.col("y")) & (distance("x", "y") <= 1)))
 
 

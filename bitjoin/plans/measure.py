@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import threading
 import time
+from collections import Counter
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -85,8 +86,9 @@ def growth(metrics: DataFrame, cost_: str, over: str, by: tuple[str, ...]) -> Da
 
 
 def shape(metrics: DataFrame, a: str, b: str, by: str = "method") -> DataFrame:
-    """Correlation of two costs over the distances."""
-    return metrics.groupBy(by).agg(F.corr(a, b).alias("corr"))
+    """Correlation of two costs over the distances, null where one of them does not move."""
+    wide = F.stddev_pop(a) * F.stddev_pop(b)
+    return metrics.groupBy(by).agg(F.when(wide > 0, F.covar_pop(a, b) / F.when(wide > 0, wide)).alias("corr"))
 
 
 def guarded_run(spark: SparkSession, job, seconds: float) -> dict:
@@ -168,6 +170,7 @@ def run_phases(spark: SparkSession, action) -> dict:
     action()
     wall = time.monotonic() - began
     bus.waitUntilEmpty(30_000)
+    seconds: Counter = Counter()  # bytes written, by second
     out = dict.fromkeys(("map_ms", "shuffle_ms", "reduce_ms", "total_ms", "cpu_ms", "shuffle_bytes", "shuffle_records", "spilled"), 0.0)
     for key, s in stages().items():
         if key in before:
@@ -180,4 +183,13 @@ def run_phases(spark: SparkSession, action) -> dict:
         out["shuffle_bytes"] += s.shuffleWriteBytes()
         out["shuffle_records"] += s.shuffleWriteRecords()
         out["spilled"] += s.diskBytesSpilled()
-    return out | {"wall_s": wall}
+        if s.shuffleWriteBytes():
+            listed = store.taskList(*key, 1 << 20)
+            for t in (listed.apply(i) for i in range(listed.size())):
+                if t.taskMetrics().isDefined():
+                    start, ran = t.launchTime().getTime() / 1000, max(t.taskMetrics().get().executorRunTime(), 1) / 1000
+                    bytes_ = t.taskMetrics().get().shuffleWriteMetrics().bytesWritten()
+                    for second in range(int(start), int(start + ran) + 1):  # spread evenly over the task's time
+                        inside = min(start + ran, second + 1) - max(start, second)
+                        seconds[second] += bytes_ * max(inside, 0.0) / ran
+    return out | {"wall_s": wall, "peak_bytes_per_second": float(max(seconds.values(), default=0.0))}

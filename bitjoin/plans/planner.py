@@ -37,6 +37,8 @@ def predicted(method: str, n: int, bits: int, d: int, weights: Weights = Weights
     sent = {"ball_full": cost.ball_size(bits, d), "ball_full_one_sided": cost.ball_size(bits, d), "ball_half": cost.ball_size(bits, -(-d // 2)), "anchors": cost.anchor_count(bits, d) if method == "anchors" else 0}.get(method, 0)
     if emitted > weights.most_emitted or (method.startswith("ball") and sent > weights.most_masks) or (method == "anchors" and sent > weights.most_anchors):
         return math.inf
+    if method == "anchors":  # strings look at all anchors or probe their balls for them
+        sent += n * min(sent, cost.ball_size(bits, 2 * d)) * weights.compare / weights.send
     return weights.emit * emitted + weights.compare * cost.comparisons(method, n, bits, d, J=J, parts=parts) + weights.send * sent
 
 
@@ -49,7 +51,7 @@ def best_parts(n: int, bits: int, d: int, weights: Weights = Weights()) -> int:
 def choose(n: int, bits: int, d: int, weights: Weights = Weights(), allow_loss: bool = False) -> tuple[str, dict]:
     """The cheapest method that no cap forbids, exact unless loss is allowed; ties go to pieces."""
     if d == 0 or d + 1 > bits:
-        return "grid_pruned", {"J": joins.grid_side(n, 8)}
+        return "grid_pruned", {}
     parts = best_parts(n, bits, d, weights)
     scores = {"pieces": predicted("pieces", n, bits, d, weights, parts=parts)}
     for method in (*EXACT[1:], *(("anchors",) if allow_loss else ())):
@@ -64,28 +66,27 @@ def refused(method: str, n: int, bits: int, d: int, weights: Weights = Weights()
 
 
 def fuzzy_join(S: DataFrame, bits: int, d: int, method: str = "auto", other: DataFrame | None = None, **options) -> DataFrame:
-    """All pairs within d, by the named method or the cheapest one."""
+    """All pairs within d of the distinct strings of a table, by the named method or the cheapest one."""
     check_bits(bits, d)
+    S = joins.strings(S).distinct()
     if other is not None:
-        return joins.piece_join(S, bits, d, other=other, **options)
+        return joins.piece_join(S, bits, d, other=joins.strings(other).distinct(), **options)
+    if method in ("reference", "code_words"):
+        return joins.reference_join(S, bits, d) if method == "reference" else joins.code_join(S, bits)
+    if method in ("ball_full", "ball_full_one_sided"):
+        return joins.ball_full_join(S, bits, d, one_sided=method != "ball_full", **options)
+    n = S.count()
     if method == "auto":
-        method, found = choose(S.count(), bits, d)
+        method, found = choose(n, bits, d)
+        if method not in ("grid_pruned", "ball_half", "pieces", "anchors"):
+            return fuzzy_join(S, bits, d, method)
         options = found | options
-    if method == "reference":
-        return joins.reference_join(S, bits, d)
     if method in ("grid_pruned", "grid_unpruned"):
-        return joins.grid_join(S, bits, d, pruned=method == "grid_pruned", **options)
-    if method in ("ball_full", "ball_full_one_sided"):
-        return joins.ball_full_join(S, bits, d, one_sided=method != "ball_full", **options)
-    if method == "ball_half":
-        return joins.ball_half_join(S, bits, d, **options)
-    if method == "pieces":
-        return joins.piece_join(S, bits, d, **options)
-    if method == "anchors":
-        return joins.anchor_join(S, bits, d, **options)
-    if method == "code_words":
-        return joins.code_join(S, bits)
-    raise ValueError(method)
+        return joins.grid_join(S, bits, d, pruned=method == "grid_pruned", n=n, **options)
+    by_name = {"ball_half": joins.ball_half_join, "pieces": joins.piece_join, "anchors": joins.anchor_join}
+    if method not in by_name:
+        raise ValueError(method)
+    return by_name[method](S, bits, d, n=n, **options)
 
 
 def register_pairs(view: str, S: DataFrame, bits: int, d: int, method: str = "auto") -> None:

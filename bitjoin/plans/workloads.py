@@ -1,4 +1,4 @@
-"""The experiment workloads on the given tables, scaled by the exponent of their order keys."""
+"""The experiment workloads: generated sets of 2^e, 2 * 2^e and 4 * 2^e strings, e following the size of ``orders``."""
 
 from __future__ import annotations
 
@@ -25,9 +25,7 @@ class Workload:
 
     def strings(self, spark: SparkSession, sf_dir: str, e: int | None = None) -> DataFrame:
         e = tables.base_bits(spark, sf_dir) if e is None else e
-        if not self.extra:
-            return tables.dense(spark, sf_dir, e)
-        return tables.subset(spark, sf_dir, self.bits(e), self.n(e))
+        return tables.random_subset(spark, self.bits(e), self.n(e)) if self.extra else tables.universe(spark, e)
 
     def distances(self, e: int) -> range:
         return range(1, self.bits(e) // 4 + 1)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 import numpy as np
@@ -14,9 +15,10 @@ from bitjoin.functions import bits as B
 from bitjoin.functions import cost
 from bitjoin.operators import joins
 from bitjoin.operators.components import connected_components
-from bitjoin.plans import measure, planner
+from bitjoin.plans import experiments, measure, planner
 from bitjoin.plans.workloads import WORKLOADS
 from bitjoin.sources import tables
+from bitjoin.sources.storage import keep
 from bitjoin.streaming import match
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -53,8 +55,8 @@ def _scrambled(name: str, source: str, key: str, bits: str, extra: str = "") ->
 def _strings(workload: str, name: str = "f") -> str:
     w = WORKLOADS[workload]
     if not w.extra:
-        return f"{_E}, {name} AS (SELECT o_orderkey AS s FROM orders, e WHERE o_orderkey < (1::BIGINT << e))"
-    return f"{_E}, " + _scrambled(name, f"orders, e WHERE o_orderkey < ({w.times}::BIGINT << e)", "o_orderkey", f"e + {w.extra}")
+        return f"{_E}, {name} AS (SELECT unnest(range(1::BIGINT << e)) AS s FROM e)"
+    return f"{_E}, " + _scrambled(name, f"(SELECT unnest(range({w.times}::BIGINT << e)) AS n, e FROM e)", "n", f"e + {w.extra}")
 
 
 _DIST = "bit_count(xor(a.s, b.s))::INTEGER"
@@ -107,14 +109,18 @@ def _on(workload: str, d: int, method, **options):
     return run
 
 
+def _union(parts: list[DataFrame]) -> DataFrame:
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
 # methods and variants
 
 for _name, _workload, _d, _method, _options in [
     ("reference_universe", "universe", 2, joins.reference_join, {}),
-    ("grid_unpruned_universe", "universe", 2, joins.grid_join, {"J": 4, "pruned": False}),
-    ("grid_pruned_universe", "universe", 2, joins.grid_join, {"J": 4}),
-    ("grid_pruned_mid", "mid_2", 3, joins.grid_join, {"J": 4}),
-    ("grid_arrow_mid", "mid_2", 3, joins.grid_join, {"J": 4, "kernel": "arrow"}),
+    ("grid_unpruned_universe", "universe", 2, joins.grid_join, {"pruned": False}),
+    ("grid_pruned_universe", "universe", 2, joins.grid_join, {}),
+    ("grid_pruned_mid", "mid_2", 3, joins.grid_join, {}),
+    ("grid_arrow_mid", "mid_2", 3, joins.grid_join, {"kernel": "arrow"}),
     ("ball_full_two_sided", "universe", 2, joins.ball_full_join, {"one_sided": False}),
     ("ball_full_one_sided", "universe", 2, joins.ball_full_join, {}),
     ("ball_full_one_sided_mid", "mid_1", 2, joins.ball_full_join, {}),
@@ -190,15 +196,28 @@ def anchor_emissions(spark, sf_dir):
     return parts[0].unionByName(parts[1])
 
 
+SEEDS = 20
+
+
+def _recalls(spark, sf_dir) -> DataFrame:
+    S, bits = _w("universe", spark, sf_dir)
+    truth = joins.piece_join(S, bits, 2)
+    found = [measure.recall(joins.anchor_join(S, bits, 2, seed=seed), truth).withColumn("seed", F.lit(seed)) for seed in range(SEEDS)]
+    return _union(found).withColumn("pairs", F.lit(truth.count()))
+
+
 @query("anchor_recall")
 def anchor_recall(spark, sf_dir):
     """Measured recall of random anchor sets, by seed."""
-    S, bits = _w("universe", spark, sf_dir)
-    truth = joins.reference_join(S, bits, 2)
-    out = [measure.recall(joins.anchor_join(S, bits, 2, seed=seed), truth).select(F.lit(seed).alias("seed"), "recall", "wrong") for seed in range(4)]
-    for more in out[1:]:
-        out[0] = out[0].unionByName(more)
-    return out[0]
+    return _recalls(spark, sf_dir).select("seed", "recall", "wrong")
+
+
+@query("anchor_failure")
+def anchor_failure(spark, sf_dir):
+    """Failure rate over all seeds with its upper 99 % bound (normal, over seeds), beside the rate that was asked for."""
+    rates = _recalls(spark, sf_dir).select((1 - F.col("recall")).alias("rate"))
+    mean, wide = F.avg("rate"), F.stddev_samp("rate") / F.sqrt(F.count(F.lit(1)))
+    return rates.agg(F.count(F.lit(1)).alias("seeds"), F.lit(1e-3).alias("predicted"), mean.alias("rate"), (mean + 2.326 * wide).alias("upper"))
 
 
 # measures
@@ -224,9 +243,7 @@ def ball_emissions(spark, sf_dir):
         sent = joins.ball_records(S, bits, d)
         out.append(sent.agg(F.lit("two_sided").alias("variant"), F.lit(d).alias("d"), F.count(F.lit(1)).alias("emitted")))
         out.append(sent.filter("key <= s").agg(F.lit("one_sided").alias("variant"), F.lit(d).alias("d"), F.count(F.lit(1)).alias("emitted")))
-    for more in out[1:]:
-        out[0] = out[0].unionByName(more)
-    return out[0]
+    return _union(out)
 
 
 @query("ball_half_steps", f"""WITH {_strings('universe')}, n AS (SELECT count(*) AS n, any_value(e) AS e FROM f, e)
@@ -321,12 +338,14 @@ def duplication(spark, sf_dir):
 # workloads
 
 
-def _sweep_sql(workload: str, most: int) -> str:
-    return on_pairs(workload, most, f"SELECT d::INT AS d, count(*) AS pairs FROM p, range(1, {most + 1}) r(d) WHERE dist <= d GROUP BY d")
+def _sweep_sql(workload: str) -> str:
+    extra = WORKLOADS[workload].extra
+    most = f"((SELECT e FROM e) + {extra}) // 4"
+    pairs = _pairs(0).replace("<= 0", f"<= {most}")
+    return f"WITH {_strings(workload)}, p AS ({pairs}) SELECT d::INT AS d, count(*) AS pairs FROM p, (SELECT unnest(range(1, (e + {extra}) // 4 + 1)) AS d FROM e) WHERE dist <= d GROUP BY d"
 
 
-#: The twins stop at the ends of the sweeps at sf0.001 and sf0.01; the queries go on to a quarter of the width.
-for _workload, _most in (("universe", 2), ("mid_2", 3), ("wide_2", 4)):
+for _workload in ("universe", "mid_2", "wide_2"):
 
     def _sweep(spark, sf_dir, workload=_workload):
         e = tables.base_bits(spark, sf_dir)
@@ -335,7 +354,7 @@ for _workload, _most in (("universe", 2), ("mid_2", 3), ("wide_2", 4)):
         by = joins.piece_join(S, bits, most).groupBy("dist").agg(F.count(F.lit(1)).alias("n"))
         return spark.range(1, most + 1).select(F.col("id").cast("int").alias("d")).join(by, F.col("dist") <= F.col("d")).groupBy("d").agg(F.sum("n").alias("pairs"))
 
-    query(f"distance_sweep_{_workload.split('_')[0]}", _sweep_sql(_workload, _most))(_sweep)
+    query(f"distance_sweep_{_workload.split('_')[0]}", _sweep_sql(_workload))(_sweep)
 
     def _method_sweep(spark, sf_dir, workload=_workload):
         """Pairs by distance for each exact method that the planner does not refuse; anchors are repaired."""
@@ -348,9 +367,7 @@ for _workload, _most in (("universe", 2), ("mid_2", 3), ("wide_2", 4)):
                 if not planner.refused(method, w.n(e), bits, d):
                     pairs = planner.fuzzy_join(S, bits, d, method, **({"repair": True} if method == "anchors" else {}))
                     out.append(pairs.agg(F.lit(method).alias("method"), F.lit(d).alias("d"), F.count(F.lit(1)).alias("pairs")))
-        for more in out[1:]:
-            out[0] = out[0].unionByName(more)
-        return out[0]
+        return _union(out)
 
     query(f"method_sweep_{_workload.split('_')[0]}")(_method_sweep)
 
@@ -373,9 +390,7 @@ def _counts(names: list[str], d: int):
             w = WORKLOADS[name]
             S = w.strings(spark, sf_dir, e)
             out.append(joins.piece_join(S, w.bits(e), d).agg(F.lit(w.bits(e)).alias("bits"), F.lit(w.n(e)).cast("long").alias("n"), F.count(F.lit(1)).alias("pairs")))
-        for more in out[1:]:
-            out[0] = out[0].unionByName(more)
-        return out[0]
+        return _union(out)
 
     return run
 
@@ -453,43 +468,55 @@ def dictionary_pairs(spark, sf_dir):
 _MID = ("mid_1", 2)
 _ENDS = "SELECT x AS s, y AS t, dist FROM p UNION ALL SELECT y, x, dist FROM p"
 
+#: Every order key, scrambled into four bits more than the largest needs.
+_ORDERS = _scrambled("f", "orders, (SELECT length(bin(max(o_orderkey))) + 4 AS w FROM orders)", "o_orderkey", "w")
+
+
+def _on_orders(d: int, rest: str) -> str:
+    return f"WITH {_ORDERS}, p AS ({_pairs(d)}) {rest}"
+
+
+def _orders(spark, sf_dir, d: int = 2):
+    bits = tables.order_bits(spark, sf_dir) + 4
+    S = tables.every_order(spark, sf_dir, bits)
+    return S, joins.piece_join(S, bits, d)
+
 
 def _mid(spark, sf_dir):
     S, bits = _w(_MID[0], spark, sf_dir)
     return S, joins.piece_join(S, bits, _MID[1])
 
 
-@query("nearest_k", on_pairs(*_MID, f"SELECT s, t, dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY s ORDER BY dist, t) AS rank FROM ({_ENDS})) WHERE rank <= 2"))
+@query("nearest_k", _on_orders(2, f"SELECT s, t, dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY s ORDER BY dist, t) AS rank FROM ({_ENDS})) WHERE rank <= 2"))
 def nearest_k(spark, sf_dir):
-    return joins.nearest(_mid(spark, sf_dir)[1], 2)
+    return joins.nearest(_orders(spark, sf_dir)[1], 2)
 
 
-@query("degree", on_pairs(*_MID, f"SELECT s, count(*) AS degree FROM ({_ENDS}) GROUP BY s"))
+@query("degree", _on_orders(2, f"SELECT s, count(*) AS degree FROM ({_ENDS}) GROUP BY s"))
 def degree(spark, sf_dir):
-    return joins.degrees(_mid(spark, sf_dir)[1])
+    return joins.degrees(_orders(spark, sf_dir)[1])
 
 
-@query("histogram", on_pairs("mid_2", 3, "SELECT dist, count(*) AS n FROM p GROUP BY dist"))
+@query("histogram", _on_orders(3, "SELECT dist, count(*) AS n FROM p GROUP BY dist"))
 def histogram(spark, sf_dir):
-    S, bits = _w("mid_2", spark, sf_dir)
-    return joins.piece_join(S, bits, 3).groupBy("dist").agg(F.count(F.lit(1)).alias("n"))
+    return _orders(spark, sf_dir, 3)[1].groupBy("dist").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("isolated", on_pairs(*_MID, f"SELECT s FROM f ANTI JOIN ({_ENDS}) q USING (s)"))
+@query("isolated", _on_orders(2, f"SELECT s FROM f ANTI JOIN ({_ENDS}) q USING (s)"))
 def isolated(spark, sf_dir):
-    S, pairs = _mid(spark, sf_dir)
+    S, pairs = _orders(spark, sf_dir)
     return S.join(joins.degrees(pairs), "s", "left_anti")
 
 
-@query("has_neighbour", on_pairs(*_MID, f"SELECT s FROM f SEMI JOIN ({_ENDS}) q USING (s)"))
+@query("has_neighbour", _on_orders(2, f"SELECT s FROM f SEMI JOIN ({_ENDS}) q USING (s)"))
 def has_neighbour(spark, sf_dir):
-    S, pairs = _mid(spark, sf_dir)
+    S, pairs = _orders(spark, sf_dir)
     return S.join(joins.degrees(pairs), "s", "left_semi")
 
 
-@query("outer_payload", on_pairs(*_MID, f"SELECT f.s, coalesce(count(q.t), 0) AS degree FROM f LEFT JOIN ({_ENDS}) q USING (s) GROUP BY f.s"))
+@query("outer_payload", _on_orders(2, f"SELECT f.s, coalesce(count(q.t), 0) AS degree FROM f LEFT JOIN ({_ENDS}) q USING (s) GROUP BY f.s"))
 def outer_payload(spark, sf_dir):
-    S, pairs = _mid(spark, sf_dir)
+    S, pairs = _orders(spark, sf_dir)
     return S.join(joins.degrees(pairs), "s", "left").select("s", F.coalesce("degree", F.lit(0).cast("long")).alias("degree"))
 
 
@@ -500,35 +527,34 @@ def full_outer_agreement(spark, sf_dir):
     return a.drop("dist").join(b, ["x", "y"], "full").groupBy(F.coalesce("in_one", F.lit(False)).alias("in_one")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("topk_pairs", on_pairs("mid_2", 3, "SELECT * FROM p ORDER BY dist, x, y LIMIT 20"))
+@query("topk_pairs", _on_orders(3, "SELECT * FROM p ORDER BY dist, x, y LIMIT 20"))
 def topk_pairs(spark, sf_dir):
-    S, bits = _w("mid_2", spark, sf_dir)
-    return joins.piece_join(S, bits, 3).orderBy("dist", "x", "y").limit(20)
+    return _orders(spark, sf_dir, 3)[1].orderBy("dist", "x", "y").limit(20)
 
 
-@query("neighbour_lists", on_pairs(*_MID, f"SELECT s, array_to_string(list_sort(list(t)), ',') AS near FROM ({_ENDS}) GROUP BY s"))
+@query("neighbour_lists", _on_orders(2, f"SELECT s, array_to_string(list_sort(list(t)), ',') AS near FROM ({_ENDS}) GROUP BY s"))
 def neighbour_lists(spark, sf_dir):
-    pairs = _mid(spark, sf_dir)[1]
+    pairs = _orders(spark, sf_dir)[1]
     both = pairs.select(F.col("x").alias("s"), F.col("y").alias("t")).unionByName(pairs.select(F.col("y").alias("s"), F.col("x").alias("t")))
     return both.groupBy("s").agg(F.array_join(F.sort_array(F.collect_list("t")).cast("array<string>"), ",").alias("near"))  # a ball bounds each list
 
 
-@query("bitwise_aggregates", on_pairs(*_MID, "SELECT dist, bit_xor(x) AS xor_x, bit_or(x) AS or_x, bit_and(y) AS and_y FROM p GROUP BY dist"))
+@query("bitwise_aggregates", _on_orders(2, "SELECT dist, bit_xor(x) AS xor_x, bit_or(x) AS or_x, bit_and(y) AS and_y FROM p GROUP BY dist"))
 def bitwise_aggregates(spark, sf_dir):
-    return _mid(spark, sf_dir)[1].groupBy("dist").agg(F.bit_xor("x").alias("xor_x"), F.bit_or("x").alias("or_x"), F.bit_and("y").alias("and_y"))
+    return _orders(spark, sf_dir)[1].groupBy("dist").agg(F.bit_xor("x").alias("xor_x"), F.bit_or("x").alias("or_x"), F.bit_and("y").alias("and_y"))
 
 
-@query("running_pairs", on_pairs("mid_2", 3, "SELECT dist, n, sum(n) OVER (ORDER BY dist)::BIGINT AS upto, (rank() OVER (ORDER BY n))::INT AS place FROM (SELECT dist, count(*) AS n FROM p GROUP BY dist)"))
+@query("running_pairs", _on_orders(3, "SELECT dist, n, sum(n) OVER (ORDER BY dist)::BIGINT AS upto, (rank() OVER (ORDER BY n))::INT AS place FROM (SELECT dist, count(*) AS n FROM p GROUP BY dist)"))
 def running_pairs(spark, sf_dir):
     by = histogram(spark, sf_dir)
     line = W.orderBy("dist").rowsBetween(W.unboundedPreceding, 0)  # a row a distance
     return by.select("dist", "n", F.sum("n").over(line).alias("upto"), F.rank().over(W.orderBy("n")).alias("place"))
 
 
-@query("multiway", on_pairs("universe", 1, "SELECT n_name, count(*) AS n FROM p JOIN orders o ON o.o_orderkey = x JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey GROUP BY n_name"))
+@query("multiway", f"WITH f AS (SELECT o_orderkey AS s FROM orders), p AS ({_pairs(1)}) SELECT n_name, count(*) AS n FROM p JOIN orders o ON o.o_orderkey = x JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey GROUP BY n_name")
 def multiway(spark, sf_dir):
-    S, bits = _w("universe", spark, sf_dir)
-    return _by_nation(spark, sf_dir, joins.piece_join(S, bits, 1))
+    S = tables.load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("s"))
+    return _by_nation(spark, sf_dir, joins.piece_join(S, tables.order_bits(spark, sf_dir), 1))
 
 
 def _by_nation(spark: SparkSession, sf_dir: str, pairs: DataFrame) -> DataFrame:
@@ -537,45 +563,6 @@ def _by_nation(spark: SparkSession, sf_dir: str, pairs: DataFrame) -> DataFrame:
     return pairs.join(orders, "x").join(customers, "o_custkey").join(load("nation").select("n_nationkey", "n_name"), "n_nationkey").groupBy("n_name").agg(F.count(F.lit(1)).alias("n"))
 
 
-# the same operators on every order key: the workloads above are subsets of 2^e, 2 * 2^e or 4 * 2^e keys
-
-_ORDERS = _scrambled("f", "orders, (SELECT length(bin(max(o_orderkey))) + 4 AS w FROM orders)", "o_orderkey", "w")
-
-
-def _on_orders(d: int, rest: str) -> str:
-    return f"WITH {_ORDERS}, p AS ({_pairs(d)}) {rest}"
-
-
-def _orders(spark, sf_dir, d: int = 2):
-    bits = tables.order_bits(spark, sf_dir) + 4
-    S = tables.every_order(spark, sf_dir, bits)
-    return S, joins.piece_join(S, bits, d)
-
-
-for _name, _rest, _operator in [
-    ("nearest_k", f"SELECT s, t, dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY s ORDER BY dist, t) AS rank FROM ({_ENDS})) WHERE rank <= 2", lambda S, pairs: joins.nearest(pairs, 2)),
-    ("degree", f"SELECT s, count(*) AS degree FROM ({_ENDS}) GROUP BY s", lambda S, pairs: joins.degrees(pairs)),
-    ("histogram", "SELECT dist, count(*) AS n FROM p GROUP BY dist", lambda S, pairs: pairs.groupBy("dist").agg(F.count(F.lit(1)).alias("n"))),
-    ("isolated", f"SELECT s FROM f ANTI JOIN ({_ENDS}) q USING (s)", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left_anti")),
-    ("has_neighbour", f"SELECT s FROM f SEMI JOIN ({_ENDS}) q USING (s)", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left_semi")),
-    ("outer_payload", f"SELECT f.s, coalesce(count(q.t), 0) AS degree FROM f LEFT JOIN ({_ENDS}) q USING (s) GROUP BY f.s", lambda S, pairs: S.join(joins.degrees(pairs), "s", "left").select("s", F.coalesce("degree", F.lit(0).cast("long")).alias("degree"))),
-]:
-    query(f"{_name}_all", _on_orders(2, _rest))(lambda spark, sf_dir, operator=_operator: operator(*_orders(spark, sf_dir)))
-
-
-@query("multiway_all", f"WITH f AS (SELECT o_orderkey AS s FROM orders), p AS ({_pairs(1)}) SELECT n_name, count(*) AS n FROM p JOIN orders o ON o.o_orderkey = x JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey GROUP BY n_name")
-def multiway_all(spark, sf_dir):
-    S = tables.load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("s"))
-    return _by_nation(spark, sf_dir, joins.piece_join(S, tables.order_bits(spark, sf_dir), 1))
-
-
-@query("sql_view_all", _on_orders(2, "SELECT x, count(*) AS n FROM p WHERE dist = 1 GROUP BY x"))
-def sql_view_all(spark, sf_dir):
-    bits = tables.order_bits(spark, sf_dir) + 4
-    planner.register_pairs("near_orders", tables.every_order(spark, sf_dir, bits), bits, 2, "pieces")
-    return spark.sql("SELECT x, count(*) AS n FROM near_orders WHERE dist = 1 GROUP BY x")
-
-
 _LANG = f"{_DOCS}, p AS ({_class_pairs(3)}), q AS (SELECT lang, source, dist, quality FROM p JOIN documents ON doc_id = id_x LEFT JOIN labels USING (doc_id))"
 
 
@@ -613,10 +600,15 @@ def clusters(spark, sf_dir):
     return connected_components(_near_docs(spark, sf_dir), "id_x", "id_y")
 
 
-# events: the 13-bit queries keep to the ids of their twins, those named _all take every event
+# events
+
+_EVENTS = "events, (SELECT greatest(13, length(bin(max(event_id)))) AS w FROM events)"
+_EVENT_STRINGS = _scrambled("v", _EVENTS, "event_id", "w", "event_id, ts")
 
 
-_ALL = "events, (SELECT greatest(13, length(bin(max(event_id)))) AS w FROM events)"
+def _near_in_hour_sql(d: int) -> str:
+    return f"""WITH {_EVENT_STRINGS}
+SELECT a.event_id AS id_x, b.event_id AS id_y, {_DIST} AS dist FROM v a JOIN v b ON a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND {_DIST} <= {d}"""
 
 
 def _near_in_hour(rows: DataFrame, bits: int) -> DataFrame:
@@ -628,50 +620,26 @@ def _near_in_hour(rows: DataFrame, bits: int) -> DataFrame:
     return met.filter((B.distance("x", "y") <= 3) & joins.first_match(bits, 3)).select("id_x", "id_y", B.distance("x", "y").alias("dist"))
 
 
-@query("interval_events_all", f"""WITH {_scrambled('v', _ALL, 'event_id', 'w', 'event_id, ts')}
-SELECT a.event_id AS id_x, b.event_id AS id_y, {_DIST} AS dist FROM v a JOIN v b ON a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND {_DIST} <= 3""")
-def interval_events_all(spark, sf_dir):
-    return _near_in_hour(tables.events(spark, sf_dir), tables.event_bits(spark, sf_dir))
-
-
-@query("interval_events", f"""WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13', 'event_id, ts')}
-SELECT a.event_id AS id_x, b.event_id AS id_y, {_DIST} AS dist FROM v a JOIN v b ON a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND {_DIST} <= 3""")
+@query("interval_events", _near_in_hour_sql(3))
 def interval_events(spark, sf_dir):
-    return _near_in_hour(tables.events(spark, sf_dir, 13), 13)
+    return _near_in_hour(tables.events(spark, sf_dir), tables.event_bits(spark, sf_dir))
 
 
-def _last_near(rows: DataFrame, bits: int) -> DataFrame:
+@query("asof_events", f"""WITH {_EVENT_STRINGS}
+SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
+def asof_events(spark, sf_dir):
     """The last near event before each event."""
-    pairs = joins.piece_join(rows.select("s"), bits, 2)
+    rows = tables.events(spark, sf_dir)
+    pairs = joins.piece_join(rows.select("s"), tables.event_bits(spark, sf_dir), 2)
     own = lambda c: rows.select(F.col("s").alias(c), F.struct("ts", "event_id").alias(f"e_{c}"))
     both = pairs.join(own("x"), "x").join(own("y"), "y").select(F.greatest("e_x", "e_y").alias("later"), F.least("e_x", "e_y").alias("earlier"))
     return both.groupBy(F.col("later.event_id").alias("id")).agg(F.max("earlier").alias("m")).select("id", F.col("m.event_id").alias("last_id"))
 
 
-@query("asof_events_all", f"""WITH {_scrambled('v', _ALL, 'event_id', 'w', 'event_id, ts')}
-SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
-def asof_events_all(spark, sf_dir):
-    return _last_near(tables.events(spark, sf_dir), tables.event_bits(spark, sf_dir))
-
-
-@query("asof_events", f"""WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13', 'event_id, ts')}
-SELECT a.event_id AS id, max_by(b.event_id, (b.ts, b.event_id)) AS last_id FROM v a JOIN v b ON (b.ts, b.event_id) < (a.ts, a.event_id) AND {_DIST} <= 2 GROUP BY a.event_id""")
-def asof_events(spark, sf_dir):
-    return _last_near(tables.events(spark, sf_dir, 13), 13)
-
-
-def _by_day(rows: DataFrame) -> DataFrame:
-    return rows.groupBy("event_type", F.unix_timestamp(F.date_trunc("day", "ts")).alias("day")).agg(F.count(F.lit(1)).alias("n"))
-
-
-@query("window_events_all", "SELECT event_type, epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY ALL")
-def window_events_all(spark, sf_dir):
-    return _by_day(tables.events(spark, sf_dir))
-
-
-@query("window_events", "SELECT event_type, epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events WHERE event_id < 8192 GROUP BY ALL")
+@query("window_events", "SELECT event_type, epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY ALL")
 def window_events(spark, sf_dir):
-    return _by_day(tables.events(spark, sf_dir, 13))
+    day = F.unix_timestamp(F.date_trunc("day", "ts")).alias("day")
+    return tables.events(spark, sf_dir).groupBy("event_type", day).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("json_props", "SELECT event_id, k AS name, json_extract_string(props, '$.' || k) AS prop FROM (SELECT event_id, props, unnest(json_keys(props)) AS k FROM events)")
@@ -697,11 +665,11 @@ def sql_distance(spark, sf_dir):
     return spark.sql("SELECT a.s AS x, b.s AS y, hd(a.s, b.s) AS dist FROM bit_strings a JOIN bit_strings b ON a.s < b.s AND hd(a.s, b.s) <= 1")
 
 
-@query("sql_view", on_pairs("universe", 2, "SELECT x, count(*) AS n FROM p WHERE dist = 1 GROUP BY x"))
+@query("sql_view", _on_orders(2, "SELECT x, count(*) AS n FROM p WHERE dist = 1 GROUP BY x"))
 def sql_view(spark, sf_dir):
-    S, bits = _w("universe", spark, sf_dir)
-    planner.register_pairs("near_pairs", S, bits, 2, "pieces")
-    return spark.sql("SELECT x, count(*) AS n FROM near_pairs WHERE dist = 1 GROUP BY x")
+    bits = tables.order_bits(spark, sf_dir) + 4
+    planner.register_pairs("near_orders", tables.every_order(spark, sf_dir, bits), bits, 2, "pieces")
+    return spark.sql("SELECT x, count(*) AS n FROM near_orders WHERE dist = 1 GROUP BY x")
 
 
 @query("pandas_distance", on_pairs(*_MID, "SELECT x, y, dist FROM p"))
@@ -731,64 +699,59 @@ def packed_strings(spark, sf_dir):
 # streams
 
 
-def _named(name: str) -> str:
-    return f"{name}_{np.random.default_rng().integers(1 << 40)}"
-
-
-def _match_events(spark: SparkSession, sf_dir: str, rows: DataFrame, most: int, name: str) -> DataFrame:
-    S, bits = _w("universe", spark, sf_dir)
-    fitted = rows.select("event_id", B.scramble("event_id", min(bits, most)).alias("s"))
-    return match.run_to_end(match.stream_match(fitted, S, bits, 1), _named(name))
-
-
-@query("stream_match_all", f"""WITH {_strings('universe')}, {_scrambled('v', f'{_ALL}, e', 'event_id', 'least(e, w)', 'event_id')} SELECT a.event_id, a.s AS x, b.s AS y, {_DIST} AS dist FROM v a JOIN f b ON a.s <> b.s AND {_DIST} <= 1""")
-def stream_match_all(spark, sf_dir):
-    return _match_events(spark, sf_dir, match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir), "stream_match_all")
-
-
-@query("stream_match", f"""WITH {_strings('universe')}, {_scrambled('v', 'events, e WHERE event_id < 8192', 'event_id', 'least(e, 13)', 'event_id')} SELECT a.event_id, a.s AS x, b.s AS y, {_DIST} AS dist FROM v a JOIN f b ON a.s <> b.s AND {_DIST} <= 1""")
+@query("stream_match", f"""WITH {_strings('universe')}, {_scrambled('v', f'{_EVENTS}, e', 'event_id', 'least(e, w)', 'event_id')} SELECT a.event_id, a.s AS x, b.s AS y, {_DIST} AS dist FROM v a JOIN f b ON a.s <> b.s AND {_DIST} <= 1""")
 def stream_match(spark, sf_dir):
-    return _match_events(spark, sf_dir, match.event_stream(spark, sf_dir, 13), 13, "stream_match")
-
-
-def _stream_days(rows: DataFrame, name: str) -> DataFrame:
-    got = match.run_to_end(match.stream_window(rows), _named(name), mode="complete")
-    return got.select(F.unix_timestamp("start").alias("day"), "n")
-
-
-@query("stream_window_all", "SELECT epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY 1")
-def stream_window_all(spark, sf_dir):
-    return _stream_days(match.event_stream(spark, sf_dir), "stream_window_all")
+    S, bits = _w("universe", spark, sf_dir)
+    width = min(bits, tables.event_bits(spark, sf_dir))
+    fitted = match.event_stream(spark, sf_dir).select("event_id", B.scramble("event_id", width).alias("s"))
+    return match.run_to_end(match.stream_match(fitted, S, bits, 1), "stream-match")
 
 
-@query("stream_window", "SELECT epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events WHERE event_id < 8192 GROUP BY 1")
+@query("stream_window", "SELECT epoch(date_trunc('day', ts))::BIGINT AS day, count(*) AS n FROM events GROUP BY 1")
 def stream_window(spark, sf_dir):
-    return _stream_days(match.event_stream(spark, sf_dir, 13), "stream_window")
+    got = match.run_to_end(match.stream_window(match.event_stream(spark, sf_dir)), "stream-window", mode="complete")
+    return got.select(F.unix_timestamp("start").alias("day"), "n")
 
 
-@query("stream_pairs")
+@query("stream_pairs", _near_in_hour_sql(2))
 def stream_pairs(spark, sf_dir):
-    return match.run_to_end(match.stream_pairs(match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir), 2, gap="1 hour", late="365 days"), _named("stream_pairs"))
+    near = match.stream_pairs(match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir), 2, gap="1 hour", late="365 days")
+    return match.run_to_end(near, "stream-pairs").select("id_x", "id_y", "dist")
 
 
-@query("stream_sessions")
+@query("stream_sessions", """WITH g AS (SELECT event_type, ts, coalesce(ts > lag(ts) OVER w + INTERVAL 10 MINUTE, true) AS fresh FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)),
+s AS (SELECT event_type, ts, sum(fresh::INT) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM g)
+SELECT event_type, epoch_us(min(ts)) AS start, count(*) AS n FROM s GROUP BY event_type, session
+HAVING max(ts) + INTERVAL 10 MINUTE <= (SELECT max(ts) - INTERVAL 1 DAY FROM events)""")
 def stream_sessions(spark, sf_dir):
-    return match.run_to_end(match.stream_sessions(match.event_stream(spark, sf_dir)), _named("stream_sessions"))
+    """Sessions that the watermark has closed: the last day's are still open when the replay ends."""
+    got = match.run_to_end(match.stream_sessions(match.event_stream(spark, sf_dir), gap="10 minutes", late="1 day"), "stream-sessions")
+    return got.select("event_type", F.unix_micros("start").alias("start"), "n")
 
 
-def _parts_seen(rows: DataFrame, name: str) -> DataFrame:
-    got = match.run_to_end(match.stream_dedup(rows, 8, late="3650 days"), _named(name))
+@query("stream_dedup", f"WITH {_scrambled('v', _EVENTS, 'event_id', 'w')} SELECT count(DISTINCT s & 255) AS parts FROM v")
+def stream_dedup(spark, sf_dir):
+    got = match.run_to_end(match.stream_dedup(match.event_stream(spark, sf_dir), 8, late="3650 days"), "stream-dedup")
     return got.agg(F.count(F.lit(1)).alias("parts"))
 
 
-@query("stream_dedup_all", f"WITH {_scrambled('v', _ALL, 'event_id', 'w')} SELECT count(DISTINCT s & 255) AS parts FROM v")
-def stream_dedup_all(spark, sf_dir):
-    return _parts_seen(match.event_stream(spark, sf_dir), "stream_dedup_all")
+@query("stream_buckets", f"WITH {_scrambled('f', _EVENTS, 'event_id', 'w')} {_pairs(1)}")
+def stream_buckets(spark, sf_dir):
+    """Pairs through buckets that are kept for longer than the table lasts."""
+    stream, bits = match.event_stream(spark, sf_dir), tables.event_bits(spark, sf_dir)
+    return match.run_to_end(match.stream_buckets(stream, bits, 1, keep_ms=3650 * 86_400_000), "stream-buckets", state_store=match.ROCKS)
 
 
-@query("stream_dedup", f"WITH {_scrambled('v', 'events WHERE event_id < 8192', 'event_id', '13')} SELECT count(DISTINCT s & 255) AS parts FROM v")
-def stream_dedup(spark, sf_dir):
-    return _parts_seen(match.event_stream(spark, sf_dir, 13), "stream_dedup")
+# runs that the model forbids
+
+
+@query("ball_limits", """WITH v AS (SELECT n, d, n * (SELECT sum(factorial(24) / (factorial(k::INTEGER) * factorial((24 - k)::INTEGER))) FROM range(d + 1) r(k)) AS emitted FROM (VALUES (1048576), (2097152), (4194304)) s(n), range(1, 7) t(d))
+SELECT n::BIGINT AS n, d::INT AS d, emitted::BIGINT AS emitted, emitted > 1e11 AS refused FROM v""")
+def ball_limits(spark, sf_dir):
+    """Full balls on the 24-bit sets under a cap of 1e11 records: where no result is to be had."""
+    weights = planner.Weights(most_emitted=1e11)
+    rows = [(n, d, int(cost.emissions("ball_full", n, 24, d)), planner.refused("ball_full", n, 24, d, weights)) for n in (1 << 20, 1 << 21, 1 << 22) for d in range(1, 7)]
+    return spark.createDataFrame(rows, "n long, d int, emitted long, refused boolean")
 
 
 @query("guarded_ball")
@@ -819,24 +782,167 @@ def model_ratio(spark, sf_dir):
         "anchors": lambda d: joins.anchor_members(S, tables.anchors_from_range(spark, bits, m), bits, d),
     }
     out = [records[method](d).agg(F.lit(method).alias("method"), F.lit(d).alias("d"), (F.count(F.lit(1)) / F.lit(float(cost.emissions(method, n, bits, d, J=4, m=m)))).alias("ratio")) for method, d in _RATIO]
-    for more in out[1:]:
-        out[0] = out[0].unionByName(more)
-    return out[0]
+    return _union(out)
+
+
+@query("pruning_gain", f"""WITH {_strings('universe')}, n AS (SELECT s % 4 AS h, count(*) AS n FROM f GROUP BY 1), c AS (SELECT a.h AS hi, b.h AS hj, a.n AS ni, b.n AS nj FROM n a JOIN n b ON a.h <= b.h),
+g AS (SELECT sum(CASE WHEN hi = hj THEN ni * (ni - 1) // 2 ELSE ni * nj END) AS cut, sum(CASE WHEN hi = hj THEN ni * (ni - 1) // 2 ELSE (ni + nj) * (ni + nj - 1) // 2 END) AS whole FROM c)
+SELECT 'grid' AS method, round(1 - cut / whole, 6) AS saved FROM g UNION ALL SELECT 'ball_full', round((e + e * (e - 1) // 2) / 2 / (1 + e + e * (e - 1) // 2), 6) FROM e""")
+def pruning_gain(spark, sf_dir):
+    """Share of the comparisons that the pruned grid saves (side 4), and of the records that one-sided balls save (d = 2)."""
+    S, bits = _w("universe", spark, sf_dir)
+    by = measure.grid_comparisons(S, 4, F.pmod("s", F.lit(4))).groupBy().pivot("variant", ["pruned", "unpruned"]).agg(F.first("comparisons"))
+    grid = by.select(F.lit("grid").alias("method"), F.round(1 - F.col("pruned") / F.col("unpruned"), 6).alias("saved"))
+    sent = joins.ball_records(S, bits, 2).agg(F.count(F.when(F.col("key") <= F.col("s"), 1)).alias("kept"), F.count(F.lit(1)).alias("all"))
+    return grid.unionByName(sent.select(F.lit("ball_full").alias("method"), F.round(1 - F.col("kept") / F.col("all"), 6).alias("saved")))
+
+
+METHODS = ("grid_pruned", "ball_full_one_sided", "ball_half", "pieces", "anchors")
+_PHASES = "workload string, bits int, n long, method string, d int, map_ms double, shuffle_ms double, reduce_ms double, total_ms double, wall_s double, shuffle_records long, shuffle_bytes long, cpu_share double, bytes_per_second double, peak_bytes_per_second double"
+_MEASURED: dict[tuple[str, str], list[tuple]] = {}
+
+
+def _measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every method by distance on the universe and two of its wider subsets, run once a session and table folder."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _MEASURED:
+        name = "spark.sql.autoBroadcastJoinThreshold"
+        old, e, rows = spark.conf.get(name), tables.base_bits(spark, sf_dir), []
+        spark.conf.set(name, "-1")  # membership in sets this small would never be shuffled
+        try:
+            for w in (WORKLOADS[n] for n in ("universe", "mid_1", "mid_2")):
+                S, n = w.strings(spark, sf_dir, e), w.n(e)
+                for method in METHODS:
+                    for d in range(1, min(3, w.distances(e)[-1]) + 1):
+                        pairs = planner.fuzzy_join(S, w.bits(e), d, method)
+                        seen = measure.run_phases(spark, lambda p=pairs: p.write.format("noop").mode("overwrite").save())
+                        rows.append((w.name, w.bits(e), n, method, d, *(seen[c] for c in ("map_ms", "shuffle_ms", "reduce_ms", "total_ms", "wall_s")), int(seen["shuffle_records"]), int(seen["shuffle_bytes"]), seen["cpu_ms"] / max(seen["total_ms"], 1.0), seen["shuffle_bytes"] / max(seen["wall_s"], 1e-9), seen["peak_bytes_per_second"]))
+        finally:
+            spark.conf.set(name, old)
+        _MEASURED[key] = rows
+    return spark.createDataFrame(_MEASURED[key], _PHASES)
 
 
 @query("phase_times")
 def phase_times(spark, sf_dir):
-    """Map, shuffle and reduce time, bytes, CPU share and write rate of every method by distance."""
+    """Map, shuffle and reduce time, bytes and CPU share of every method by workload and distance."""
+    return _measured(spark, sf_dir)
+
+
+@query("disk_rate")
+def disk_rate(spark, sf_dir):
+    """Mean and peak rate of shuffle writing, and CPU time over run time, by method."""
+    return _measured(spark, sf_dir).groupBy("method").agg(F.avg("bytes_per_second").alias("mean_rate"), F.max("peak_bytes_per_second").alias("peak_rate"), F.avg("cpu_share").alias("cpu_share"))
+
+
+@query("shape")
+def shape(spark, sf_dir):
+    """Correlation of map time with records over the distances, by method."""
+    return measure.shape(_measured(spark, sf_dir).filter("workload = 'mid_2'").withColumn("records", F.col("shuffle_records").cast("double")), "map_ms", "records")
+
+
+@query("measured_crossover")
+def measured_crossover(spark, sf_dir):
+    """Smallest distance at which a method's measured time exceeds the grid's."""
+    return measure.crossover(_measured(spark, sf_dir), "total_ms", by=("workload",))
+
+
+@query("measured_growth")
+def measured_growth(spark, sf_dir):
+    """Measured time over that of half the strings of the same width, and over that of the distance before."""
+    runs = _measured(spark, sf_dir)
+    by_n = measure.growth(runs.filter("bits > 0 and workload <> 'universe'"), "total_ms", "n", ("method", "d")).select("method", F.lit("n").alias("over"), "workload", "d", "ratio")
+    by_d = measure.growth(runs, "total_ms", "d", ("method", "workload")).select("method", F.lit("d").alias("over"), "workload", "d", "ratio")
+    return by_n.unionByName(by_d).filter("ratio is not null")
+
+
+@query("measured_skyline")
+def measured_skyline(spark, sf_dir):
+    """Methods that no other beats in both records and reduce time, by workload and distance."""
+    found = measure.skyline(_measured(spark, sf_dir), ("workload", "d"), ("shuffle_records", "reduce_ms"))
+    return found.select("workload", "d", "method", "shuffle_records", "reduce_ms")
+
+
+@query("compression_effect")
+def compression_effect(spark, sf_dir):
+    """Shuffle bytes and phase times with and without compression, each in a session of its own."""
+    lines = [line for on in ("true", "false") for line in experiments.apart(sf_dir, "2", on, "mid_2", "2")]
+    rows = [(x["method"], x["d"], x["compress"] == "true", int(x["shuffle_bytes"]), x["map_ms"], x["shuffle_ms"], x["reduce_ms"]) for x in lines if "method" in x and not x.get("refused")]
+    return spark.createDataFrame(rows, "method string, d int, compressed boolean, shuffle_bytes long, map_ms double, shuffle_ms double, reduce_ms double")
+
+
+# more of the relational surface
+
+
+def _piece_sides(spark, sf_dir, d: int = 1):
     S, bits = _w("mid_1", spark, sf_dir)
-    rows, name = [], "spark.sql.autoBroadcastJoinThreshold"
-    old = spark.conf.get(name)
-    spark.conf.set(name, "-1")  # tables this small would never be shuffled
-    try:
-        for method in ("grid_pruned", "ball_full_one_sided", "ball_half", "pieces", "anchors"):
-            for d in (1, 2, 3):
-                pairs = planner.fuzzy_join(S, bits, d, method)
-                seen = measure.run_phases(spark, lambda p=pairs: p.write.format("noop").mode("overwrite").save())
-                rows.append((method, d, seen["map_ms"], seen["shuffle_ms"], seen["reduce_ms"], seen["total_ms"], int(seen["shuffle_records"]), int(seen["shuffle_bytes"]), seen["cpu_ms"] / max(seen["total_ms"], 1.0), seen["shuffle_bytes"] / max(seen["wall_s"], 1e-9)))
-    finally:
-        spark.conf.set(name, old)
-    return spark.createDataFrame(rows, "method string, d int, map_ms double, shuffle_ms double, reduce_ms double, total_ms double, shuffle_records long, shuffle_bytes long, cpu_share double, bytes_per_second double")
+    records = joins.piece_records(S, bits, d)
+    near = (F.col("x") < F.col("y")) & (B.distance("x", "y") <= d) & joins.first_match(bits, d)
+    return records.withColumnRenamed("s", "x"), records.withColumnRenamed("s", "y"), near
+
+
+for _name, _hint in {"join_merge": "merge", "join_shuffled_hash": "shuffle_hash"}.items():
+
+    def _hinted(spark, sf_dir, hint=_hint):
+        a, b, near = _piece_sides(spark, sf_dir)
+        return a.join(b.hint(hint), ["i", "k"]).filter(near).select("x", "y", B.distance("x", "y").alias("dist"))
+
+    query(_name, pairs_sql("mid_1", 1))(_hinted)
+
+
+@query("join_cartesian", pairs_sql("universe", 1))
+def join_cartesian(spark, sf_dir):
+    """Every pair through a cartesian product, the plan of sets too large for a broadcast that have no key."""
+    S, _ = _w("universe", spark, sf_dir)
+    a, b = S.withColumnRenamed("s", "x"), S.withColumnRenamed("s", "y").hint("shuffle_replicate_nl")
+    return a.join(b, (F.col("x") < F.col("y")) & (B.distance("x", "y") <= 1)).select("x", "y", B.distance("x", "y").alias("dist"))
+
+
+@query("subqueries", _on_orders(2, f"SELECT s, (SELECT max(dist) FROM p) AS most FROM f WHERE EXISTS (SELECT 1 FROM ({_ENDS}) q WHERE q.s = f.s AND q.dist = 1) AND s NOT IN (SELECT x FROM p WHERE dist = 2)"))
+def subqueries(spark, sf_dir):
+    """Correlated EXISTS, NOT IN and a scalar subquery over registered pairs."""
+    bits = tables.order_bits(spark, sf_dir) + 4
+    S = tables.every_order(spark, sf_dir, bits)
+    S.createOrReplaceTempView("order_strings")
+    planner.register_pairs("order_pairs", S, bits, 2, "pieces")
+    ends = "(SELECT x AS s, dist FROM order_pairs UNION ALL SELECT y, dist FROM order_pairs)"
+    return spark.sql(f"SELECT s, (SELECT max(dist) FROM order_pairs) AS most FROM order_strings f WHERE EXISTS (SELECT 1 FROM {ends} q WHERE q.s = f.s AND q.dist = 1) AND s NOT IN (SELECT x FROM order_pairs WHERE dist = 2)")
+
+
+@query("sample_estimate", "SELECT 'mid_2' AS workload, true AS near_truth")
+def sample_estimate(spark, sf_dir):
+    """Pairs of a seeded sample of the strings, scaled up, against the pairs of all of them."""
+    S, bits = _w("mid_2", spark, sf_dir)
+    share = 0.5
+    part = joins.piece_join(keep(S.sample(share, 11), "sampled"), bits, 3).agg((F.count(F.lit(1)) / share**2).alias("guess"))
+    whole = joins.piece_join(S, bits, 3).agg(F.count(F.lit(1)).alias("n"))
+    return part.crossJoin(whole).select(F.lit("mid_2").alias("workload"), (F.abs(F.col("guess") / F.col("n") - 1) < 0.3).alias("near_truth"))  # a row each
+
+
+@query("neighbour_maps", _on_orders(2, f"""SELECT s, '{{' || string_agg('"' || dist || '":' || n, ',' ORDER BY dist) || '}}' AS by_dist, sum(n)::BIGINT AS degree FROM (SELECT s, dist, count(*) AS n FROM ({_ENDS}) GROUP BY s, dist) GROUP BY s"""))
+def neighbour_maps(spark, sf_dir):
+    """Neighbours by distance as a map, written as JSON."""
+    pairs = _orders(spark, sf_dir)[1]
+    ends = pairs.select(F.col("x").alias("s"), "dist").unionByName(pairs.select(F.col("y").alias("s"), "dist"))
+    by = ends.groupBy("s", "dist").agg(F.count(F.lit(1)).alias("n")).groupBy("s").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct(F.col("dist").cast("string").alias("key"), "n")))).alias("m"))
+    return by.select("s", F.to_json("m").alias("by_dist"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda a, v: a + v).alias("degree"))
+
+
+@query("bucket_statistics", f"WITH {_strings('mid_1')}, {_masks_sql(4, 4)}, p AS (SELECT i::INT AS i, s & mask AS k, count(*) AS size FROM f, masks GROUP BY ALL) SELECT round(quantile_cont(size, 0.9), 6) AS p90, round(stddev_samp(size), 6) AS spread, round(corr(size, i), 6) AS by_piece, max(size)::BIGINT AS largest FROM p")
+def bucket_statistics(spark, sf_dir):
+    S, bits = _w("mid_1", spark, sf_dir)
+    profile = measure.bucket_profile(joins.piece_records(S, bits, 3), ["i", "k"])
+    return profile.agg(F.round(F.percentile("size", 0.9), 6).alias("p90"), F.round(F.stddev_samp("size"), 6).alias("spread"), F.round(F.corr("size", "i"), 6).alias("by_piece"), F.max("size").alias("largest"))
+
+
+@query("approximate_distinct", _on_orders(2, "SELECT count(DISTINCT x) AS strings, true AS near_truth FROM p"))
+def approximate_distinct(spark, sf_dir):
+    found = _orders(spark, sf_dir)[1].agg(F.countDistinct("x").alias("strings"), F.approx_count_distinct("x", 0.02).alias("guess"))
+    return found.select("strings", (F.abs(F.col("guess") / F.col("strings") - 1) < 0.1).alias("near_truth"))
+
+
+@query("ranked_distances", _on_orders(3, "SELECT dist, n, (dense_rank() OVER (ORDER BY n))::INT AS place, (ntile(2) OVER (ORDER BY dist))::INT AS half, lead(n) OVER (ORDER BY dist) AS next FROM (SELECT dist, count(*) AS n FROM p GROUP BY dist)"))
+def ranked_distances(spark, sf_dir):
+    by = histogram(spark, sf_dir)  # a row a distance
+    line = W.orderBy("dist")
+    return by.select("dist", "n", F.dense_rank().over(W.orderBy("n")).alias("place"), F.ntile(2).over(line).alias("half"), F.lead("n").over(line).alias("next"))

@@ -14,18 +14,13 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def base_bits(spark: SparkSession, sf_dir: str) -> int:
-    """Exponent e of the scaled workloads: four times 2^e strings fit the keys of ``orders``."""
+    """Exponent e of the scaled workloads: four times 2^e strings are no more than the rows of ``orders``."""
     return (load(spark, sf_dir, "orders").count() // 4).bit_length() - 1
 
 
-def dense(spark: SparkSession, sf_dir: str, bits: int) -> DataFrame:
-    """The whole universe of b-bit strings, from the dense order keys."""
-    return load(spark, sf_dir, "orders").filter(F.col("o_orderkey") < (1 << bits)).select(F.col("o_orderkey").alias("s"))
-
-
-def subset(spark: SparkSession, sf_dir: str, bits: int, n: int) -> DataFrame:
-    """n distinct scrambled strings of b bits."""
-    return load(spark, sf_dir, "orders").filter(F.col("o_orderkey") < n).select(B.scramble("o_orderkey", bits).alias("s"))
+def random_subset(spark: SparkSession, bits: int, n: int) -> DataFrame:
+    """n distinct strings of b bits: the scramble of the first n numbers."""
+    return spark.range(n).select(B.scramble("id", bits).alias("s"))
 
 
 def order_bits(spark: SparkSession, sf_dir: str) -> int:
@@ -51,16 +46,9 @@ def event_bits(spark: SparkSession, sf_dir: str) -> int:
     return max(13, int(most or 0).bit_length())
 
 
-def events(spark: SparkSession, sf_dir: str, bits: int | None = None) -> DataFrame:
-    """Scrambled ids of all events with time and type; the time is a timestamp, as watermarks need.
-
-    Given ``bits`` keep the ids below 2^bits only, as the twins of the 13-bit queries do.
-    """
-    own = load(spark, sf_dir, "events")
-    if bits is None:
-        bits = event_bits(spark, sf_dir)
-    else:
-        own = own.filter(F.col("event_id") < (1 << bits))
+def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scrambled ids of all events with time and type; the time is a timestamp, as watermarks need."""
+    own, bits = load(spark, sf_dir, "events"), event_bits(spark, sf_dir)
     return own.select("event_id", B.scramble("event_id", bits).alias("s"), F.col("ts").cast("timestamp").alias("ts"), "event_type")
 
 
@@ -147,3 +135,8 @@ def pairs_to_ids(pairs: DataFrame, rows: DataFrame, id_: str = "id", include_equ
 def write_pairs(pairs: DataFrame, path: str) -> None:
     """Pairs as parquet, a folder for each distance."""
     pairs.write.partitionBy("dist").parquet(path)
+
+
+def write_bucketed(pairs: DataFrame, table: str, buckets: int) -> None:
+    """Pairs as a table that is bucketed and sorted by x: joins on x need no exchange of it."""
+    pairs.write.bucketBy(buckets, "x").sortBy("x").saveAsTable(table)

@@ -150,11 +150,49 @@ def test_plans(spark):
         df.collect()
         return df._jdf.queryExecution().executedPlan().toString()
 
-    pieces = plan(joins.piece_join(S, 8, 1))
-    assert "Cartesian" not in pieces and "NestedLoop" not in pieces
+    for df in (joins.piece_join(S, 8, 1), joins.piece_join(S, 8, 1, hot=4), joins.grid_join(S, 8, 1), joins.ball_half_join(S, 8, 2), joins.code_join(S, 8)):
+        shown = plan(df)
+        assert "Cartesian" not in shown and "NestedLoop" not in shown.replace("BroadcastNestedLoopJoin BuildRight, Cross", "")
+        assert "SortMergeJoin" in shown and "REPARTITION_BY_NUM" in shown  # records are dealt out, not broadcast
+    assert "ReusedExchange" in plan(joins.piece_join(S, 8, 1))
     assert "CollectMetrics" in plan(joins.ball_full_join(S, 8, 1, one_sided=False))
 
 
+def test_tasks_follow_comparisons(spark):
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    most = max(least, joins.TASKS_PER_CORE * spark.sparkContext.defaultParallelism)
+    assert joins.tasks(spark, 0) == least and joins.tasks(spark, 1e15) == most
+    assert joins.tasks(spark, (least + 1) * joins.TASK_COMPARISONS) == min(most, least + 1)
+
+
+def test_hot_buckets_are_cut_whatever_the_sample(spark, monkeypatch):
+    """One piece that most strings share, its bucket found in all of the records or in a sample of them."""
+    values = [(7 << 8) | v for v in range(250)] + random.Random(4).sample(range(1 << 11), 100)
+    S = strings(spark, sorted(set(values)))
+    total, buckets = joins.hot_buckets(joins.piece_records(S, 11, 2), None, 64)
+    assert buckets.agg({"side": "max"}).first()[0] >= 4 and total > 250 * 250
+    for counted in (1 << 22, 150):
+        monkeypatch.setattr(joins, "COUNTED", counted)
+        assert rows(joins.piece_join(S, 11, 2, hot=64)) == brute(values, 2)
+
+
+def test_front_door_drops_repeats(spark):
+    S = strings(spark, [3, 3, 1, None, 1, 9])
+    for method in ("auto", "pieces", "grid_pruned", "ball_half", "ball_full", "reference"):
+        assert rows(planner.fuzzy_join(S, 4, 1, method)) == brute([3, 1, 9], 1)
+    assert rows(planner.fuzzy_join(S, 4, 1, other=S)) == [(x, y, (x ^ y).bit_count()) for x in (1, 3, 9) for y in (1, 3, 9) if (x ^ y).bit_count() <= 1]
+
+
+def test_scratch_tables_go_with_their_call(spark):
+    import os
+
+    from bitjoin.sources import storage
+
+    folder = storage.application_dir(spark)
+    connected_components(spark.createDataFrame([(1, 2)], "x long, y long")).count()
+    assert not [f for f in os.listdir(folder) if "call" in f or f.startswith("stars")]
+
+
 def test_planner():
     assert planner.choose(1 << 22, 24, 6)[0] == "pieces"
     assert planner.choose(1 << 30, 62, 3)[1]["parts"] > 4
@@ -192,5 +230,8 @@ def test_sources(spark, tmp_path):
         assert sorted(r.s for r in tables.read_bits(spark, str(tmp_path / kind), kind).collect()) == [1, 5, 9]
     S.select(B.bits_to_string("s", 6)).coalesce(1).write.text(str(tmp_path / "text"))
     assert sorted(r.s for r in tables.read_bits(spark, str(tmp_path / "text"), "text").collect()) == [1, 5, 9]
+    tables.write_bucketed(joins.piece_join(strings(spark, CHAIN), 4, 2), "bucketed_pairs", 4)
+    assert spark.table("bucketed_pairs").count() == 7
+    spark.sql("DROP TABLE bucketed_pairs")
     tables.write_pairs(joins.piece_join(strings(spark, CHAIN), 4, 2), str(tmp_path / "pairs"))
     assert spark.read.parquet(str(tmp_path / "pairs")).filter("dist = 1").count() == 4

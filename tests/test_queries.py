@@ -10,7 +10,7 @@ import __spark_entry__ as entry
 from bitjoin import queries as library
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["piece_positional_universe", "piece_combination", "grid_copies", "grid_comparisons", "ball_half_equidistant", "anchor_coverage", "code_words", "near_documents", "near_vectors_62", "two_set_leak", "clusters", "asof_events", "stream_match", "udtf_ball", "skyline", "distance_sweep_wide"]
+NAMES = ["piece_positional_universe", "piece_combination", "grid_copies", "grid_comparisons", "ball_half_equidistant", "anchor_coverage", "code_words", "near_documents", "near_vectors_62", "two_set_leak", "clusters", "udtf_ball", "skyline", "distance_sweep_wide", "nearest_k", "outer_payload", "multiway", "sql_view", "ball_limits", "pruning_gain", "join_merge", "join_shuffled_hash", "join_cartesian", "subqueries", "sample_estimate", "neighbour_maps", "bucket_statistics", "approximate_distinct", "ranked_distances"]
 
 
 @pytest.fixture(scope="module")
@@ -43,3 +43,8 @@ def test_query_equals_its_twin(spark, duck, name):
 def test_contract(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert entry.entry(spark).count() == 4608  # 8-bit universe, distance 2
+
+
+def test_no_query_reads_a_part_of_its_table(spark):
+    assert library.QUERIES["outer_payload"](spark, SF).count() == 1_500
+    assert library.QUERIES["window_events"](spark, SF).agg({"n": "sum"}).first()[0] == 1_000

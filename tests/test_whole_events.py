@@ -18,7 +18,7 @@ def test_sources_keep_every_event(spark):
     assert got.distinct().count() == 10_000
 
 
-@pytest.mark.parametrize("name", ["interval_events_all", "asof_events_all", "window_events_all", "stream_match_all", "stream_window_all", "stream_dedup_all", "interval_events", "window_events", "stream_window"])
+@pytest.mark.parametrize("name", ["interval_events", "asof_events", "window_events", "stream_match", "stream_window", "stream_dedup", "stream_pairs", "stream_sessions", "stream_buckets"])
 def test_events_equal_their_twins(spark, name):
     con = duckdb.connect()
     for table in ("events", "orders"):
@@ -26,12 +26,3 @@ def test_events_equal_their_twins(spark, name):
     got, wanted = library.QUERIES[name](spark, SF), con.sql(library.ORACLES[name])
     assert sorted(got.columns) == sorted(wanted.columns)
     assert canon(got.columns, [tuple(r) for r in got.collect()]) == canon(wanted.columns, wanted.fetchall())
-
-
-def test_stream_pairs_equal_the_whole_batch(spark):
-    rows = tables.events(spark, SF)
-    a, b = (rows.select(*(rows[c].alias(f"{c}_{n}") for c in ("event_id", "s", "ts"))) for n in "xy")
-    near = "event_id_x <> event_id_y AND ts_y >= ts_x AND ts_y <= ts_x + INTERVAL 1 HOUR AND bit_count(s_x ^ s_y) <= 2"
-    wanted = a.crossJoin(b).filter(near).select("event_id_x", "event_id_y")
-    got = library.QUERIES["stream_pairs"](spark, SF).select("id_x", "id_y")
-    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, wanted.collect()))
