@@ -3,12 +3,15 @@
 Two documents with similarity 0.8 agree in 51 of 64 coordinates on average, and in fewer than 32 with a chance
 of about 1e-8.  Documents are posted under coordinate-value pairs.  Of two documents that agree in 32 of 64
 coordinates, each has one of the common ones among its first 33 in any fixed order (prefix), so the other 31
-are skipped; values that a sample shows to be frequent come last in that order, which only shortens lists.
+lists are skipped; values that a sample shows to be frequent come last in that order, which only shortens lists.
+The collisions of two members of a list are counted over all coordinates, in the list itself and in the first
+list that both are on only: merging the lists of a document would send every pair of every list through a shuffle.
 
 Equal sets are one class from the start.  In each posting list every class meets the list's least one first;
 what these links connect is not compared again.  Lists that still hold several components are compared by
-collision counts of whole signatures, and the classes that pass meet on full sets, inside the list, where a
-class stops at its first link to a component.  So no link is lost and no list is spelled out as pairs.
+collision counts, first of short sketches and then of whole signatures, and the classes that pass meet on full
+sets, inside the list, where a class stops at its first link to a component.  So no link is lost and no list is
+spelled out as pairs.  Lists are cut into cells of a bounded number of classes, and of bytes of their sets.
 
 Edge cases: documents without words have no shingle, are their own component and kept; fewer words than a
 shingle has are one shingle; a null doc_id links nothing and is not kept; repeated doc_ids are one document
@@ -17,29 +20,58 @@ with the links of all its rows.
 
 from __future__ import annotations
 
+import math
+from dataclasses import dataclass
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitjoin.llm.shared import keep, ship, small_or_shuffled
-from bitjoin.llm.spans import LOWER, SpanHash, blocks, byte_hash, mix, words_of
+from bitjoin.llm.shared import keep, ship, small_or_shuffled, written
+from bitjoin.llm.spans import LOWER, SpanHash, blocks, mix, span_values, words_of
 from bitjoin.operators.components import connected_components
 
-COORDINATES, AGREE = 64, 32
-#: The low bytes of the first coordinates; similar documents agree in 7 of 24 but for a chance of about 1e-8.
-SKETCH, SKETCH_AGREE = 24, 7
-PREFIX = COORDINATES - AGREE + 1
-#: A posting list of more classes is cut into a triangle of cells, so that none has more than this.
-CELL = 16384
+#: Coordinates of a signature, and those whose low bytes make its sketch.
+COORDINATES, SKETCH = 64, 24
+#: Chances to miss a pair at the threshold by its signature and by its sketch.
+MISSES = 2e-8, 2e-8
+#: A posting list of more classes is cut into a triangle of cells, and so are those that still meet by the bytes of their sets.
+CELL, SET_BYTES = 2048, 32 << 20
 _FACTORS = mix(np.arange(1, COORDINATES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
+@dataclass(frozen=True)
+class Match:
+    """What two documents at the threshold have in common: coordinates, and equal bytes of the sketch."""
+
+    percent: int
+    agree: int
+    sketch: int
+
+    @classmethod
+    def at(cls, percent: int) -> Match:
+        def least(n: int, miss: float) -> int:
+            p, below, k = percent / 100, 0.0, 0
+            while k < n and (below := below + math.comb(n, k) * p**k * (1 - p) ** (n - k)) <= miss:
+                k += 1
+            return k
+
+        agree, sketch = least(COORDINATES, MISSES[0]), least(SKETCH, MISSES[1])
+        if not agree:
+            raise ValueError(f"{COORDINATES} coordinates cannot tell pairs at {percent} percent")
+        return cls(percent, agree, sketch)
+
+    @property
+    def prefix(self) -> int:
+        return COORDINATES - self.agree + 1
+
+
 def shingles(data: np.ndarray, offs: np.ndarray, width: int):
     """Distinct shingle hashes of every row, ascending, and the first of each row (one more than rows)."""
     s, e, first = words_of(data, offs)
-    word = byte_hash(LOWER[data])(s, e)
+    word = span_values(LOWER[data], s, e)
     n = np.diff(first)
     many = np.maximum(np.where(n > 0, 1, 0), n - width + 1)
     rows = np.repeat(np.arange(len(n)), many)
@@ -98,7 +130,7 @@ def _ranks(keys: np.ndarray, frequent: np.ndarray, counts: np.ndarray) -> np.nda
     return (cost.astype(np.uint64) << np.uint64(48)) | (mix(keys) >> np.uint64(16))
 
 
-def _postings(frequent: np.ndarray, counts: np.ndarray):
+def _postings(prefix: int, frequent: np.ndarray, counts: np.ndarray):
     """The first coordinates of each class in the fixed order."""
 
     def run(batches):
@@ -106,9 +138,9 @@ def _postings(frequent: np.ndarray, counts: np.ndarray):
             if not len(batch):
                 continue
             keys = _keys(_matrix(batch.column("sig").to_pylist()))
-            first = np.argsort(_ranks(keys, frequent, counts), axis=1, kind="stable")[:, :PREFIX]
+            first = np.argsort(_ranks(keys, frequent, counts), axis=1, kind="stable")[:, :prefix]
             posted = np.take_along_axis(keys, first, 1)
-            yield pa.RecordBatch.from_arrays([pa.array(posted.reshape(-1).view(np.int64)), batch.column("rep").take(pa.array(np.repeat(np.arange(len(batch)), PREFIX)))], names=["key", "rep"])
+            yield pa.RecordBatch.from_arrays([pa.array(posted.reshape(-1).view(np.int64)), batch.column("rep").take(pa.array(np.repeat(np.arange(len(batch)), prefix)))], names=["key", "rep"])
 
     return run
 
@@ -124,11 +156,14 @@ def _linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * both >= percent * (len(a) + len(b) - both)
 
 
-def _agree(batches):
-    for batch in batches:
-        if len(batch):
-            hits = (_matrix(batch.column("sig_x").to_pylist()) == _matrix(batch.column("sig_y").to_pylist())).sum(1) >= AGREE
-            yield batch.select(["x", "y"]).filter(pa.array(hits))
+def _agree(least: int):
+    def run(batches):
+        for batch in batches:
+            if len(batch):
+                hits = (_matrix(batch.column("sig_x").to_pylist()) == _matrix(batch.column("sig_y").to_pylist())).sum(1) >= least
+                yield batch.select(["x", "y"]).filter(pa.array(hits))
+
+    return run
 
 
 def _confirm(percent: int):
@@ -148,16 +183,16 @@ class _List:
         here = np.array([group["key"].iloc[0]], np.int64).view(np.uint64)
         self.before = _ranks(_keys(self.coded), frequent, counts) < _ranks(here, frequent, counts)
 
-    def near(self, rows: np.ndarray, percent: int) -> np.ndarray:
+    def near(self, rows: np.ndarray, match: Match) -> np.ndarray:
         """For some rows and all: in different components, alike in size, enough collisions, none of them before."""
         out = self.part[rows][:, None] != self.part[None, :]
-        out &= 100 * np.minimum(self.size[rows][:, None], self.size[None, :]) >= percent * np.maximum(self.size[rows][:, None], self.size[None, :])
+        out &= 100 * np.minimum(self.size[rows][:, None], self.size[None, :]) >= match.percent * np.maximum(self.size[rows][:, None], self.size[None, :])
         at, to = np.nonzero(out)
         hit = np.zeros(len(at), bool)
         for k in range(0, len(at), 1 << 16):
             i, j = rows[at[k : k + (1 << 16)]], to[k : k + (1 << 16)]
             same = self.coded[i] == self.coded[j]
-            hit[k : k + (1 << 16)] = (same.sum(1) >= AGREE) & ~(same & self.before[i]).any(1)
+            hit[k : k + (1 << 16)] = (same.sum(1) >= match.agree) & ~(same & self.before[i]).any(1)
         out[at, to] = hit
         return out
 
@@ -187,7 +222,7 @@ def _turns(table: pa.Table) -> np.ndarray:
     return out
 
 
-def _suspects(percent: int, order: tuple[np.ndarray, np.ndarray] | None):
+def _suspects(match: Match, order: tuple[np.ndarray, np.ndarray] | None):
     """Of each list: the classes that collide often enough with a class of another component.
 
     Without an order, sketches are compared; with it, whole signatures, each pair in its first common list.
@@ -200,9 +235,9 @@ def _suspects(percent: int, order: tuple[np.ndarray, np.ndarray] | None):
             past = at - np.maximum.accumulate(np.where(new, at, 0))
             part, size = table.column("comp").to_numpy(), table.column("n_shingles").to_numpy()
             if order is None:
-                coded, least, before = np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(-1, SKETCH), SKETCH_AGREE, None
+                coded, least, before = np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(-1, SKETCH), match.sketch, None
             else:
-                coded, least = _matrix(table.column("code").to_pylist()), AGREE
+                coded, least = _matrix(table.column("code").to_pylist()), match.agree
                 before = _ranks(_keys(coded), *order) < _ranks(table.column("key").to_numpy().view(np.uint64), *order)[:, None]
             hit = np.zeros(len(table), bool)
             upto = np.concatenate([[0], np.cumsum(past)])
@@ -212,7 +247,7 @@ def _suspects(percent: int, order: tuple[np.ndarray, np.ndarray] | None):
                 many = past[k:stop]
                 i = np.repeat(at[k:stop], many)
                 j = np.repeat(at[k:stop] - many, many) + np.arange(len(i)) - np.repeat(np.cumsum(many) - many, many)
-                near = (part[i] != part[j]) & (100 * np.minimum(size[i], size[j]) >= percent * np.maximum(size[i], size[j]))
+                near = (part[i] != part[j]) & (100 * np.minimum(size[i], size[j]) >= match.percent * np.maximum(size[i], size[j]))
                 i, j = i[near], j[near]
                 for b in range(0, len(i), 1 << 15):
                     p, q = i[b : b + (1 << 15)], j[b : b + (1 << 15)]
@@ -228,7 +263,7 @@ def _suspects(percent: int, order: tuple[np.ndarray, np.ndarray] | None):
     return run
 
 
-def _settle(percent: int, frequent: np.ndarray, counts: np.ndarray):
+def _settle(match: Match, frequent: np.ndarray, counts: np.ndarray):
     """Of one list: a link for each two components that have one, found on full sets.
 
     An index of the list's shingles gives the sizes of all intersections of a class at once.
@@ -250,13 +285,13 @@ def _settle(percent: int, frequent: np.ndarray, counts: np.ndarray):
 
         xs, ys = [], []
         for i in range(1, len(rep)):
-            near = classes.near(np.array([i]), percent)[0, :i]
+            near = classes.near(np.array([i]), match)[0, :i]
             if not near.any():
                 continue
             low, high = np.searchsorted(flat, sets[i], "left"), np.searchsorted(flat, sets[i], "right")
             n = high - low
             both = np.bincount(owner[np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)], minlength=len(rep))[:i]
-            for j in np.flatnonzero(near & (100 * both >= percent * (size[:i] + size[i] - both))).tolist():
+            for j in np.flatnonzero(near & (100 * both >= match.percent * (size[:i] + size[i] - both))).tolist():
                 if top(part[i]) != top(part[j]):
                     root[top(part[i])] = top(part[j])
                     xs.append(rep[i])
@@ -270,14 +305,20 @@ def _by_list(rows: DataFrame, code: str) -> DataFrame:
     return rows.select("key", "i", "j", "rep", "comp", "n_shingles", F.col(code).alias("code")).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample: int = 4096) -> DataFrame:
-    """One row per document: doc_id, n_shingles, class_id, component_id, kept.
+def _triangle(side: str, place: str) -> str:
+    """SQL of the cells of a triangle of ``side`` rows that the class in ``place`` is on."""
+    return f"transform(sequence(0, {side} - 1), o -> struct(least(o, {place}) as i, greatest(o, {place}) as j))"
+
+
+@written("neardup")
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample: int = 4096, set_bytes: int = SET_BYTES) -> DataFrame:
+    """One row per row: doc_id, n_shingles, class_id, component_id, kept.
 
     ``sample`` classes tell which coordinate values are frequent; that order is an aid to speed and any order
     gives the same links.
     """
-    spark = docs.sparkSession
-    ship(spark)
+    ship(docs.sparkSession)
+    match = Match.at(percent)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = keep(texts.mapInArrow(_signatures(width), "doc_id long, n_shingles long, h1 long, h2 long, sig binary, sketch binary"), "signatures")
     equal = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("class_id"))
@@ -288,14 +329,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     seen = classes.orderBy(F.xxhash64("rep")).limit(sample).select("sig").collect()
     values, many = np.unique(_keys(_matrix([bytes(r[0]) for r in seen])).reshape(-1), return_counts=True) if seen else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
     order = values[many > 2], many[many > 2]
-    posted = keep(classes.mapInArrow(_postings(*order), "key long, rep long"), "postings")
+    posted = keep(classes.mapInArrow(_postings(match.prefix, *order), "key long, rep long"), "postings")
     lists = keep(posted.groupBy("key").agg(F.min("rep").alias("lead"), F.max("rep").alias("last"), F.count(F.lit(1)).alias("n")).filter("lead < last").drop("last"), "lists")
     members = keep(posted.join(small_or_shuffled(lists, 2_000_000), "key"), "members")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         side = lambda c: classes.select(F.col("rep").alias(c), F.col("sig").alias(f"sig_{c}"), F.col("n_shingles").alias(f"n_{c}"))
         sized = pairs.join(side("x"), "x").join(side("y"), "y").filter(F.least("n_x", "n_y") * 100 >= F.greatest("n_x", "n_y") * percent)
-        passed = keep(sized.select("x", "y", "sig_x", "sig_y").mapInArrow(_agree, "x long, y long"), "agreeing")
+        passed = keep(sized.select("x", "y", "sig_x", "sig_y").mapInArrow(_agree(match.agree), "x long, y long"), "agreeing")
         sets = full_sets(passed.select(F.col("x").alias("rep")).unionByName(passed.select(F.col("y").alias("rep"))).distinct())
         both = passed.join(sets.select(F.col("rep").alias("x"), F.col("body").alias("body_x")), "x").join(sets.select(F.col("rep").alias("y"), F.col("body").alias("body_y")), "y")
         return keep(both.select("x", "y", "body_x", "body_y").mapInArrow(_confirm(percent), "x long, y long"), "links")
@@ -308,15 +349,21 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     parts = keep(connected_components(links).withColumnRenamed("node", "rep").withColumnRenamed("component", "comp"), "parts")
     placed = keep(members.join(parts, "rep", "left").select("key", "rep", "n", F.coalesce("comp", "rep").alias("comp")), "placed")
     mixed = placed.groupBy("key").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a < b").select("key")
-    cells = F.expr(f"if(n <= {CELL}, array(struct(0 as i, 0 as j)), transform(sequence(0, cast(ceil(n / {CELL // 2}) as int) - 1), o -> struct(least(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as i, greatest(o, cast(pmod(xxhash64(rep), ceil(n / {CELL // 2})) as int)) as j)))")
+    side, alone = f"cast(ceil(n / {CELL // 2}) as int)", "array(struct(0 as i, 0 as j))"
+    cells = F.expr(f"if(n <= {CELL}, {alone}, {_triangle(side, f'cast(pmod(xxhash64(rep), {side}) as int)')})")
     open_ = placed.join(mixed, "key", "left_semi").select("key", "rep", "comp", F.inline(cells))
     found = "key long, i int, j int, rep long, comp long"
-    rough = keep(_by_list(open_.join(sketches, "rep"), "sketch").mapInArrow(_suspects(percent, None), found), "rough")
-    suspects = keep(_by_list(rough.join(classes, "rep"), "sig").mapInArrow(_suspects(percent, order), found), "suspects")
+    rough = keep(_by_list(open_.join(sketches, "rep"), "sketch").mapInArrow(_suspects(match, None), found), "rough")
+    suspects = keep(_by_list(rough.join(classes, "rep"), "sig").mapInArrow(_suspects(match, order), found), "suspects")
     if suspects.limit(1).count():
         sets = full_sets(suspects.select("rep").distinct())
-        dressed = suspects.join(sets, "rep").join(classes, "rep").select("key", "i", "j", "rep", "comp", "n_shingles", "sig", "body")
-        more = dressed.groupBy("key", "i", "j").applyInPandas(_settle(percent, *order), "x long, y long")
+        listed = ["key", "i", "j"]
+        weight = suspects.join(classes.select("rep", "n_shingles"), "rep").groupBy(*listed).agg((F.sum("n_shingles") * 8).alias("held")).filter(F.col("held") > set_bytes)
+        heavy = keep(weight.select(*listed, F.ceil(F.col("held") * 2 / set_bytes).cast("int").alias("side")), "heavy")
+        cut = F.expr(f"if(side is null, {alone}, {_triangle('side', 'cast(pmod(xxhash64(rep, 5), side) as int)')})")
+        parted = suspects.join(small_or_shuffled(heavy, 2_000_000), listed, "left").select(*listed, "rep", "comp", F.inline(cut).alias("p", "q"))
+        dressed = parted.join(sets, "rep").join(classes, "rep").select(*listed, "p", "q", "rep", "comp", "n_shingles", "sig", "body")
+        more = dressed.groupBy(*listed, "p", "q").applyInPandas(_settle(match, *order), "x long, y long")
         links = keep(links.unionByName(more), "all-links")
         parts = keep(connected_components(links).withColumnRenamed("node", "rep").withColumnRenamed("component", "comp"), "parts")
 

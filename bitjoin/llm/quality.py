@@ -1,11 +1,13 @@
 """Quality classifier: hashed word n-gram logistic regression, learned with follow-the-regularised-leader updates.
 
 Words here are runs of letters and digits, or runs of other visible signs; features are single words and pairs
-of neighbours, hashed to ``2 ** bits`` weights, each worth its count over the square root of all counts.  A word
-that follows itself, at once or after one sign, is one feature whatever the word.
+of neighbours, hashed to ``2 ** bits`` weights, each worth its count over the square root of all counts.  A pair of
+equal neighbours, at once or around one sign, may count as one feature whatever the word; whether it does is decided
+on a fifth of the learning rows, by the loss of models that learn the others with it and without it.
 
 Edge cases: null and empty texts have the bias feature only, so they get the base rate; without labelled rows
-every score is 0.5; repeated labels of a document count each; extra columns are not read.
+every score is 0.5; repeated labels of a document count each, and so do rows that repeat a doc_id; a null doc_id
+is scored and never learned; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -14,9 +16,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from bitjoin.llm.shared import keep, ship, small_or_shuffled
-from bitjoin.llm.spans import SPACE, SpanHash, blocks, byte_hash, row_of
+from bitjoin.llm.spans import SPACE, SpanHash, blocks, row_of, span_values
 
 BITS = 18
 _TWICE = np.uint64(0x9E3779B97F4A7C15)
@@ -36,7 +39,7 @@ def features(data: np.ndarray, offs: np.ndarray, bits: int = BITS):
     solid = kind[s] > 0 if len(s) else np.zeros(0, bool)
     s, e = s[solid], e[solid]
     first = np.searchsorted(s, offs)
-    one = byte_hash(data)(s, e)
+    one = span_values(data, s, e)
     two = SpanHash(one, 1)(np.arange(max(0, len(one) - 1)), np.arange(2, len(one) + 1)) if len(one) > 1 else one[:0]
     row = row_of(first)
     same = row[1:] == row[:-1] if len(row) else np.zeros(0, bool)
@@ -85,6 +88,30 @@ def _featurize(batches):
         yield pa.RecordBatch.from_arrays([rows.column("turn"), rows.column("label"), lists], names=["turn", "label", "index"])
 
 
+def _learn(examples: list, epochs: int, bits: int) -> Leader:
+    model = Leader(bits)
+    for _ in range(epochs):
+        for at, value, label in examples:
+            model.learn(at, value.astype(np.float64), label)
+    return model
+
+
+def _loss(weights: np.ndarray, examples: list) -> float:
+    x = np.array([weights[at] @ value for at, value, _ in examples])
+    return float(np.mean(np.logaddexp(0, np.where([label for *_, label in examples], -x, x))))
+
+
+def fit(examples: list, epochs: int, bits: int = BITS) -> np.ndarray:
+    """Weights of all examples, with or without the feature of equal neighbours as a fifth of the examples tells."""
+    mark = np.uint32(_TWICE >> np.uint64(64 - bits))
+    plain = [(at[at != mark], value[at != mark], label) for at, value, label in examples]
+    losses = []
+    for own in (plain, examples):
+        held, rest = own[4::5], [x for i, x in enumerate(own) if i % 5 != 4]
+        losses.append(_loss(_learn(rest, epochs, bits).weights(), held) if held else 0.0)
+    return _learn(examples if losses[1] < losses[0] else plain, epochs, bits).weights()
+
+
 def _train(epochs: int):
     def run(batches):
         examples = []
@@ -93,24 +120,25 @@ def _train(epochs: int):
             for label, at in zip(batch.column("label").to_pylist(), lists, strict=True):
                 found, counts = np.unique(at.values.to_numpy(zero_copy_only=False), return_counts=True)
                 examples.append((found.astype(np.uint32), (counts / np.sqrt(counts.sum())).astype(np.float32), label))
-        model = Leader()
-        for _ in range(epochs):
-            for at, value, label in examples:
-                model.learn(at, value.astype(np.float64), label)
-        yield pa.RecordBatch.from_pydict({"weights": [model.weights().astype(np.float32).tobytes()]})
+        yield pa.RecordBatch.from_pydict({"weights": [fit(examples, epochs).astype(np.float32).tobytes()]})
 
     return run
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int = 8192, epochs: int = 3) -> np.ndarray:
-    """Weights from at most ``rows`` labelled documents, those with the least hashes of their doc_id.
+def train(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int = 8192, most_bytes: int = 64 << 20, epochs: int = 3) -> np.ndarray:
+    """Weights from at most ``rows`` labelled documents of at most ``most_bytes`` bytes, those with the least hashes of their doc_id.
 
-    The bound keeps the sequential updates in one task; each learns the whole text.
+    The bounds keep the sequential updates in one task; each learns the whole text.
     """
     ship(docs.sparkSession)
-    turn = F.xxhash64("doc_id", F.lit(7))
-    chosen = keep(labels.filter(F.col(label).isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", F.col(label).cast("int").alias("label"), turn.alias("turn")).orderBy("turn", "doc_id", "label").limit(rows), "chosen")
-    texts = docs.select("doc_id", "text").join(small_or_shuffled(chosen, rows), "doc_id").select("turn", "label", "text")
+    marked = labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull())
+    turn = F.xxhash64("doc_id", F.lit(7)).alias("turn")
+    chosen = keep(marked.select("doc_id", F.col(label).cast("int").alias("label"), turn).orderBy("turn", "doc_id", "label").limit(rows), "chosen")
+    near = small_or_shuffled(chosen.select("doc_id", "label", "turn"), rows)
+    sized = docs.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).alias("bytes")).join(near, "doc_id")
+    line = W.orderBy("turn", "doc_id", "label", "bytes").rowsBetween(W.unboundedPreceding, 0)  # over the chosen rows only
+    fitting = sized.withColumn("upto", F.sum("bytes").over(line)).filter(F.col("upto") <= most_bytes).select("doc_id", "label", "turn").distinct()
+    texts = docs.select("doc_id", "text").join(small_or_shuffled(keep(fitting, "fitting"), rows), "doc_id").select("turn", "label", "text")
     ready = keep(texts.mapInArrow(_featurize, "turn long, label int, index array<int>"), "features")
     found = ready.repartition(1).sortWithinPartitions("turn").mapInArrow(_train(epochs), "weights binary").collect()
     return np.frombuffer(bytes(found[0][0]), np.float32) if found else np.zeros(1 << BITS, np.float32)

@@ -42,8 +42,7 @@ def op7_runindex(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = _read(spark, sf_dir, "documents")
-    return lines.drop_lines(docs, lines.LineIndex.empty(spark, threshold=10).insert(docs))
+    return lines.deduplicate(_read(spark, sf_dir, "documents"), threshold=10)
 
 
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,15 +85,23 @@ td AS (SELECT *, seats - sum(sure) OVER () AS left_over FROM tc),
 tq AS (SELECT place, left_over, row_number() OVER (ORDER BY target / (j * 2 + 1)::DOUBLE DESC, place, j) AS best FROM (SELECT place, target, left_over, unnest(range(sure, most)) AS j FROM td)),
 q AS (SELECT td.*, sure + coalesce(more, 0) AS source_seats, ceil(source_docs / 2048)::BIGINT AS shards FROM td LEFT JOIN (SELECT place, count(*) AS more FROM tq WHERE best <= left_over GROUP BY place) USING (place)),
 l AS (SELECT doc_id, size, turn, q.place AS source_place, source_size, target, source_seats, ('0x' || substr(turn, 1, 8))::BIGINT % shards AS shard FROM d JOIN q ON d.source IS NOT DISTINCT FROM q.source),
-k AS (SELECT source_place, shard, sum(size)::BIGINT AS shard_size, min(source_seats) AS seats FROM l GROUP BY ALL),
+h AS (SELECT source_place, shard, shard // 4096 AS bundle, sum(size)::BIGINT AS shard_size, min(source_seats) AS source_seats FROM l GROUP BY ALL),
+g AS (SELECT source_place, bundle, sum(shard_size)::BIGINT AS bundle_size, min(source_seats) AS seats FROM h GROUP BY ALL),
+gb AS (SELECT *, CASE WHEN seats > 0 AND sum(bundle_size) OVER g > 0 THEN bundle_size::DOUBLE * seats::DOUBLE / (sum(bundle_size) OVER g)::DOUBLE ELSE 0 END AS ideal,
+        CASE WHEN seats > 0 THEN count(*) OVER g / (seats::DOUBLE * 2) ELSE 0 END AS slack FROM g WINDOW g AS (PARTITION BY source_place)),
+gc AS (SELECT *, greatest(0, floor(ideal * (1 - slack) - 0.5) - 1)::BIGINT AS sure, CASE WHEN ideal > 0 THEN (ceil(ideal * (1 + slack) + 0.5) + 1)::BIGINT ELSE 0 END AS most FROM gb),
+gd AS (SELECT *, seats - sum(sure) OVER (PARTITION BY source_place) AS left_over FROM gc),
+gq AS (SELECT source_place, bundle, left_over, row_number() OVER (PARTITION BY source_place ORDER BY bundle_size::DOUBLE / (j * 2 + 1)::DOUBLE DESC, bundle, j) AS best FROM (SELECT source_place, bundle, bundle_size, left_over, unnest(range(sure, most)) AS j FROM gd)),
+gw AS (SELECT gd.*, sure + coalesce(more, 0) AS won FROM gd LEFT JOIN (SELECT source_place, bundle, count(*) AS more FROM gq WHERE best <= left_over GROUP BY ALL) USING (source_place, bundle)),
+k AS (SELECT h.source_place, h.bundle, shard, shard_size, won AS seats FROM h JOIN gw ON h.source_place = gw.source_place AND h.bundle = gw.bundle),
 kb AS (SELECT *, CASE WHEN seats > 0 AND sum(shard_size) OVER g > 0 THEN shard_size::DOUBLE * seats::DOUBLE / (sum(shard_size) OVER g)::DOUBLE ELSE 0 END AS ideal,
-        CASE WHEN seats > 0 THEN count(*) OVER g / (seats::DOUBLE * 2) ELSE 0 END AS slack FROM k WINDOW g AS (PARTITION BY source_place)),
+        CASE WHEN seats > 0 THEN count(*) OVER g / (seats::DOUBLE * 2) ELSE 0 END AS slack FROM k WINDOW g AS (PARTITION BY source_place, bundle)),
 kc AS (SELECT *, greatest(0, floor(ideal * (1 - slack) - 0.5) - 1)::BIGINT AS sure, CASE WHEN ideal > 0 THEN (ceil(ideal * (1 + slack) + 0.5) + 1)::BIGINT ELSE 0 END AS most FROM kb),
-kd AS (SELECT *, seats - sum(sure) OVER (PARTITION BY source_place) AS left_over FROM kc),
-kq AS (SELECT source_place, shard, left_over, row_number() OVER (PARTITION BY source_place ORDER BY shard_size::DOUBLE / (j * 2 + 1)::DOUBLE DESC, shard, j) AS best FROM (SELECT source_place, shard, shard_size, left_over, unnest(range(sure, most)) AS j FROM kd)),
-kw AS (SELECT source_place, shard, shard_size, (sure + coalesce(more, 0)) * 32 AS quota FROM kd LEFT JOIN (SELECT source_place, shard, count(*) AS more FROM kq WHERE best <= left_over GROUP BY ALL) USING (source_place, shard)),
-f AS (SELECT l.*, shard_size, quota, coalesce(sum(size) OVER (PARTITION BY source_place, shard ORDER BY turn, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before,
-        CASE WHEN shard_size > 0 THEN quota // shard_size ELSE 0 END AS passes FROM l JOIN kw USING (source_place, shard))
+kd AS (SELECT *, seats - sum(sure) OVER (PARTITION BY source_place, bundle) AS left_over FROM kc),
+kq AS (SELECT source_place, bundle, shard, left_over, row_number() OVER (PARTITION BY source_place, bundle ORDER BY shard_size::DOUBLE / (j * 2 + 1)::DOUBLE DESC, shard, j) AS best FROM (SELECT source_place, bundle, shard, shard_size, left_over, unnest(range(sure, most)) AS j FROM kd)),
+kw AS (SELECT kd.*, sure + coalesce(more, 0) AS won FROM kd LEFT JOIN (SELECT source_place, bundle, shard, count(*) AS more FROM kq WHERE best <= left_over GROUP BY ALL) USING (source_place, bundle, shard)),
+f AS (SELECT l.*, shard_size, won * 32 AS quota, coalesce(sum(size) OVER (PARTITION BY source_place, shard ORDER BY turn, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before,
+        CASE WHEN shard_size > 0 THEN won * 32 // shard_size ELSE 0 END AS passes FROM l JOIN kw USING (source_place, shard))
 SELECT doc_id, size, source_size, target,
        least(size * 3, passes * size + greatest(0, least(size, quota - passes * shard_size - before)))::BIGINT AS taken FROM f
 """

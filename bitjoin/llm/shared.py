@@ -1,72 +1,25 @@
-"""Shared folders, written intermediate tables, checked broadcasts and code shipping."""
+"""What the operators share: written tables, row keys and broadcasts by weight."""
 
 from __future__ import annotations
 
-import atexit
-import os
-import shutil
-import tempfile
-import uuid
-import zipfile
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-_SHIPPED: set[str] = set()
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir``, or an own one where it is unset."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    context = spark.sparkContext
-    known = context._jsc.sc().getCheckpointDir()
-    if known.isDefined():
-        return known.get().rstrip("/")
-    own = tempfile.mkdtemp(prefix="bitjoin-")
-    atexit.register(shutil.rmtree, own, ignore_errors=True)
-    context.setCheckpointDir(own)
-    return shared_dir(spark)
-
+from bitjoin.sources.storage import keep, scratch_path, ship, small_or_shuffled, written
 
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A path in the shared folder that no other call gets."""
-    return f"{shared_dir(spark)}/bitjoin/{name}-{uuid.uuid4().hex}"
+__all__ = ["ROW", "keep", "light_or_shuffled", "rows_of", "scratch_path", "ship", "small_or_shuffled", "written"]
 
+#: The key of a row: rows that share a doc_id differ in their texts, and equal rows may share what is found in one.
+ROW = ["doc", "tag"]
 
-def keep(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = scratch_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
 
-
-def small_or_shuffled(df: DataFrame, row_limit: int) -> DataFrame:
-    """Broadcast hint for a written table of at most ``row_limit`` rows; a larger one is left to shuffle joins."""
-    return F.broadcast(df) if df.limit(row_limit + 1).count() <= row_limit else df
+def rows_of(docs: DataFrame, *columns: str) -> DataFrame:
+    """doc_id as long, text and the key of the row, which no null is part of; other columns only if named."""
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text"), *columns)
+    return own.select("doc_id", "text", *columns, F.coalesce("doc_id", F.lit(0).cast("long")).alias("doc"), F.xxhash64(F.col("doc_id").isNull(), "text").alias("tag"))
 
 
 def light_or_shuffled(df: DataFrame, body: str, byte_limit: int = 32 << 20) -> DataFrame:
     """Broadcast hint for a written table whose ``body`` column holds at most ``byte_limit`` bytes, 32 a row added."""
     held = df.agg(F.coalesce(F.sum(F.octet_length(body) + 32), F.lit(0))).first()[0]
     return F.broadcast(df) if held <= byte_limit else df
-
-
-def ship(spark: SparkSession) -> None:
-    """Send the package to the executors, once per application, so that Python workers can import it."""
-    context = spark.sparkContext
-    if context.applicationId in _SHIPPED:
-        return
-    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    target = os.path.join(tempfile.mkdtemp(prefix="bitjoin-zip-"), "bitjoin_package.zip")
-    atexit.register(shutil.rmtree, os.path.dirname(target), ignore_errors=True)
-    with zipfile.ZipFile(target, "w", zipfile.ZIP_DEFLATED) as out:
-        for folder, _, names in os.walk(root):
-            for name in sorted(names):
-                if name.endswith(".py"):
-                    full = os.path.join(folder, name)
-                    out.write(full, os.path.join("bitjoin", os.path.relpath(full, root)))
-    context.addPyFile(target)
-    _SHIPPED.add(context.applicationId)

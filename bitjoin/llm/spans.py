@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import ctypes
+import hashlib
 
 import numpy as np
 import pyarrow as pa
@@ -62,6 +63,45 @@ class SpanHash:
         return mix(x)
 
 
+def span_values(data: np.ndarray, start: np.ndarray, stop: np.ndarray, most: int = 1 << 20) -> np.ndarray:
+    """Hashes of ascending spans of bytes, a bounded number of bytes at a time however long a text is.
+
+    They name and group; equality is decided on digests or on the bytes themselves.
+    """
+    out = np.empty(len(start), np.uint64)
+    i = 0
+    while i < len(start):
+        j = max(i + 1, int(np.searchsorted(stop, start[i] + most, "right")))
+        a, b = int(start[i]), int(stop[j - 1])
+        out[i:j] = byte_hash(data[a:b])(start[i:j] - a, stop[i:j] - a)
+        i = j
+    return out
+
+
+def digests(raw: bytes, start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """128-bit digests (BLAKE2b) of spans of bytes, as two columns: spans with equal digests are taken as equal."""
+    make = hashlib.blake2b
+    found = b"".join([make(raw[a:b], digest_size=16).digest() for a, b in zip(start.tolist(), stop.tolist(), strict=True)])
+    both = np.frombuffer(found, "<i8").reshape(-1, 2)
+    return np.ascontiguousarray(both[:, 0]), np.ascontiguousarray(both[:, 1])
+
+
+def spaced(data: np.ndarray, offs: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[bytes, np.ndarray, np.ndarray]:
+    """All words of all rows with one blank between two, and where each word starts and stops there."""
+    raw = data.tobytes()
+    size = e - s
+    stop = np.cumsum(size + 1) - 1
+    return b" ".join(b" ".join([raw[a:b] for a, b in zip(offs[:-1].tolist(), offs[1:].tolist(), strict=True)]).split()), stop - size, stop
+
+
+def word_numbers(data: np.ndarray, s: np.ndarray, e: np.ndarray, offs: np.ndarray) -> np.ndarray:
+    """The same number for equal words of a block and for no others: words are compared, not hashes."""
+    text, start, stop = spaced(data, offs, s, e)
+    where = np.append(start, stop[-1:] + 1 if len(stop) else [0]).astype(np.int64)
+    words = pa.Array.from_buffers(pa.large_binary(), len(s), [None, pa.py_buffer(where), pa.py_buffer(text + b" ")])
+    return words.dictionary_encode().indices.to_numpy(zero_copy_only=False)  # each with the blank after it
+
+
 def byte_hash(data: np.ndarray, which: int = 0) -> SpanHash:
     return SpanHash(_BYTES[which][data], which)
 
@@ -137,16 +177,8 @@ def row_of(first: np.ndarray) -> np.ndarray:
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
 
 
-def ids(batch: pa.RecordBatch, column: str = "doc_id") -> np.ndarray:
-    return batch.column(column).to_numpy(zero_copy_only=False)
-
-
-def table(**columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_pydict({k: v if isinstance(v, (pa.Array,)) else pa.array(v) for k, v in columns.items()})
-
-
 def pack_lists(fields: int, merged: bool = False):
-    """Arrow step (doc_id, list of structs of ints) to (doc_id, body): the ints as bytes.
+    """Arrow step (doc, tag, list of structs of ints) to (doc, tag, body): the ints as bytes.
 
     ``merged`` joins (start, many) ranges of a row that touch or overlap.
     """
@@ -168,7 +200,8 @@ def pack_lists(fields: int, merged: bool = False):
                 values = np.stack([values[first, 0], (stop - base)[last] - values[first, 0]], 1)
                 size = np.bincount(row[first], minlength=len(size))
             raw, at = values.astype("<i4").tobytes(), np.concatenate([[0], np.cumsum(size)]) * 4 * fields
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([raw[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], pa.binary())], names=["doc_id", "body"])
+            bodies = pa.array([raw[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("doc"), batch.column("tag"), bodies], names=["doc", "tag", "body"])
 
     return run
 

@@ -7,11 +7,13 @@ gives up the outermost run and the neighbour it may pair with.  Each window is p
 symbol of the highest level that it has, or under itself if it has none; windows that follow each other under
 one symbol are one context.
 
-Symbols that two documents share reveal candidates.  Equal contexts (two 64-bit hashes) are settled as a whole;
-where a symbol has different contexts their windows are compared one by one.
+Symbols that two documents share reveal candidates, which are verified on the words: contexts with one 128-bit
+digest of their words are settled as a whole; where a symbol has different contexts their windows are compared
+one by one.  Symbol names only bring equal windows together, so a clash of names costs time and nothing else.
 
 Edge cases: null and empty texts have no words and lose none; texts of fewer words than a window lose none; a
-null doc_id is never smaller or larger; rows that repeat a doc_id are one document.
+null doc_id is never smaller or larger; rows that repeat a doc_id are one document, each cut by its own text.
+Long texts are named a piece at a time, pieces overlapping by a window less a word.
 """
 
 from __future__ import annotations
@@ -24,8 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitjoin.llm.shared import keep, light_or_shuffled, ship, small_or_shuffled
-from bitjoin.llm.spans import SpanHash, blocks, byte_hash, mix, pack_lists, row_of, unpack_lists, words_of
+from bitjoin.llm.shared import ROW, keep, light_or_shuffled, rows_of, ship, small_or_shuffled, written
+from bitjoin.llm.spans import SpanHash, blocks, digests, mix, pack_lists, row_of, spaced, span_values, unpack_lists, words_of
 
 LEVELS = 4
 _RUN, _LEFT, _RIGHT, _LEVEL = (np.uint64(x) for x in (0x8CB92BA72F3D8DD7, 0xA24BAED4963EE407, 0x9FB21C651E98DF25, 0xD6E8FEB86659FD93))
@@ -75,7 +77,7 @@ def recompress(names: np.ndarray, row: np.ndarray, spot: np.ndarray, level: int)
 
 def _least(order: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
     """Index of the least entry in [low, high), the leftmost of equal ones; high > low."""
-    mask = np.uint64((1 << 26) - 1)
+    mask = np.uint64((1 << 32) - 1)  # the same for every block, as the least entry must be a matter of the window alone
     steps = [(order & ~mask) | np.arange(len(order), dtype=np.uint64)]
     wide = high - low
     depth = np.frexp(wide.astype(np.float64))[1] - 1
@@ -119,14 +121,34 @@ def contexts(words: np.ndarray, first: np.ndarray, span: int, levels: int = LEVE
     return key[at], row[start[at]], start[at], np.diff(np.append(at, len(start))), symbol[at] - start[at]
 
 
+def pieces(words: np.ndarray, first: np.ndarray, span: int, most: int = 1 << 18):
+    """(offset, words, first) of a block; a single long row is cut so that each window lies in one piece."""
+    if len(first) > 2 or len(words) <= most + span:
+        yield 0, words, first
+        return
+    for a in range(0, len(words) - span + 1, most):
+        own = words[a : a + most + span - 1]
+        yield a, own, np.array([0, len(own)])
+
+
+_POSTED = "key long, c1 long, c2 long, doc_id long, tag long, start int, many int, lead int"
+
+
+def _posted(rows, row, key, digest, start, many, lead) -> pa.RecordBatch:
+    take = pa.array(row)
+    found = [pa.array(key.view(np.int64)), *map(pa.array, digest), rows.column("doc_id").take(take), rows.column("tag").take(take)]
+    return pa.RecordBatch.from_arrays([*found, *(pa.array(x.astype(np.int32)) for x in (start, many, lead))], names=["key", "c1", "c2", "doc_id", "tag", "start", "many", "lead"])
+
+
 def _post(span: int):
     def run(batches):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
-            words = byte_hash(data)(s, e)
-            key, row, start, many, lead = contexts(words, first, span)
-            one, two = (SpanHash(words, k)(start, start + many + span - 1) for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((start - first[row]).astype(np.int32)), pa.array(many.astype(np.int32)), pa.array(lead.astype(np.int32))], names=["key", "c1", "c2", "doc_id", "start", "many", "lead"])
+            text, left, right = spaced(data, offs, s, e)
+            for at, words, own in pieces(span_values(data, s, e), first, span):
+                key, row, start, many, lead = contexts(words, own, span)
+                digest = digests(text, left[at + start], right[at + start + many + span - 2])
+                yield _posted(rows, row, key, digest, at + start - first[row], many, lead)
 
     return run
 
@@ -138,7 +160,8 @@ def _refine(span: int, step: int):
     def run(batches):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
-            words = byte_hash(data)(s, e)
+            text, left, right = spaced(data, offs, s, e)
+            names = SpanHash(span_values(data, s, e), 0)
             doc, (start, many, lead) = unpack_lists(rows.column("places"), 3)
             start = first[doc] + start
             symbol = start + lead
@@ -149,10 +172,8 @@ def _refine(span: int, step: int):
             which = np.repeat(np.arange(len(doc)), parts)
             core = symbol[which] - step * q
             a, b = np.maximum(start[which], core - step + 1), np.minimum(start[which] + many[which] - 1, core) + 1
-            key = SpanHash(words, 0)(core, core + span - step + 1)
-            one, two = (SpanHash(words, k)(a, b + span - 1) for k in (0, 1))
             row = doc[which]
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((a - first[row]).astype(np.int32)), pa.array((b - a).astype(np.int32)), pa.array(np.zeros(len(a), np.int32))], names=["key", "c1", "c2", "doc_id", "start", "many", "lead"])
+            yield _posted(rows, row, names(core, core + span - step + 1), digests(text, left[a], right[b + span - 2]), a - first[row], b - a, np.zeros(len(a)))
 
     return run
 
@@ -163,12 +184,13 @@ def _spell(span: int):
     def run(batches):
         for rows, data, offs in blocks(batches):
             s, e, first = words_of(data, offs)
-            words = byte_hash(data)(s, e)
+            text, left, right = spaced(data, offs, s, e)
             doc, (start, many, _) = unpack_lists(rows.column("places"), 3)
             at = np.repeat(first[doc] + start, many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
-            one, two = (SpanHash(words, k)(at, at + span) for k in (0, 1))
             row = np.repeat(doc, many)
-            yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), rows.column("doc_id").take(pa.array(row)), pa.array((at - first[row]).astype(np.int32))], names=["w1", "w2", "doc_id", "start"])
+            take = pa.array(row)
+            found = [*map(pa.array, digests(text, left[at], right[at + span - 1])), rows.column("doc_id").take(take), rows.column("tag").take(take)]
+            yield pa.RecordBatch.from_arrays([*found, pa.array((at - first[row]).astype(np.int32))], names=["w1", "w2", "doc_id", "tag", "start"])
 
     return run
 
@@ -195,15 +217,16 @@ def _remove(span: int):
                 if lost:
                     words = compress(words, (~gone[first[i] : first[i + 1]]).tolist())
                 digest.append(hashlib.sha256(b" ".join(words)).hexdigest())
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(np.diff(first).astype(np.int64)), pa.array(n.astype(np.int64)), pa.array(digest)], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
+            counts = [pa.array(x.astype(np.int64)) for x in (np.diff(first), n)]
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), *counts, pa.array(digest)], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
     return run
 
 
-def packed(rows: DataFrame, fields: list[str], merged: bool) -> DataFrame:
-    """(doc_id, body): the rows of a document as packed ints; a document's length bounds them."""
-    lists = rows.groupBy("doc_id").agg(F.collect_list(F.struct(*fields)).alias("list"))
-    return lists.mapInArrow(pack_lists(len(fields), merged), "doc_id long, body binary")
+def packed(found: DataFrame, fields: list[str], merged: bool) -> DataFrame:
+    """(doc, tag, body): what was found in a row as packed ints; the length of its text bounds them."""
+    lists = found.groupBy(*ROW).agg(F.collect_list(F.struct(*fields)).alias("list"))
+    return lists.mapInArrow(pack_lists(len(fields), merged), "doc long, tag long, body binary")
 
 
 def _settle(posted: DataFrame, small_rows: int) -> tuple[DataFrame, DataFrame]:
@@ -212,38 +235,41 @@ def _settle(posted: DataFrame, small_rows: int) -> tuple[DataFrame, DataFrame]:
     met = keep(posted.join(small_or_shuffled(shared, small_rows), "key"), "shared")
     # written, so that the join below reads plain exchanges, whose hot partitions can be split
     equal = keep(met.groupBy("key", "c1", "c2").agg(F.min("doc_id").alias("own")), "equal")
-    owned = keep(met.join(equal, ["key", "c1", "c2"]).select("key", "doc_id", "start", "many", "lead", "own", "low"), "owned")
+    owned = keep(met.join(equal, ["key", "c1", "c2"]).select("key", "doc_id", "tag", "start", "many", "lead", "own", "low"), "owned")
     # a context that starts with its own document may still share windows with other contexts of its key
     open_keys = keep(owned.filter("own > low").select("key").distinct(), "open")
     heads = owned.filter("doc_id = own").join(small_or_shuffled(open_keys, small_rows), "key", "left_semi")
-    return owned.filter("doc_id > own").select("doc_id", "start", "many"), heads
+    return owned.filter("doc_id > own").select("doc_id", "tag", "start", "many"), heads
 
 
 def repeated_ranges(texts: DataFrame, span: int, small_rows: int = 1_000_000, step: int = 8) -> DataFrame:
-    """(doc_id, start, many): starts of the windows that also start in a document with a smaller doc_id.
+    """(doc_id, tag, start, many): starts of the windows that also start in a document with a smaller doc_id.
 
     Contexts that stay open are cut to parts of at most ``step`` windows, whose key is all that the windows
     have in common; of the parts that stay open every window is compared.
     """
-    post = "key long, c1 long, c2 long, doc_id long, start int, many int, lead int"
-    posted = keep(texts.mapInArrow(_post(span), post), "contexts").filter("doc_id is not null")
-    whole, heads = _settle(posted, small_rows)
+    texts = texts.filter("doc_id is not null")
+    whole, heads = _settle(keep(texts.select("doc_id", "tag", "text").mapInArrow(_post(span), _POSTED), "contexts"), small_rows)
 
     def again(heads: DataFrame, run, schema: str, name: str) -> DataFrame:
-        places = keep(packed(heads, ["start", "many", "lead"], False).withColumnRenamed("body", "places"), "places")
-        return keep(texts.join(light_or_shuffled(places, "places"), "doc_id").select("doc_id", "text", "places").mapInArrow(run, schema), name)
+        listed = heads.withColumnRenamed("doc_id", "doc")
+        places = keep(packed(listed, ["start", "many", "lead"], False).withColumnRenamed("body", "places"), "places")
+        return keep(texts.join(light_or_shuffled(places, "places"), ROW).select("doc_id", "tag", "text", "places").mapInArrow(run, schema), name)
 
-    parts, heads = _settle(again(heads, _refine(span, min(step, span)), post, "parts"), small_rows)
-    windows = again(heads, _spell(span), "w1 long, w2 long, doc_id long, start int", "windows")
+    parts, heads = _settle(again(heads, _refine(span, min(step, span)), _POSTED, "parts"), small_rows)
+    windows = again(heads, _spell(span), "w1 long, w2 long, doc_id long, tag long, start int", "windows")
     least = windows.groupBy("w1", "w2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high")
-    single = windows.join(least.select("w1", "w2", "low"), ["w1", "w2"]).filter("doc_id > low").select("doc_id", "start", F.lit(1).alias("many"))
-    return whole.unionByName(parts).unionByName(single)
+    met = windows.join(least.select("w1", "w2", "low"), ["w1", "w2"]).filter("doc_id > low")
+    return whole.unionByName(parts).unionByName(met.select("doc_id", "tag", "start", F.lit(1).alias("many")))
 
 
+@written("substrings")
 def deduplicate(docs: DataFrame, span: int = 50, small_rows: int = 1_000_000) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256 of every document."""
+    """doc_id, n_words, n_removed, kept_sha256 of every row."""
     ship(docs.sparkSession)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ranges = keep(packed(repeated_ranges(texts, span, small_rows), ["start", "many"], True).withColumnRenamed("body", "ranges"), "ranges")
-    dressed = texts.join(light_or_shuffled(ranges, "ranges"), "doc_id", "left").select("doc_id", "text", "ranges")
+    texts = rows_of(docs)
+    found = repeated_ranges(texts, span, small_rows).withColumnRenamed("doc_id", "doc")
+    ranges = keep(packed(found, ["start", "many"], True).withColumnRenamed("body", "ranges"), "ranges")
+    own = texts.withColumn("doc", F.col("doc_id"))  # null ids meet no range
+    dressed = own.join(light_or_shuffled(ranges, "ranges"), ROW, "left").select("doc_id", "text", "ranges")
     return dressed.mapInArrow(_remove(span), "doc_id long, n_words long, n_removed long, kept_sha256 string")

@@ -3,11 +3,12 @@
 A record longer than ``segment_bytes`` is cut: the first segment keeps the record's own id and type, the others
 are continuation records that name it as their origin.  Bodies of responses are framed as HTTP with chunked
 transfer encoding.  Reading groups segments by origin, orders them by number, checks the total length and takes
-the chunked framing off.  Every task attempt writes files of its own; the manifest lists those of ended tasks.
+the chunked framing off.  A record's name holds a digest of its row, so rows that share a page_id stay apart.  Every task attempt writes files of its own; the manifest lists those of ended tasks.
 
 Edge cases: null and empty pages are empty payloads; equal small payloads are responses each; of equal large
 ones that with the least page_id is the response; a record with a missing, repeated or unending segment raises
-an error that names it; repeated page_ids with one payload are written once each.
+an error that names it; rows that repeat a page_id are records of their own, and equal rows too; a page with a
+null page_id is a response that nothing refers to.
 """
 
 from __future__ import annotations
@@ -25,9 +26,10 @@ from pyspark.sql import functions as F
 
 from bitjoin.llm.shared import keep, scratch_path, ship
 
-PARTS = "origin string, number int, last boolean, total long, kind string, refers string, digest string, page string, body binary"
+PARTS = "origin string, number int, last boolean, total long, kind string, refers string, digest string, page string, page_id long, body binary"
 #: Fixed values of the format.
 VERSION = b"WARC/1.1"
+PAGE = "X-Page-ID"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
@@ -57,13 +59,17 @@ def record(fields: dict[str, object], block: bytes) -> bytes:
     return VERSION + b"\r\n" + head.encode() + b"Content-Length: %d\r\n\r\n" % len(block) + block + b"\r\n\r\n"
 
 
-def page_records(page: int, url: str, payload: bytes, digest: str, refers: int | None, segment_bytes: int):
-    """The records of one page: (fields, block) of each segment."""
-    name = f"<urn:page:{page}>"
-    common = {"WARC-Target-URI": (url or "").replace("\r", "%0D").replace("\n", "%0A") or None, "WARC-Date": "2024-01-01T00:00:00Z", "WARC-Payload-Digest": f"sha256:{digest}", "Content-Type": "application/http; msgtype=response"}
+def record_name(page: int | None, mark: str) -> str:
+    return f"<urn:page:{'none' if page is None else page}:{mark}>"
+
+
+def page_records(page: int | None, mark: str, url: str | None, payload: bytes, digest: str, refers: tuple[int, str] | None, segment_bytes: int):
+    """The records of one page: (fields, block) of each segment; ``mark`` tells rows apart that share a page_id."""
+    name = record_name(page, mark)
+    common = {"WARC-Target-URI": (url or "").replace("\r", "%0D").replace("\n", "%0A") or None, "WARC-Date": "2024-01-01T00:00:00Z", "WARC-Payload-Digest": f"sha256:{digest}", "Content-Type": "application/http; msgtype=response", PAGE: page}
     if refers is not None:
         block = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
-        return [({"WARC-Type": "revisit", "WARC-Record-ID": name, "WARC-Refers-To": f"<urn:page:{refers}>", "WARC-Profile": PROFILE, **common}, block)]
+        return [({"WARC-Type": "revisit", "WARC-Record-ID": name, "WARC-Refers-To": record_name(*refers), "WARC-Profile": PROFILE, **common}, block)]
     block = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nTransfer-Encoding: chunked\r\n\r\n" + chunked(payload)
     pieces = [block[i : i + segment_bytes] for i in range(0, len(block), segment_bytes)]
     if len(pieces) == 1:
@@ -71,7 +77,7 @@ def page_records(page: int, url: str, payload: bytes, digest: str, refers: int |
     out = [({"WARC-Type": "response", "WARC-Record-ID": name, "WARC-Segment-Number": 1, **common}, pieces[0])]
     for i, piece in enumerate(pieces[1:], 2):
         total = len(block) if i == len(pieces) else None
-        out.append(({"WARC-Type": "continuation", "WARC-Record-ID": f"<urn:page:{page}:segment:{i}>", "WARC-Segment-Origin-ID": name, "WARC-Segment-Number": i, "WARC-Segment-Total-Length": total, "WARC-Date": common["WARC-Date"]}, piece))
+        out.append(({"WARC-Type": "continuation", "WARC-Record-ID": f"{name[:-1]}:segment:{i}>", "WARC-Segment-Origin-ID": name, "WARC-Segment-Number": i, "WARC-Segment-Total-Length": total, "WARC-Date": common["WARC-Date"]}, piece))
     return out
 
 
@@ -80,9 +86,10 @@ def _writer(folder: str, segment_bytes: int, file_bytes: int):
         part, attempt, number, out, held, uri = TaskContext.get().partitionId(), uuid.uuid4().hex[:12], 0, None, 0, ""
         system, top = pafs.FileSystem.from_uri(folder)
         for batch in batches:
-            columns = [batch.column(c).to_pylist() for c in ("page_id", "url", "html", "digest", "refers_to")]
-            for page, url, html, digest, refers in zip(*columns, strict=True):
-                for fields, block in page_records(page, url, (html or "").encode(), digest, refers, segment_bytes):
+            columns = [batch.column(c).to_pylist() for c in ("page_id", "mark", "url", "html", "digest", "first")]
+            for page, mark, url, html, digest, first in zip(*columns, strict=True):
+                refers = None if first is None else (first["page_id"], first["mark"])
+                for fields, block in page_records(page, mark, url, (html or "").encode(), digest, refers, segment_bytes):
                     if out is None:
                         name = f"part-{part:06d}-{number:04d}-{attempt}.warc.gz"
                         system.create_dir(top, recursive=True)
@@ -105,10 +112,13 @@ def write_archives(pages: DataFrame, folder: str, segment_bytes: int = 16384, fi
     """Write one record a page, segmented where long; the manifest of the files."""
     ship(pages.sparkSession)
     payload = F.encode(F.coalesce("html", F.lit("")), "utf-8")
-    read = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.sha2(payload, 256).alias("digest"), F.octet_length(payload).cast("long").alias("size"))
-    equal = read.filter(F.col("size") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("copies")).filter("copies > 1").drop("copies")
-    again = (F.col("size") >= least) & (F.col("first") < F.col("page_id"))
-    named = read.join(keep(equal, "equal"), "digest", "left").select("page_id", "url", "html", "digest", F.when(again, F.col("first")).alias("refers_to"))
+    digest = F.sha2(payload, 256)
+    mark = F.substring(F.sha2(F.concat(F.coalesce("url", F.lit("")), F.lit("\n"), digest), 256), 1, 32)
+    read = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", digest.alias("digest"), mark.alias("mark"), F.octet_length(payload).cast("long").alias("size"))
+    large = read.filter((F.col("size") >= least) & F.col("page_id").isNotNull())
+    equal = large.groupBy("digest").agg(F.min(F.struct("page_id", "mark")).alias("first"), F.count(F.lit(1)).alias("copies")).filter("copies > 1").drop("copies")
+    again = (F.col("size") >= least) & (F.col("first.page_id") < F.col("page_id"))
+    named = read.join(keep(equal, "equal"), "digest", "left").select("page_id", "mark", "url", "html", "digest", F.when(again, F.col("first")).alias("first"))
     return keep(named.mapInArrow(_writer(folder, segment_bytes, file_bytes), "uri string, bytes long"), "archives")
 
 
@@ -172,7 +182,7 @@ def _segments(batches):
                     number = int(f.get("warc-segment-number", 0))
                     total = f.get("warc-segment-total-length")
                     own = kind != "continuation"
-                    rows.append((f["warc-record-id"] if own else f["warc-segment-origin-id"], number, total is not None, int(total) if total else len(block), kind, f.get("warc-refers-to"), f.get("warc-payload-digest"), f.get("warc-target-uri"), block))
+                    rows.append((f["warc-record-id"] if own else f["warc-segment-origin-id"], number, total is not None, int(total) if total else len(block), kind, f.get("warc-refers-to"), f.get("warc-payload-digest"), f.get("warc-target-uri"), int(f[PAGE.lower()]) if PAGE.lower() in f else None, block))
                     held += len(block)
                     if held > 8 << 20:
                         yield _batch(rows)
@@ -182,55 +192,61 @@ def _segments(batches):
 
 
 def _batch(rows) -> pa.RecordBatch:
-    kinds = [pa.string(), pa.int32(), pa.bool_(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["origin", "number", "last", "total", "kind", "refers", "digest", "page", "body"])
+    kinds = [pa.string(), pa.int32(), pa.bool_(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.int64(), pa.binary()]
+    names = ["origin", "number", "last", "total", "kind", "refers", "digest", "page", "page_id", "body"]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
 
 def _assemble(group: pd.DataFrame) -> pd.DataFrame:
-    """One whole record from its segments."""
+    """The whole records of one name from their segments; equal rows have written each segment as often as they are."""
     group = group.sort_values("number", kind="stable")
-    name = group["origin"].iloc[0]
-    if group["number"].tolist() != list(range(1, len(group) + 1)) or not group["last"].iloc[-1]:
-        raise ValueError(f"segments of {name} are missing or repeated: {group['number'].tolist()}")
-    body = b"".join(bytes(b) for b in group["body"])
-    if len(body) != int(group["total"].iloc[-1]):
-        raise ValueError(f"{name} has {len(body)} bytes, its last segment says {int(group['total'].iloc[-1])}")
-    head = group.iloc[:1].copy()
-    head["body"] = pd.Series([body], index=head.index, dtype=object)
+    name, seen = group["origin"].iloc[0], group["number"].tolist()
+    copies = seen.count(1)
+    single = group.drop_duplicates("number")
+    if seen != sorted(list(range(1, len(single) + 1)) * copies) or not single["last"].iloc[-1]:
+        raise ValueError(f"segments of {name} are missing or repeated: {seen}")
+    if copies > 1 and any(len({bytes(b) for b in same}) > 1 for _, same in group.groupby("number")["body"]):
+        raise ValueError(f"segments of {name} differ under one number")
+    body = b"".join(bytes(b) for b in single["body"])
+    if len(body) != int(single["total"].iloc[-1]):
+        raise ValueError(f"{name} has {len(body)} bytes, its last segment says {int(single['total'].iloc[-1])}")
+    head = single.iloc[[0] * copies].copy()
+    head["body"] = pd.Series([body] * copies, index=head.index, dtype=object)
+    head["page_id"] = head["page_id"].astype("Int64")
     return head
 
 
 def read_archives(manifest: DataFrame) -> DataFrame:
-    """Whole records: origin, kind, refers, digest, page (its address) and the block with segments put together."""
+    """Whole records: origin, kind, refers, digest, page (its address), page_id and the block with segments put together."""
     files = manifest.select("uri").repartition(max(1, manifest.count()), "uri")
     parts = keep(files.mapInArrow(_segments, PARTS), "segments")
     whole = parts.filter("number = 0")
     cut = parts.filter("number > 0").groupBy("origin").applyInPandas(_assemble, PARTS)
-    return whole.unionByName(cut).select("origin", "kind", "refers", "digest", "page", "body")
+    return whole.unionByName(cut).select("origin", "kind", "refers", "digest", "page", "page_id", "body")
 
 
 def _payloads(batches):
     for batch in batches:
         out = []
-        columns = [batch.column(c).to_pylist() for c in ("origin", "kind", "refers", "digest", "body")]
-        for origin, kind, refers, digest, body in zip(*columns, strict=True):
+        columns = [batch.column(c).to_pylist() for c in ("origin", "kind", "refers", "digest", "page_id", "body")]
+        for origin, kind, refers, digest, page, body in zip(*columns, strict=True):
             head, _, rest = body.partition(b"\r\n\r\n")
             fields = dict(line.lower().split(b": ", 1) for line in head.split(b"\r\n")[1:])
             if kind == "revisit":
-                out.append((_page(origin), int(fields[b"content-length"]), digest.removeprefix("sha256:"), kind, _page(refers)))
+                out.append((page, int(fields[b"content-length"]), digest.removeprefix("sha256:"), kind, _page(refers)))
                 continue
             payload = dechunked(rest) if fields.get(b"transfer-encoding") == b"chunked" else rest
             found = hashlib.sha256(payload).hexdigest()
             if digest != f"sha256:{found}":
                 raise ValueError(f"{origin} does not have the digest it names")
-            out.append((_page(origin), len(payload), found, kind, None))
+            out.append((page, len(payload), found, kind, None))
         if out:
             kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"])
 
 
 def _page(name: str) -> int:
-    return int(name.strip("<>").rsplit(":", 1)[1])
+    return int(name.strip("<>").split(":")[2])
 
 
 def archive_and_read(pages: DataFrame, **options) -> DataFrame:

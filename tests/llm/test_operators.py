@@ -127,7 +127,11 @@ def test_run_index_matches():
             assert found[at + i] == best
         at += len(p) + 1
     index = runindex.RunIndex(parts)
-    assert index.lengths.sum() == len(index.text) and len(index.symbols) < len(index.text)
+    assert index.lengths.sum() == index.n and len(index.symbols) < index.n and not hasattr(index, "text")
+    begin = index.ends - [len(p) for p in parts]
+    for pattern in (b"a", b"an", b"ana", b"banana", b"nd", b"xyz", b"zz", b"anan", b"q"):
+        wanted = sorted(int(b) + i for b, p in zip(begin, parts, strict=True) for i in range(len(p)) if p.startswith(pattern, i))
+        assert index.places(pattern) == wanted, pattern
 
 
 def _common(a, b):
@@ -141,7 +145,6 @@ def test_tokens(spark, docs, nothing):
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     model, at = Tokenizer.from_file(path), 0
-    model.encode_special_tokens = True
     got = by_id(tokens.tokenize(docs, path))
     for d in sorted(texts()):
         ids = [*model.encode(texts()[d], add_special_tokens=False).ids, 2]
@@ -200,6 +203,47 @@ def test_quality(spark, docs, nothing):
     assert kept.columns == rows.columns and 600 < kept.count() < 720
 
 
+def test_updates_equal_a_scalar_reference():
+    """Follow-the-regularised-leader, one coordinate at a time."""
+    rng = random.Random(7)
+    examples = [(np.array(sorted(rng.sample(range(16), 4)), np.uint32), np.array([rng.random() for _ in range(4)], np.float32), rng.randrange(2)) for _ in range(60)]
+    z, n = [0.0] * 16, [0.0] * 16
+    model = quality.Leader(4)
+    alpha, beta, l1, l2 = model.alpha, model.beta, model.l1, model.l2
+    weight = lambda i: 0.0 if abs(z[i]) <= l1 else -(z[i] - math.copysign(l1, z[i])) / ((beta + math.sqrt(n[i])) / alpha + l2)
+    for at, value, label in examples:
+        p = 1 / (1 + math.exp(-sum(weight(i) * float(v) for i, v in zip(at.tolist(), value, strict=True))))
+        for i, v, w in [(i, float(v), weight(i)) for i, v in zip(at.tolist(), value, strict=True)]:
+            g = (p - label) * v
+            z[i] += g - (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) / alpha * w
+            n[i] += g * g
+        model.learn(at, value.astype(np.float64), label)
+    assert model.weights() == pytest.approx([weight(i) for i in range(16)])
+
+
+def test_scores_equal_a_plain_product(spark):
+    """Scores replayed from the weights with a dictionary of hashed features."""
+    rows, marks = labelled(spark)
+    weights = quality.train(rows, marks)
+    got = {r.doc_id: r.score for r in quality.score(rows, weights).collect()}
+    for r in rows.limit(20).collect():
+        raw = np.frombuffer(r.text.encode(), np.uint8)
+        index, _ = quality.features(raw, np.array([0, len(raw)]))
+        x = sum(float(weights[i]) for i in index) / math.sqrt(len(index))
+        assert got[r.doc_id] == pytest.approx(1 / (1 + math.exp(-x)))
+
+
+def test_equal_neighbours_count_only_where_they_help():
+    mark = int(quality._TWICE >> np.uint64(64 - quality.BITS))
+    rng = random.Random(3)
+    noise = [(np.array(sorted({mark, rng.randrange(100)}), np.uint32), np.array([0.7, 0.7], np.float32), rng.randrange(2)) for _ in range(200)]
+    noise = [(at, value[: len(at)], label) for at, value, label in noise]
+    told = [(at if label else at[at != mark], value[: len(at if label else at[at != mark])], label) for at, value, label in noise]
+    assert quality.fit(told, 3)[mark] > 0
+    held = [(at[at != mark], value[: (at != mark).sum()], label) for at, value, label in noise]
+    assert quality.fit(held, 3)[mark] == 0
+
+
 def test_sparse_products():
     data = b"one two%%% one"
     buffer = np.frombuffer(data, np.uint8)
@@ -229,6 +273,74 @@ def test_rules(spark, docs, nothing):
     assert {r[0]: r[1] for r in kept} == {0: False, 1: True}
     assert rules.judge(nothing, marks).count() == 0
     assert rules.judge(rows, marks.filter("quality > 5")).filter("not kept").count() == 0
+    assert rules.judge(rows.drop("lang"), marks, risk=0.2).filter("not kept").count() == kept_apart(rows, marks, 0.2)
+
+
+def kept_apart(rows, marks, risk):
+    return rules.judge(rows, marks, risk=risk).filter("not kept").count()
+
+
+def test_rules_decide_as_brute_force(spark):
+    """Cutoffs and verdicts replayed in plain Python: the path of settings on one third, exact tests on the rest."""
+    from fractions import Fraction
+
+    import xxhash
+
+    rng = random.Random(9)
+    docs, marks = [], []
+    for i in range(1500):
+        bad = rng.random() < 0.3
+        words = ["".join(rng.choice("abcdefg") for _ in range(rng.randint(2, 9))) for _ in range(rng.randint(25, 60))]
+        words = [w + rng.choice("#%&") if rng.random() < (0.3 if bad else 0.02) else w for w in words]
+        docs.append((i, "\n".join([" ".join(words)] + (["same line"] * rng.randint(0, 3) if bad else [])), rng.choice(["en", "fr"]) if i % 50 else None))
+        if i % 4:
+            marks.append((i, 0 if bad else 1))
+    got = {r.doc_id: r for r in rules.judge(spark.createDataFrame(docs, "doc_id long, text string, lang string"), spark.createDataFrame(marks, "doc_id long, quality int")).collect()}
+
+    def ratio(found):
+        n = max(1, found[0])
+        return {"symbols": found[2] * 1000 // n, "dup_lines": found[3] * 1000 // n, "repeats": found[4] * 1000 // n, "long_words": found[1] * 100 // n, "short_words": -(found[1] * 100 // n)}
+
+    def tail(k, n):
+        p = Fraction(5, 100)
+        return float(sum(math.comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(k + 1)))
+
+    def lays(i):
+        mixed = xxhash.xxh64(i.to_bytes(8, "little"), seed=42).intdigest()
+        return xxhash.xxh64((3).to_bytes(4, "little"), seed=mixed).intdigest()
+
+    found, label = {i: base(t) for i, t, _ in docs}, dict(marks)
+    broken = {i: f[0] < 20 or 100 * f[4] > 30 * f[0] for i, f in found.items()}
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    for stratum in ("en", "fr", None):
+        own = [i for i, _, s in docs if s == stratum and i in label and not broken[i]]
+        design, test = [i for i in own if signed(lays(i)) % 3 == 0], [i for i in own if signed(lays(i)) % 3]
+        gone = lambda i, cut: any(ratio(found[i])[r] > c for r, c in cut.items())
+        cut, path = {}, []
+        goods, bads = sum(label[i] for i in design), sum(1 - label[i] for i in design)
+        while True:
+            best, step = 0.0, None
+            for rule, grid in rules.GRIDS.items():
+                for c in grid[grid.index(cut[rule]) + 1 if rule in cut else 0 :]:
+                    new = [i for i in design if gone(i, cut | {rule: c}) and not gone(i, cut)]
+                    gain = sum(1 - label[i] for i in new) / max(1, bads) - sum(label[i] for i in new) / max(1, goods)
+                    if gain > best + 1e-12:
+                        best, step = gain, {rule: c}
+            if step is None:
+                break
+            cut = cut | step
+            if sum(label[i] for i in design if gone(i, cut)) / max(1, goods) > 0.1:
+                break
+            path.append(cut)
+        proven = {}
+        for cut in path:
+            if tail(sum(label[i] for i in test if gone(i, cut)), sum(label[i] for i in test)) > 0.05 / 3:
+                break
+            proven = cut
+        assert bool(proven) == (stratum is not None)
+        for i, _, s in docs:
+            if s == stratum:
+                assert got[i].kept == (not broken[i] and not gone(i, proven)), (i, proven)
 
 
 def test_binomial_bound_limits_false_rejection():
@@ -237,10 +349,97 @@ def test_binomial_bound_limits_false_rejection():
     for k, n, p in ((0, 30, 0.1), (3, 40, 0.2)):
         exact = sum(math.comb(n, i) * Fraction(p) ** i * (1 - Fraction(p)) ** (n - i) for i in range(k + 1))
         assert rules.at_most(k, n, p) == pytest.approx(float(exact))
-    table = pd.DataFrame([("symbols", 0, 500, 0), ("symbols", 9, 0, 100), ("symbols", 16, 0, 50)], columns=["rule", "step", "good", "bad"])
-    assert rules.pick(table, 0.05, 1e-3, 0.02) == [("symbols", 800)]  # step 9 of 16: the seven loosest are not exceeded
-    few = table.assign(good=[20, 0, 0])
-    assert rules.pick(few, 0.05, 1e-3, 0.02) == []
+    names = [*rules.GRIDS, "lays", "good", "bad"]
+    rows = [(0, 0, 0, 0, 0, lays, 500, 0) for lays in (True, False)] + [(9, 0, 0, 0, 0, lays, 0, 100) for lays in (True, False)]
+    table = pd.DataFrame(rows, columns=names)
+    assert rules.pick(table, 0.05, 1e-3) == [("symbols", 800)]  # step 9 of 16: the seven loosest are not exceeded
+    assert rules.pick(table.assign(good=[20, 20, 0, 0]), 0.05, 1e-3) == []
+
+
+def test_clashing_hashes_change_nothing(spark, monkeypatch):
+    """Strings that collide under any hash by powers modulo 2^64, and word hashes that all clash."""
+    flips = "".join("ab"[i.bit_count() % 2] for i in range(1024))
+    other = flips.translate(str.maketrans("ab", "ba"))
+    docs = spark.createDataFrame([(i, flips if i < 5 else other) for i in range(10)], "doc_id long, text string")
+    assert lines.deduplicate(docs, threshold=10).filter("n_dropped > 0").count() == 0
+    assert lines.deduplicate(docs, threshold=5).filter("n_dropped = 1").count() == 10
+    words = " ".join("ab"[i.bit_count() % 2] for i in range(1024))
+    both = spark.createDataFrame([(1, words), (2, words.translate(str.maketrans("ab", "ba")))], "doc_id long, text string")
+    assert substrings.deduplicate(both, 1024).filter("n_removed > 0").count() == 0
+    text = f"{flips}\n{other}\n{flips}\none two\none two"
+    monkeypatch.setattr(rules, "span_values", lambda data, s, e: np.zeros(len(s), np.uint64))
+    monkeypatch.setattr(rules, "_fold", lambda words, at, span: np.zeros(len(at), np.uint64))
+    for t in (text, "a b c d e f g h i " * 3, " ".join(map(str, range(40))) + "\nx\ny\nx"):
+        raw = np.frombuffer(t.encode(), np.uint8)
+        got = rules.counts(raw, np.array([0, len(raw)]))
+        assert tuple(int(x[0]) for x in got.values()) == base(t)
+
+
+def test_rows_that_share_an_id(spark):
+    """Rows with one doc_id and different texts, and rows without an id, are judged by their own texts."""
+    long = " ".join(f"w{i}" for i in range(120))
+    rows = [(1, long), (2, long), (2, "short"), (2, f"{long} tail"), (None, long), (None, "else"), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    ones = sorted((r.doc_id or 0, r.n_words, r.n_removed) for r in substrings.deduplicate(docs, 50).collect())
+    assert ones == sorted([(1, 120, 0), (2, 120, 120), (2, 1, 0), (2, 121, 120), (0, 120, 0), (0, 1, 0), (0, 0, 0)])
+    sevens = sorted((r.doc_id or 0, r.n_bytes, r.n_removed) for r in runindex.deduplicate(docs, 200).collect())
+    n = len(long)
+    assert sevens == sorted([(1, n, n), (2, n, n), (2, 5, 0), (2, n + 5, n), (0, n, n), (0, 4, 0), (0, 0, 0)])
+    bench = spark.createDataFrame([(1, " ".join(f"w{i}" for i in range(20, 40)))], "item_id long, text string")
+    nines = sorted((r.doc_id or 0, r.n_words, r.n_hit) for r in decontamination.contamination(docs.union(docs.limit(0)), bench).collect())
+    assert nines == sorted([(1, 120, 20), (2, 120, 20), (2, 1, 0), (2, 121, 20), (0, 120, 20), (0, 1, 0), (0, 0, 0)])
+    clean = decontamination.drop_contaminated(docs, bench)
+    assert sorted((r.doc_id or 0, r.text or "") for r in clean.collect()) == [(0, ""), (0, "else"), (2, "short")]
+    held = [(d, f"line {d}\nshared") for d in (1, 2, 3, 3, 3, None, None)]
+    eights = lines.deduplicate(spark.createDataFrame(held, "doc_id long, text string"), threshold=5)
+    assert eights.filter("n_dropped = 1").count() == 7 and eights.count() == 7
+    assert lines.deduplicate(spark.createDataFrame(held, "doc_id long, text string"), threshold=6).filter("n_dropped > 0").count() == 0
+    sourced = docs.selectExpr("doc_id", "text", "'s' AS source", "1 AS size", "2 AS taken", "3 AS copy", "4 AS tag", "5 AS row")
+    mixed = mixing.take(sourced, block=4)
+    assert mixed.columns == sourced.columns and mixed.filter("doc_id is null").count() > 0
+    same = spark.createDataFrame([(5, "a b c", "s"), (5, "a b c", "s")], "doc_id long, text string, source string")
+    assert mixing.mix(same, block=1).count() == 2 and decontamination.contamination(same, bench).count() == 2
+
+
+def test_long_texts_in_pieces(spark, monkeypatch):
+    """Texts longer than a piece are named a piece at a time with the same result."""
+    rng = random.Random(6)
+    say = lambda n: " ".join("".join(rng.choice("abc") for _ in range(rng.randint(1, 4))) for _ in range(n))
+    shared = say(400)
+    docs = spark.createDataFrame([(1, f"{say(900)} {shared} {say(300)}"), (2, f"{shared} {say(1200)}"), (3, shared + " " + shared)], "doc_id long, text string")
+    small = lambda f, most: (lambda values, first, span, most=most: f(values, first, span, most))
+    wanted = [sorted(map(tuple, f(docs).collect())) for f in (substrings.deduplicate, runindex.deduplicate)]
+    words, data = np.arange(1000).astype(np.uint64), np.arange(3000).astype(np.uint8)
+    for at, own, first in substrings.pieces(words, np.array([0, 1000]), 50, 128):
+        assert (own == words[at : at + 177]).all() and first.tolist() == [0, len(own)]
+    starts = [at + k for at, own, _ in runindex.pieces(data, np.array([0, 3000]), 200, 256) for k in range(min(256, len(own) - 199))]
+    assert starts == list(range(3000 - 199))
+    posted = [sorted(zip(*(c.to_pylist() for c in batch.columns), strict=True)) for batch in _batches(runindex._post(200), docs)]
+    assert posted
+    monkeypatch.setattr(substrings, "pieces", small(substrings.pieces, 128))
+    monkeypatch.setattr(runindex, "pieces", small(runindex.pieces, 256))
+    cut = [sorted(set(_windows_of(f, docs, span))) for f, span in ((substrings._post(50), 50), (runindex._post(200), 200))]
+    monkeypatch.undo()
+    assert cut == [sorted(set(_windows_of(f, docs, span))) for f, span in ((substrings._post(50), 50), (runindex._post(200), 200))] and wanted
+
+
+def _batches(run, docs):
+    import pyarrow as pa
+
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    ids = [r[0] for r in rows]
+    batch = pa.RecordBatch.from_pydict({"doc_id": ids, "doc": ids, "tag": ids, "text": [r[1] for r in rows]})
+    for row in range(len(batch)):
+        yield from run([batch.slice(row, 1)])
+
+
+def _windows_of(run, docs, span):
+    """(row, window, key) of all windows that were posted: the same whatever the pieces."""
+    for batch in _batches(run, docs):
+        c = batch.to_pydict()
+        for tag, key, start, many in zip(c["tag"], c["key"], c["start"], c["many"], strict=True):
+            for k in range(many):
+                yield tag, start + k, key
 
 
 def test_warc(spark, nothing):
@@ -261,8 +460,17 @@ def test_warc(spark, nothing):
     assert warc.archive_and_read(pages.limit(0)).count() == 0
 
 
+def test_warc_rows_that_share_an_id(spark):
+    """A page_id with two bodies, equal rows of several segments, and pages without an id."""
+    long, other = "x" * 5000, "y" * 5000
+    rows = [(7, "u", long), (7, "u", other), (7, "u", long), (8, "u", long), (None, "u", long), (None, None, other), (None, None, None)]
+    got = warc.archive_and_read(spark.createDataFrame(rows, "page_id long, url string, html string"), segment_bytes=1000)
+    wanted = [(p, len(h or ""), sha(h or ""), "revisit" if p == 8 else "response", 7 if p == 8 else None) for p, _, h in rows]
+    assert sorted(map(repr, map(tuple, got.collect()))) == sorted(map(repr, wanted))
+
+
 def test_warc_segments_must_be_whole():
-    part = lambda k, last, total, b: {"origin": "o", "number": k, "last": last, "total": total, "kind": "response", "refers": None, "digest": None, "page": None, "body": b}
+    part = lambda k, last, total, b: {"origin": "o", "number": k, "last": last, "total": total, "kind": "response", "refers": None, "digest": None, "page": None, "page_id": 1, "body": b}
     whole = pd.DataFrame([part(2, True, 5, b"cde"), part(1, False, 2, b"ab")])
     assert warc._assemble(whole)["body"].iloc[0] == b"abcde"
     for bad in (whole.iloc[:1], whole.iloc[1:], pd.DataFrame([part(1, False, 2, b"ab"), part(2, True, 9, b"cde")])):
@@ -298,10 +506,26 @@ def test_near_duplicates(docs, nothing, width):
     for d, wanted in near(width).items():
         assert (got[d].n_shingles, got[d].component_id, got[d].kept) == wanted, d
     assert neardup.near_duplicates(nothing).count() == 0
+    tight = by_id(neardup.near_duplicates(docs, width=width, set_bytes=2000))
+    assert all(tuple(tight[d]) == tuple(got[d]) for d in got)
     kept = neardup.drop_near_duplicates(docs, width=width)
     assert kept.columns == docs.columns and kept.count() == sum(x[2] for x in near(width).values())
 
 
+def test_match_threshold_follows_the_similarity():
+    at = neardup.Match.at(80)
+    assert (at.agree, at.prefix, at.sketch) == (32, 33, 7)
+    assert neardup.Match.at(50).agree < 15 < neardup.Match.at(70).agree
+    with pytest.raises(ValueError):
+        neardup.Match.at(5)
+
+
+def test_long_lists_are_cut_into_cells(docs, monkeypatch):
+    monkeypatch.setattr(neardup, "CELL", 4)
+    got = by_id(neardup.near_duplicates(docs, width=2))
+    assert all((got[d].n_shingles, got[d].component_id, got[d].kept) == wanted for d, wanted in near(2).items())
+
+
 def test_lines(spark, docs, nothing):
     holders = defaultdict(set)
     strip = lambda x: x.strip(" \t\n\v\f\r").translate(LOWER)
@@ -332,6 +556,7 @@ def test_line_index_takes_documents_back(spark, docs):
 
 
 def test_cuckoo_filter():
+    assert lines.CuckooFilter.sized(1).buckets >= 16
     rng = np.random.default_rng(3)
     keys = rng.integers(0, 1 << 63, 20000).astype(np.uint64)
     made = lines.CuckooFilter.sized(len(keys))

@@ -37,5 +37,23 @@ def test_stages(spark):
         at += len(ids)
 
 
-def test_run(spark):
-    assert corpus_pipeline.run(spark, SF).count() > 50
+def test_run_is_the_stages_one_after_another(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, SF).cache()
+    wanted = corpus_pipeline.tokenize(spark, docs, SF)
+    assert sorted(map(tuple, corpus_pipeline.run(spark, SF).collect())) == sorted(map(tuple, wanted.collect()))
+
+
+def test_stages_on_odd_rows(spark):
+    """Nulls, empty texts, repeated rows and columns with clashing names pass every stage."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet").limit(40)
+    odd = spark.createDataFrame([(None, None, None, None, None), (None, "", "en", "s", 0), (3, "a b", "en", None, 3), (3, "a b", "en", None, 3), (3, "c", "de", "s", 1)], docs.schema)
+    held = docs.unionByName(odd).selectExpr("*", "1 AS doc", "2 AS tag", "3 AS row", "4 AS taken", "5 AS size", "6 AS rep")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, held, SF).cache()
+        assert kept.columns == held.columns and kept.count() > 0, name
+        held = kept
+        empty = stage(spark, held.limit(0), SF)
+        assert empty.columns == held.columns and empty.count() == 0, name
+    assert corpus_pipeline.tokenize(spark, held, SF).count() == held.count()
