@@ -24,13 +24,12 @@ import math
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitjoin.llm.shared import keep, ship, small_or_shuffled, written
-from bitjoin.llm.spans import LOWER, SpanHash, blocks, mix, span_values, words_of
+from bitjoin.llm.spans import LOWER, SpanHash, blocks, mix, release, span_values, words_of
 from bitjoin.operators.components import connected_components
 
 #: Coordinates of a signature, and those whose low bytes make its sketch.
@@ -39,6 +38,8 @@ COORDINATES, SKETCH = 64, 24
 MISSES = 2e-8, 2e-8
 #: A posting list of more classes is cut into a triangle of cells, and so are those that still meet by the bytes of their sets.
 CELL, SET_BYTES = 2048, 32 << 20
+LISTED = ("key", "i", "j")
+PARTED = (*LISTED, "p", "q")
 _FACTORS = mix(np.arange(1, COORDINATES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
@@ -178,33 +179,30 @@ def _confirm(percent: int):
 class _List:
     """The classes of one posting list: which two agree in enough coordinates, and here first."""
 
-    def __init__(self, group: pd.DataFrame, frequent: np.ndarray, counts: np.ndarray) -> None:
-        self.coded, self.part, self.size = _matrix(group["sig"]), group["comp"].to_numpy(), group["n_shingles"].to_numpy()
-        here = np.array([group["key"].iloc[0]], np.int64).view(np.uint64)
+    def __init__(self, table: pa.Table, frequent: np.ndarray, counts: np.ndarray) -> None:
+        self.coded = _matrix(table.column("sig").to_pylist())
+        self.part, self.size = table.column("comp").to_numpy(), table.column("n_shingles").to_numpy()
+        here = table.column("key").to_numpy()[:1].view(np.uint64)
         self.before = _ranks(_keys(self.coded), frequent, counts) < _ranks(here, frequent, counts)
 
-    def near(self, rows: np.ndarray, match: Match) -> np.ndarray:
-        """For some rows and all: in different components, alike in size, enough collisions, none of them before."""
-        out = self.part[rows][:, None] != self.part[None, :]
-        out &= 100 * np.minimum(self.size[rows][:, None], self.size[None, :]) >= match.percent * np.maximum(self.size[rows][:, None], self.size[None, :])
-        at, to = np.nonzero(out)
-        hit = np.zeros(len(at), bool)
-        for k in range(0, len(at), 1 << 16):
-            i, j = rows[at[k : k + (1 << 16)]], to[k : k + (1 << 16)]
-            same = self.coded[i] == self.coded[j]
-            hit[k : k + (1 << 16)] = (same.sum(1) >= match.agree) & ~(same & self.before[i]).any(1)
-        out[at, to] = hit
+    def near(self, row: int, match: Match) -> np.ndarray:
+        """Those before a row that are in another component, alike in size, and collide with it often enough and here first."""
+        size = self.size[:row]
+        out = (self.part[:row] != self.part[row]) & (100 * np.minimum(size, self.size[row]) >= match.percent * np.maximum(size, self.size[row]))
+        at = np.flatnonzero(out)
+        same = self.coded[at] == self.coded[row]
+        out[at] = (same.sum(1) >= match.agree) & ~(same & self.before[row]).any(1)
         return out
 
 
-def _whole_lists(batches, rows: int = 30_000):
-    """Tables of whole lists from batches that are sorted by list."""
+def _whole_lists(batches, names: tuple[str, ...], rows: int = 30_000):
+    """Tables of whole lists from batches that are sorted by list, whose columns are named."""
     held: list[pa.RecordBatch] = []
     for batch in batches:
         held.append(batch)
         if sum(map(len, held)) >= rows:
             table = pa.Table.from_batches(held).combine_chunks()
-            last = np.flatnonzero(_turns(table))[-1]
+            last = np.flatnonzero(_turns(table, names))[-1]
             if last:
                 yield table.slice(0, last)
             held = table.slice(last).to_batches()
@@ -212,11 +210,11 @@ def _whole_lists(batches, rows: int = 30_000):
         yield pa.Table.from_batches(held).combine_chunks()
 
 
-def _turns(table: pa.Table) -> np.ndarray:
+def _turns(table: pa.Table, names: tuple[str, ...]) -> np.ndarray:
     """Where another list begins."""
     out = np.zeros(len(table), bool)
     out[:1] = True
-    for c in ("key", "i", "j"):
+    for c in names:
         x = table.column(c).to_numpy()
         out[1:] |= x[1:] != x[:-1]
     return out
@@ -229,8 +227,8 @@ def _suspects(match: Match, order: tuple[np.ndarray, np.ndarray] | None):
     """
 
     def run(batches):
-        for table in _whole_lists(batches):
-            new = _turns(table)
+        for table in _whole_lists(batches, LISTED):
+            new = _turns(table, LISTED)
             at = np.arange(len(table))
             past = at - np.maximum.accumulate(np.where(new, at, 0))
             part, size = table.column("comp").to_numpy(), table.column("n_shingles").to_numpy()
@@ -258,22 +256,23 @@ def _suspects(match: Match, order: tuple[np.ndarray, np.ndarray] | None):
                     hit[p[good]] = True
                     hit[q[good]] = True
                 k = stop
-            yield from table.filter(pa.array(hit)).select(["key", "i", "j", "rep", "comp"]).to_batches()
+            yield from table.filter(pa.array(hit)).select([*LISTED, "rep", "comp"]).to_batches()
+        release()
 
     return run
 
 
 def _settle(match: Match, frequent: np.ndarray, counts: np.ndarray):
-    """Of one list: a link for each two components that have one, found on full sets.
+    """Of each list: a link for each two components that have one, found on full sets.
 
     An index of the list's shingles gives the sizes of all intersections of a class at once.
     """
 
-    def run(group: pd.DataFrame) -> pd.DataFrame:
-        classes, part, rep = _List(group, frequent, counts), group["comp"].tolist(), group["rep"].tolist()
-        sets = [np.frombuffer(b, np.uint64) for b in group["body"]]
+    def links(table: pa.Table):
+        classes, part, rep = _List(table, frequent, counts), table.column("comp").to_pylist(), table.column("rep").to_pylist()
+        sets = [np.frombuffer(b, np.uint64) for b in table.column("body").to_pylist()]
         size = np.array([len(s) for s in sets], np.int64)
-        flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+        flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets), dtype=np.int32), size)
         order = np.argsort(flat, kind="stable")
         flat, owner = flat[order], owner[order]
         root = {p: p for p in part}
@@ -283,9 +282,8 @@ def _settle(match: Match, frequent: np.ndarray, counts: np.ndarray):
                 root[p] = p = root[root[p]]
             return p
 
-        xs, ys = [], []
         for i in range(1, len(rep)):
-            near = classes.near(np.array([i]), match)[0, :i]
+            near = classes.near(i, match)
             if not near.any():
                 continue
             low, high = np.searchsorted(flat, sets[i], "left"), np.searchsorted(flat, sets[i], "right")
@@ -294,15 +292,20 @@ def _settle(match: Match, frequent: np.ndarray, counts: np.ndarray):
             for j in np.flatnonzero(near & (100 * both >= match.percent * (size[:i] + size[i] - both))).tolist():
                 if top(part[i]) != top(part[j]):
                     root[top(part[i])] = top(part[j])
-                    xs.append(rep[i])
-                    ys.append(rep[j])
-        return pd.DataFrame({"x": pd.Series(xs, dtype="int64"), "y": pd.Series(ys, dtype="int64")})
+                    yield rep[i], rep[j]
+
+    def run(batches):
+        for table in _whole_lists(batches, PARTED, 2048):
+            cuts = [*np.flatnonzero(_turns(table, PARTED)).tolist(), len(table)]
+            found = [link for a, b in zip(cuts[:-1], cuts[1:], strict=True) if b - a > 1 for link in links(table.slice(a, b - a))]
+            yield pa.RecordBatch.from_arrays([pa.array([link[k] for link in found], pa.int64()) for k in (0, 1)], names=["x", "y"])
+        release()
 
     return run
 
 
 def _by_list(rows: DataFrame, code: str) -> DataFrame:
-    return rows.select("key", "i", "j", "rep", "comp", "n_shingles", F.col(code).alias("code")).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    return rows.select(*LISTED, "rep", "comp", "n_shingles", F.col(code).alias("code")).repartition(*LISTED).sortWithinPartitions(*LISTED)
 
 
 def _triangle(side: str, place: str) -> str:
@@ -357,13 +360,12 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     suspects = keep(_by_list(rough.join(classes, "rep"), "sig").mapInArrow(_suspects(match, order), found), "suspects")
     if suspects.limit(1).count():
         sets = full_sets(suspects.select("rep").distinct())
-        listed = ["key", "i", "j"]
-        weight = suspects.join(classes.select("rep", "n_shingles"), "rep").groupBy(*listed).agg((F.sum("n_shingles") * 8).alias("held")).filter(F.col("held") > set_bytes)
-        heavy = keep(weight.select(*listed, F.ceil(F.col("held") * 2 / set_bytes).cast("int").alias("side")), "heavy")
+        weight = suspects.join(classes.select("rep", "n_shingles"), "rep").groupBy(*LISTED).agg((F.sum("n_shingles") * 8).alias("held")).filter(F.col("held") > set_bytes)
+        heavy = keep(weight.select(*LISTED, F.ceil(F.col("held") * 2 / set_bytes).cast("int").alias("side")), "heavy")
         cut = F.expr(f"if(side is null, {alone}, {_triangle('side', 'cast(pmod(xxhash64(rep, 5), side) as int)')})")
-        parted = suspects.join(small_or_shuffled(heavy, 2_000_000), listed, "left").select(*listed, "rep", "comp", F.inline(cut).alias("p", "q"))
-        dressed = parted.join(sets, "rep").join(classes, "rep").select(*listed, "p", "q", "rep", "comp", "n_shingles", "sig", "body")
-        more = dressed.groupBy(*listed, "p", "q").applyInPandas(_settle(match, *order), "x long, y long")
+        parted = suspects.join(small_or_shuffled(heavy, 2_000_000), [*LISTED], "left").select(*LISTED, "rep", "comp", F.inline(cut).alias("p", "q"))
+        dressed = parted.join(sets, "rep").join(classes, "rep").select(*PARTED, "rep", "comp", "n_shingles", "sig", "body").repartition(*PARTED).sortWithinPartitions(*PARTED)
+        more = dressed.mapInArrow(_settle(match, *order), "x long, y long")
         links = keep(links.unionByName(more), "all-links")
         parts = keep(connected_components(links).withColumnRenamed("node", "rep").withColumnRenamed("component", "comp"), "parts")
 

@@ -131,5 +131,33 @@ k AS (SELECT s.doc_id, count(*) AS n, string_agg(word, ' ' ORDER BY s.i) AS kept
 SELECT d.doc_id, len(ws)::BIGINT AS n_words, len(ws) - coalesce(n, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN k USING (doc_id)
 """
 
+OP5_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+'), []) AS ws FROM documents),
+s AS (SELECT DISTINCT doc_id, CASE WHEN len(ws) = 1 THEN ws[1] ELSE ws[i] || ' ' || ws[i + 1] END AS shingle FROM (SELECT doc_id, ws, unnest(range(1, greatest(len(ws), 2))) AS i FROM d WHERE len(ws) > 0)),
+n AS (SELECT doc_id, count(*) AS n, md5(string_agg(shingle, chr(10) ORDER BY shingle)) AS same FROM s GROUP BY doc_id),
+c AS (SELECT *, min(doc_id) OVER (PARTITION BY same) AS class_id FROM n),
+t AS (SELECT s.doc_id, shingle FROM s JOIN c ON c.doc_id = s.doc_id AND c.class_id = c.doc_id),
+b AS (SELECT x.doc_id AS x, y.doc_id AS y, count(*) AS n_both FROM t x JOIN t y ON x.shingle = y.shingle AND x.doc_id < y.doc_id GROUP BY ALL),
+l AS (SELECT x, y FROM b JOIN c u ON u.doc_id = x JOIN c v ON v.doc_id = y WHERE 100 * n_both >= 80 * (u.n + v.n - n_both)),
+e AS (SELECT x AS a, y AS b FROM l UNION SELECT y, x FROM l UNION SELECT class_id, class_id FROM c),
+r AS (SELECT a, b FROM e UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
+m AS (SELECT a, min(b) AS least FROM r GROUP BY a)
+SELECT d.doc_id, coalesce(c.n, 0)::BIGINT AS n_shingles, coalesce(class_id, d.doc_id) AS class_id, coalesce(least, d.doc_id) AS component_id, coalesce(least, d.doc_id) = d.doc_id AS kept
+FROM d LEFT JOIN c ON c.doc_id = d.doc_id LEFT JOIN m ON m.a = class_id
+"""
+
+OP7_SQL = r"""
+WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS raw FROM documents),
+w AS (SELECT doc_id, i, md5(raw[i : i + 199]) AS piece FROM (SELECT doc_id, raw, unnest(range(1, octet_length(raw) - 198)) AS i FROM d WHERE octet_length(raw) >= 200)),
+f AS (SELECT piece FROM w GROUP BY piece HAVING count(*) > 1),
+h AS (SELECT doc_id, i, coalesce(i > lag(i) OVER o + 200, true) AS fresh FROM w SEMI JOIN f USING (piece) WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+g AS (SELECT doc_id, i, sum(fresh::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS UNBOUNDED PRECEDING) AS span FROM h),
+p AS (SELECT doc_id, span, min(i) AS a, max(i) + 200 AS b FROM g GROUP BY ALL),
+c AS (SELECT doc_id, count(*) AS n_spans, sum(b - a)::BIGINT AS n_removed FROM p GROUP BY doc_id),
+q AS (SELECT doc_id, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 1) AS a, a AS b FROM p UNION ALL SELECT d.doc_id, coalesce(max(p.b), 1), octet_length(any_value(raw)) + 1 FROM d LEFT JOIN p USING (doc_id) GROUP BY d.doc_id),
+k AS (SELECT doc_id, string_agg(CASE WHEN q.b > q.a THEN hex(raw[q.a : q.b - 1]) ELSE '' END, '' ORDER BY q.a, q.b) AS kept FROM q JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, octet_length(raw)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(kept)) AS kept_sha256 FROM d LEFT JOIN c USING (doc_id) JOIN k USING (doc_id)
+"""
+
 QUERIES = {"op1_substrings": op1_substrings, "op2_tokens": op2_tokens, "op3_quality": op3_quality, "op4_warc": op4_warc, "op5_neardup": op5_neardup, "op6_rules": op6_rules, "op7_runindex": op7_runindex, "op8_lines": op8_lines, "op9_decontamination": op9_decontamination, "op10_mixing": op10_mixing}
-ORACLES = {"op1_substrings": OP1_SQL, "op4_warc": OP4_SQL, "op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}
+ORACLES = {"op1_substrings": OP1_SQL, "op4_warc": OP4_SQL, "op5_neardup": OP5_SQL, "op7_runindex": OP7_SQL, "op8_lines": OP8_SQL, "op9_decontamination": OP9_SQL, "op10_mixing": OP10_SQL}

@@ -106,14 +106,28 @@ def byte_hash(data: np.ndarray, which: int = 0) -> SpanHash:
     return SpanHash(_BYTES[which][data], which)
 
 
+def _c_library():
+    """The C library, told once to give arrays of 4 MB and more back as soon as they are freed."""
+    try:
+        library = ctypes.CDLL(None)
+        library.mallopt(_MMAP_THRESHOLD, 4 << 20)
+        library.malloc_trim  # noqa: B018
+        return library
+    except (AttributeError, OSError):  # another C library
+        return None
+
+
+#: Fixed value: the number of the setting in glibc.
+_MMAP_THRESHOLD = -3
+_C = _c_library()
+
+
 def release() -> None:
     """Give back what a task has held: Python workers outlive their tasks, and executors count their memory."""
     _POWERS.clear()
     pa.default_memory_pool().release_unused()
-    try:
-        ctypes.CDLL(None).malloc_trim(0)
-    except (AttributeError, OSError):  # another C library
-        pass
+    if _C is not None:
+        _C.malloc_trim(0)
 
 
 def blocks(batches, column: str = "text", limit: int = 500_000):
