@@ -2,14 +2,14 @@
 
 An index over the whole corpus is cut into buckets in which it is complete: every window of 200 bytes is filed
 under its least 32-byte gram, so equal windows meet under one gram.  Windows that follow each other under one
-occurrence of it are one context.  Contexts of grams that occur once are done.  Every other context enters the
-index of its gram's bucket once, with the number of its copies (contexts with one 128-bit digest of their bytes).
+occurrence of it are one context.  Contexts of grams that occur once are done.  Copies of a context (one 128-bit
+digest of its bytes) would be one run after another of the transform: they repeat as a whole, and one of them
+enters the index of its gram's bucket beside the gram's other contexts.
 
 The index of a bucket keeps the runs of the transform, with suffix samples at both ends of runs and the common
 prefix of each sample with the suffix beyond its run; the suffix order itself is given up.  Between samples the
 longest match with another place shrinks by one a byte, so one pass streams it for all places from the samples:
-windows are repeated where it reaches 200 or where their context has copies.  What is found in a context holds
-for all its copies.  The runs also give counts and places of any pattern by backward search.
+windows are repeated where it reaches 200.  The runs also give the places of any pattern by backward search.
 
 Edge cases: null and empty texts have no bytes; texts shorter than a window lose none; rows with a null doc_id
 are rows like others; rows that repeat a doc_id are compared and cut each by its own text, and equal rows repeat
@@ -208,59 +208,44 @@ def _common(text: np.ndarray, ranks: list, a: np.ndarray, b: np.ndarray) -> np.n
     return total
 
 
-_FOUND = "key long, c1 long, c2 long, start int, many int"
+_FOUND = "doc long, tag long, start int, many int"
 
 
 def _index(span: int):
-    """Repeated windows of the distinct contexts of a bucket: ranges that hold for all copies of a context."""
+    """Repeated windows among the distinct contexts of a bucket."""
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         bodies = [bytes(b) for b in group["body"]]
         index = RunIndex(bodies)
         long = index.matches() >= span
-        size = np.array([len(b) for b in bodies], np.int64)
-        begin = index.ends - size
-        for at in np.flatnonzero(group["copies"].to_numpy() > 1):
-            long[begin[at] : index.ends[at] - span + 1] = True
         turn = np.flatnonzero(np.diff(np.concatenate([[False], long, [False]]).astype(np.int8)))
         start, stop = turn[::2], turn[1::2]
         which = np.searchsorted(index.ends, start)
-        own = {c: group[c].to_numpy()[which] for c in ("key", "c1", "c2")}
-        return pd.DataFrame(own | {"start": (start - begin[which]).astype(np.int32), "many": (stop - start).astype(np.int32)})
+        begin = np.concatenate([[0], index.ends[:-1] + 1])[which]
+        own = {c: group[c].to_numpy()[which] for c in ROW}
+        return pd.DataFrame(own | {"start": (group["start"].to_numpy()[which] + start - begin).astype(np.int32), "many": (stop - start).astype(np.int32)})
 
     return run
 
 
-_PLACE = ["bucket", "start", "many", "copies", "k1", "k2", "a1", "a2", "b1", "b2"]
-
-
-def _halves(name: str, left: str, right: str) -> list:
-    """A long column as two ints, as lists of places hold ints only."""
-    return [F.shiftright(F.shiftleft(name, 32), 32).cast("int").alias(left), F.shiftright(name, 32).cast("int").alias(right)]
-
-
-def _whole(low: np.ndarray, high: np.ndarray) -> np.ndarray:
-    return (high << np.int64(32)) | (low & np.int64(0xFFFFFFFF))
-
-
 def _cut_out(span: int):
     """The bytes of the listed contexts."""
 
     def run(batches):
         for rows, data, offs in blocks(batches):
             raw = data.tobytes()
-            doc, (bucket, start, many, copies, k1, k2, a1, a2, b1, b2) = unpack_lists(rows.column("places"), len(_PLACE))
+            doc, (bucket, start, many) = unpack_lists(rows.column("places"), 3)
             a = offs[doc] + start
             b = a + many + span - 1
             body = [raw[i:j] for i, j in zip(a.tolist(), b.tolist(), strict=True)]
-            names = [pa.array(_whole(x, y)) for x, y in ((k1, k2), (a1, a2), (b1, b2))]
-            yield pa.RecordBatch.from_arrays([pa.array(bucket), *names, pa.array(copies), pa.array(body, pa.binary())], names=["bucket", "key", "c1", "c2", "copies", "body"])
+            own = [rows.column(c).take(pa.array(doc)) for c in ROW]
+            yield pa.RecordBatch.from_arrays([pa.array(bucket), *own, pa.array(start.astype(np.int32)), pa.array(body, pa.binary())], names=["bucket", *ROW, "start", "body"])
 
     return run
 
 
 def _windows(span: int):
-    """The windows of the listed contexts, with the copies of their contexts."""
+    """The windows of the listed contexts."""
 
     def run(batches):
         for batch in batches:
@@ -270,9 +255,9 @@ def _windows(span: int):
             row = np.repeat(np.arange(len(many)), many)
             step = np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)
             at = (np.cumsum(size) - size)[row] + step
-            take = pa.array(row)
-            found = [*map(pa.array, digests(b"".join(bodies), at, at + span)), *(batch.column(c).take(take) for c in ("key", "c1", "c2", "copies"))]
-            yield pa.RecordBatch.from_arrays([*found, pa.array(step.astype(np.int32))], names=["w1", "w2", "key", "c1", "c2", "copies", "start"])
+            own = [batch.column(c).take(pa.array(row)) for c in ROW]
+            start = batch.column("start").to_numpy(zero_copy_only=False)[row] + step
+            yield pa.RecordBatch.from_arrays([*map(pa.array, digests(b"".join(bodies), at, at + span)), *own, pa.array(start.astype(np.int32))], names=["w1", "w2", *ROW, "start"])
 
     return run
 
@@ -284,26 +269,24 @@ def repeated_ranges(texts: DataFrame, span: int, bucket_bytes: int = 300_000, ho
     shared = keep(posted.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("key"), "grams")
     met = keep(posted.join(small_or_shuffled(shared, small_rows), "key"), "shared")
     place = F.struct("doc", "tag", "start", "many")
-    distinct = keep(met.groupBy("key", "c1", "c2").agg(F.count(F.lit(1)).cast("int").alias("copies"), F.min(place).alias("p")), "distinct")
-    grams = keep(distinct.groupBy("key").agg(F.count(F.lit(1)).alias("contexts"), F.max("copies").alias("copies"), F.sum(F.col("p.many") + span).alias("bytes")).filter("contexts > 1 or copies > 1"), "several")
-
+    distinct = keep(met.groupBy("key", "c1", "c2").agg(F.count(F.lit(1)).alias("copies"), F.min(place).alias("p")), "distinct")
+    twice = keep(distinct.filter("copies > 1").select("key", "c1", "c2"), "twice")
+    whole = met.join(small_or_shuffled(twice, small_rows), ["key", "c1", "c2"], "left_semi").select(*ROW, "start", "many")
+    # grams with several contexts, of which one or more have no copy
+    several = distinct.groupBy("key").agg(F.count(F.lit(1)).alias("contexts"), F.min("copies").alias("least"), F.sum(F.col("p.many") + span).alias("bytes"))
+    grams = keep(several.filter("contexts > 1 and least = 1"), "several")
     hot = F.col("contexts") > hot_contexts
     total = grams.filter(~hot).agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0]
     bucket = F.when(hot, F.lit(-1)).otherwise(F.pmod(F.xxhash64("key"), F.lit(max(1, -(-total // bucket_bytes))))).cast("int").alias("bucket")
-    wanted = distinct.join(small_or_shuffled(grams.select("key", bucket), small_rows), "key")
-    wanted = wanted.select("p.doc", "p.tag", "bucket", "p.start", "p.many", "copies", *_halves("key", "k1", "k2"), *_halves("c1", "a1", "a2"), *_halves("c2", "b1", "b2"))
-    places = keep(packed(wanted, _PLACE, False).withColumnRenamed("body", "places"), "places")
-    named = "bucket long, key long, c1 long, c2 long, copies long, body binary"
-    cut = keep(texts.join(light_or_shuffled(places, "places"), ROW).select(*ROW, "text", "places").mapInArrow(_cut_out(span), named), "bodies")
+    wanted = distinct.join(small_or_shuffled(grams.select("key", bucket), small_rows), "key").select("p.doc", "p.tag", "bucket", "p.start", "p.many")
+    places = keep(packed(wanted, ["bucket", "start", "many"], False).withColumnRenamed("body", "places"), "places")
+    met_texts = texts.join(light_or_shuffled(places, "places"), ROW).select(*ROW, "text", "places")
+    cut = keep(met_texts.mapInArrow(_cut_out(span), "bucket long, doc long, tag long, start int, body binary"), "bodies")
     indexed = cut.filter("bucket >= 0").groupBy("bucket").applyInPandas(_index(span), _FOUND)
-
-    windows = keep(cut.filter("bucket < 0").mapInArrow(_windows(span), "w1 long, w2 long, key long, c1 long, c2 long, copies long, start int"), "windows")
-    again = windows.groupBy("w1", "w2").agg(F.sum("copies").alias("n")).filter("n > 1").select("w1", "w2")
-    single = windows.filter("copies = 1").join(again, ["w1", "w2"], "left_semi").select("key", "c1", "c2", "start", F.lit(1).alias("many"))
-    copied = cut.filter("bucket < 0 and copies > 1").select("key", "c1", "c2", F.lit(0).alias("start"), (F.octet_length("body") - span + 1).alias("many"))
-    found = keep(indexed.unionByName(single).unionByName(copied), "found").withColumnsRenamed({"start": "at", "many": "n"})
-    near = small_or_shuffled(found, small_rows)
-    return met.join(near, ["key", "c1", "c2"]).select(*ROW, (F.col("start") + F.col("at")).alias("start"), F.col("n").alias("many"))
+    windows = keep(cut.filter("bucket < 0").select(*ROW, "start", "body").mapInArrow(_windows(span), "w1 long, w2 long, doc long, tag long, start int"), "windows")
+    again = windows.groupBy("w1", "w2").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("w1", "w2")
+    single = windows.join(again, ["w1", "w2"], "left_semi").select(*ROW, "start", F.lit(1).alias("many"))
+    return whole.unionByName(indexed).unionByName(single)
 
 
 def _remove(span: int):
