@@ -25,7 +25,7 @@ SMALL_ROWS = 1_000_000
 #: Distance tests that a task is given, and the most tasks a core.
 TASK_COMPARISONS, TASKS_PER_CORE = 4_000_000, 8
 #: Strings of a bucket above which it is cut into cells, and strings whose buckets are counted to find such.
-HOT, COUNTED = 4096, 1 << 22
+HOT, COUNTED = 1024, 1 << 22
 
 
 def tasks(spark: SparkSession, comparisons: float) -> int:
@@ -257,7 +257,7 @@ def piece_join(S: DataFrame, bits: int, d: int, key: str = "positional", emit: s
 
     ``parts`` above d + 1 makes keys of parts - d pieces: longer keys, smaller buckets.  ``other`` joins two
     sets (then pairs are (x of S, y of other) in any order).  Buckets of more than ``hot`` strings are cut into
-    a square of cells, so that a frequent piece does not end in one task.
+    the cells of a pruned grid, so that a frequent piece does not end in one task and no pair is compared twice.
     """
     check_bits(bits, d)
     if (parts or d + 1) > bits:
@@ -269,18 +269,18 @@ def piece_join(S: DataFrame, bits: int, d: int, key: str = "positional", emit: s
     total, buckets = hot_buckets(records(S, shares[0]), None if other is None else records(other, shares[1]), hot, shares[0], shares[-1])
     a = records(S).withColumnRenamed("s", "x")
     b = records(S if other is None else other).withColumnRenamed("s", "y")
-    near = distance("x", "y") <= d
-    if other is None:
-        near = (F.col("x") < F.col("y")) & near
+    near, smaller = distance("x", "y") <= d, F.col("x") < F.col("y") if other is None else F.lit(True)
     if key == "positional" and emit == "first_match":
         near = near & first_match(bits, d, parts)
     spread, on = tasks(spark, total), ["i", "k"]
     if buckets is None:
-        out = _pairs(meet(a, b, on, spread).filter(near))
+        out = _pairs(meet(a, b, on, spread).filter(smaller & near))
     else:
-        cold = meet(a.join(buckets, on, "left_anti"), b.join(buckets, on, "left_anti"), on, spread)
-        cells = meet(*_cells(a, b, buckets), [*on, "p", "q"], spread)
-        out = _pairs(cold.filter(near)).unionByName(_pairs(cells.filter(near)))
+        cold = meet(a.join(buckets, on, "left_anti"), b.join(buckets, on, "left_anti"), on, spread).filter(smaller & near)
+        cells = meet(*_cells(a, b, buckets, other is None), [*on, "p", "q"], spread).filter(((F.col("p") < F.col("q")) | smaller) & near)
+        if other is None:
+            cells = cells.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"))
+        out = _pairs(cold).unionByName(_pairs(cells))
     return out if key == "positional" and emit == "first_match" else out.dropDuplicates(["x", "y"])
 
 
@@ -305,11 +305,15 @@ def hot_buckets(a: DataFrame, b: DataFrame | None, hot: int, share_a: float = 1.
     return found.total, F.broadcast(table) if found.cut <= SMALL_ROWS else table
 
 
-def _cells(a: DataFrame, b: DataFrame, buckets: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The strings of hot buckets: those of the left side along the rows of a square of cells, of the right along its columns."""
-    line, place = F.explode(F.expr("sequence(0, side - 1)")), lambda c: F.pmod(F.xxhash64(c), F.col("side")).cast("int")
-    left = a.join(buckets, ["i", "k"]).select("i", "k", "x", place("x").alias("p"), line.alias("q"))
-    right = b.join(buckets, ["i", "k"]).select("i", "k", "y", line.alias("p"), place("y").alias("q"))
+def _cells(a: DataFrame, b: DataFrame, buckets: DataFrame, triangle: bool) -> tuple[DataFrame, DataFrame]:
+    """The strings of hot buckets: those of the left side along the rows of cells, of the right along the columns.
+
+    One set with itself needs the triangle p <= q of a bucket's square only, two sets need all of it.
+    """
+    place = lambda c: F.pmod(F.xxhash64(c), F.col("side")).cast("int")
+    line = lambda low, high: F.explode(F.expr(f"sequence({low}, {high})"))
+    left = a.join(buckets, ["i", "k"]).withColumn("p", place("x")).select("i", "k", "x", "p", line("p" if triangle else "0", "side - 1").alias("q"))
+    right = b.join(buckets, ["i", "k"]).withColumn("q", place("y")).select("i", "k", "y", line("0", "q" if triangle else "side - 1").alias("p"), "q")
     return left, right
 
 
