@@ -324,8 +324,12 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, sample:
     match = Match.at(percent)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = keep(texts.mapInArrow(_signatures(width), "doc_id long, n_shingles long, h1 long, h2 long, sig binary, sketch binary"), "signatures")
-    equal = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("class_id"))
-    filed = keep(signed.join(equal, ["h1", "h2", "n_shingles"], "left").select("doc_id", "n_shingles", "class_id", *(F.when(F.col("doc_id") == F.col("class_id"), F.col(c)).alias(c) for c in ("sig", "sketch"))), "classes")
+    # copies are classes of their own; what has none is not joined with anything
+    sets = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("copies"))
+    equal = keep(sets.filter("copies > 1").drop("copies"), "equal")
+    own = F.when(F.col("n_shingles") > 0, F.coalesce("class_id", "doc_id"))
+    met = signed.join(small_or_shuffled(equal, 1_000_000), ["h1", "h2", "n_shingles"], "left").withColumn("class_id", own)
+    filed = keep(met.select("doc_id", "n_shingles", "class_id", *(F.when(F.col("doc_id") == F.col("class_id"), F.col(c)).alias(c) for c in ("sig", "sketch"))), "classes")
     classes = filed.filter("sig is not null").select(F.col("doc_id").alias("rep"), "n_shingles", "sig")
     sketches = filed.filter("sig is not null").select(F.col("doc_id").alias("rep"), "n_shingles", "sketch")
 
