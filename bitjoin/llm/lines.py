@@ -21,6 +21,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -294,7 +295,7 @@ def _admitted(batches):
     shard, held = None, None
     for batch in batches:
         shards, bodies, sizes = batch.column("shard").to_numpy(), batch.column("body"), batch.column("buckets")
-        one = batch.column("h1").to_numpy(zero_copy_only=False)
+        one = pc.fill_null(batch.column("h1"), 0).to_numpy()  # filters have no key
         made = np.asarray(bodies.is_valid())
         turn = np.append(True, (shards[1:] != shards[:-1]) | made[1:] | made[:-1]) if len(batch) else np.zeros(0, bool)
         keep_ = np.zeros(len(batch), bool)
@@ -304,7 +305,7 @@ def _admitted(batches):
                 size = sizes[a].as_py()
                 shard, held = shards[a], CuckooFilter(size, np.frombuffer(bodies[a].as_py(), np.uint16).reshape(size, SLOTS))
             elif shard == shards[a]:  # a shard without a filter has no frequent key
-                keep_[a:b] = held.contains(one[a:b].astype(np.int64).view(np.uint64))
+                keep_[a:b] = held.contains(one[a:b].view(np.uint64))
         yield batch.select(["doc", "tag", "line", "h1", "h2"]).filter(pa.array(keep_))
 
 

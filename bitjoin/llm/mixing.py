@@ -118,7 +118,7 @@ def take(docs: DataFrame, **options) -> DataFrame:
     """
     own = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
     keyed = rows_of(docs.select("doc_id", "text", own), "row").select(*ROW, "row")
-    piece = F.expr(r"array_join(slice(regexp_extract_all(row.text, '[\x20\x09-\x0D]*[^\x20\x09-\x0D]+', 0), 1, cast(taken % size as int)), '')")
+    piece = F.expr(r"array_join(slice(regexp_extract_all(row.text, '[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]+', 0), 1, cast(taken % size as int)), '')")
     passes = F.ceil(F.col("taken") / F.col("size"))
     copies = keyed.join(_taken(docs, **options), ROW).withColumn("copy", F.explode(F.sequence(F.lit(1), passes.cast("int"))))
     cut = (F.col("taken") % F.col("size") > 0) & (F.col("copy") == passes)
