@@ -50,7 +50,7 @@ class PieceEncoder:
     tokenizers library.
     """
 
-    def __init__(self, path: str, slots: int = 1 << 18, pool: int = 1 << 21) -> None:
+    def __init__(self, path: str, slots: int = 1 << 20, pool: int = 1 << 23) -> None:
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -113,8 +113,9 @@ class PieceEncoder:
         at, n = self.at[slot], self.length[slot].astype(np.int64)
         miss = np.flatnonzero(~hit)
         if len(miss):
-            _, lead, back = np.unique(np.stack([key[miss], check[miss].astype(np.uint64)], 1), axis=0, return_index=True, return_inverse=True)
-            lead, back = miss[lead], back.reshape(-1)
+            miss = miss[np.argsort(key[miss])]
+            fresh = np.append(True, (key[miss[1:]] != key[miss[:-1]]) | (check[miss[1:]] != check[miss[:-1]]))
+            lead, back = miss[fresh], np.cumsum(fresh) - 1
             new_at, new_n = self._new(data, s[lead], e[lead])
             at[miss], n[miss] = new_at[back], new_n[back]
             self.key[slot[lead]], self.check[slot[lead]] = key[lead], check[lead]
@@ -150,6 +151,17 @@ class PieceEncoder:
         return at, n
 
 
+_KEPT: dict[str, PieceEncoder] = {}
+
+
+def encoder(path: str) -> PieceEncoder:
+    """The encoder of this worker process, whose cache serves all its tasks: one vocabulary, about 100 MB at most."""
+    if path not in _KEPT:
+        _KEPT.clear()
+        _KEPT[path] = PieceEncoder(path)
+    return _KEPT[path]
+
+
 def _open(uri: str):
     system, path = pafs.FileSystem.from_uri(uri)
     return system, path
@@ -164,7 +176,7 @@ def train_dictionary(docs: DataFrame, vocabulary: str, end_id: int, documents: i
     share = docs.select("text") if count <= documents else docs.select("text").sample(documents / count, seed=11)
 
     def run(batches):
-        model = PieceEncoder(vocabulary)  # one a task: a worker that keeps it would hold its memory through later stages
+        model = encoder(vocabulary)
         for _, data, offs in blocks(batches):
             found, first = model.encode(data, offs)
             yield pa.RecordBatch.from_pydict({"body": pa.array([np.append(found[a : min(b, a + ids)], found.dtype.type(end_id)).tobytes() for a, b in zip(first[:-1], first[1:], strict=True)], pa.binary())})
@@ -214,7 +226,7 @@ def write_shards(docs: DataFrame, folder: str, vocabulary: str, end_id: int = 2,
 
     def run(batches):
         part, attempt = TaskContext.get().partitionId(), uuid.uuid4().hex[:12]
-        model, shard, number = PieceEncoder(vocabulary), None, 0
+        model, shard, number = encoder(vocabulary), None, 0
         done = lambda: pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "number": pa.array([number], pa.int64()), "uri": [shard.uri], "documents": pa.array([len(shard.index)], pa.int64()), "tokens": pa.array([shard.tokens], pa.int64())})
         for rows, data, offs in blocks(batches):
             ids, first = model.encode(data, offs)

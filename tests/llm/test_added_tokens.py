@@ -31,3 +31,11 @@ def test_shards_equal_the_library(spark):
         ids = [*model.encode(t, add_special_tokens=False).ids, 2]
         assert (got[d].start, got[d].n_tokens, got[d].ids_crc32) == (at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())), t
         at += len(ids)
+
+def test_tasks_of_a_worker_share_one_cache(monkeypatch):
+    kept = tokens.encoder(PATH)
+    raw = "a text that two tasks of a worker read, one after the other.".encode()
+    block = np.frombuffer(raw, np.uint8), np.array([0, len(raw)])
+    first = kept.encode(*block)[0].tolist()
+    monkeypatch.setattr(tokens.PieceEncoder, "_new", lambda *_: 1 / 0)  # the second task finds all pieces
+    assert tokens.encoder(PATH).encode(*block)[0].tolist() == first
