@@ -640,3 +640,20 @@ def test_apportionment(spark):
             best = min(own, key=lambda p: (-p[2] / (2 * won[p[1]] + 1), p[1]))
             won[best[1]] += 1
         assert all(got[g, i] == won[i] for i in range(6)), g
+
+
+def test_pairs_meet_by_sketches_before_signatures(spark, docs, monkeypatch):
+    """Whole signatures go only to pairs that their sketches left, and not along with full sets at all."""
+    columns, keep_ = {}, neardup.keep
+
+    def seen(df, name):
+        columns[name] = str(df._jdf.queryExecution().optimizedPlan().toString())
+        return keep_(df, name)
+
+    monkeypatch.setattr(neardup, "keep", seen)
+    neardup.near_duplicates(docs, width=2).count()
+    assert "sketch_x" in columns["alike"] and "sig_" not in columns["alike"]
+    assert "all-links" not in columns or "sig#" not in columns["all-links"]
+    found, first = neardup.shingles(np.frombuffer(b"a b c d" b"e f g", np.uint8), np.array([0, 7, 12]), 2)
+    whole = neardup._signed(found, first[:-1])
+    assert (whole[1] == neardup._signed(found[first[1] :], np.array([0]))[0]).all()
