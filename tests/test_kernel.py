@@ -41,3 +41,13 @@ def test_raw_copies_are_counted(spark):
     raw = lambda kernel: joins.grid_join(S, 10, 2, J=4, pruned=False, hash="plain", raw=True, kernel=kernel)
     wanted = rows(raw("sql").groupBy("x", "y").agg(F.count(F.lit(1)).alias("copies")))
     assert rows(joins.counted_copies(raw("arrow"))) == rows(joins.counted_copies(raw("sql"))) == wanted
+
+
+@pytest.mark.parametrize("group, parts", [(1 << 17, None), (40, None), (16, 5)])
+def test_pieces_above_many_comparisons_take_the_kernel(spark, monkeypatch, group, parts):
+    S = tables.random_subset(spark, 12, 1500)
+    wanted = rows(joins.reference_join(S, 12, 2))
+    monkeypatch.setattr(joins, "MANY", 100)
+    monkeypatch.setattr(joins, "GROUP", group)
+    got = joins.piece_join(S, 12, 2, hot=16, parts=parts)
+    assert "InArrow" in got._jdf.queryExecution().toString() and rows(got) == wanted
