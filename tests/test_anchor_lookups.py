@@ -33,3 +33,11 @@ def test_recalls_are_those_of_the_join(spark):
 def test_recall_shuffles_no_pair(spark):
     plan = library.QUERIES["anchor_recall"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().toString()
     assert "Join" not in plan
+
+
+def test_failure_is_that_of_the_recalls(spark):
+    found = library.QUERIES["anchor_failure"](spark, "/root/testdata/sf0.001")
+    assert "Join" not in found._jdf.queryExecution().toString()
+    rates = [1 - r.recall for r in library.QUERIES["anchor_recall"](spark, "/root/testdata/sf0.001").collect()]
+    row = found.first()
+    assert row.seeds == len(rates) == library.SEEDS and abs(row.rate - sum(rates) / len(rates)) < 1e-12 and row.upper >= row.rate
