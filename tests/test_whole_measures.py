@@ -19,3 +19,13 @@ def test_measured_runs_take_every_distance(spark, monkeypatch, tmp_path):
     assert runs == {(w, m, d) for w in ("universe", "mid_1", "mid_2") for m in library.METHODS for d in WORKLOADS[w].distances(12)}
     assert max(d for *_, d in runs) == 4
 
+
+def test_experiments_refuse_no_method(spark, monkeypatch, capsys):
+    monkeypatch.setattr(planner, "refused", lambda *_: True)
+    monkeypatch.setattr(measure, "run_phases", lambda *_: SEEN)
+    monkeypatch.setattr(type(spark), "stop", lambda _: None)
+    monkeypatch.setattr(tables, "base_bits", lambda *_: 6)
+    experiments.run(SF, "2", "true", "mid_2", "2")
+    lines = [json.loads(line) for line in capsys.readouterr().out.splitlines() if line.startswith("{")]
+    assert [(x["method"], x["d"]) for x in lines] == [(m, d) for d in (1, 2) for m in experiments.METHODS]
+    assert all(x["shuffle_bytes"] == 1.0 for x in lines)
